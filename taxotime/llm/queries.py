@@ -7,10 +7,20 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import simhash, toxicity, urlrules
+from . import bpe, simhash, toxicity, urlrules
 from .common import table
 
 
+def tokenizer_path(name: str = "word_bpe_49k.json") -> str:
+    from taxotime import _tokenizer_assets
+
+    return _tokenizer_assets.path(name)
+
+
+def op1_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return bpe.encode(table(spark, sf_dir, "documents", "doc_id", "text"), tokenizer_path(), digest=True)
+
+
 def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents", "doc_id", "text")
     lexicon = toxicity.learn(docs, table(spark, sf_dir, "labels", "doc_id", "toxic"))
@@ -27,6 +37,7 @@ def op10_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_bpe": op1_bpe,
     "op7_toxicity": op7_toxicity,
     "op8_urls": op8_urls,
     "op10_simhash": op10_simhash,
