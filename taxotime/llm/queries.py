@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, simhash, toxicity, urlrules
+from . import bpe, decontaminate, simhash, toxicity, urlrules
 from .common import table
 
 
@@ -21,6 +21,10 @@ def op1_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.encode(table(spark, sf_dir, "documents", "doc_id", "text"), tokenizer_path(), digest=True)
 
 
+def op6_leaks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.leaks(table(spark, sf_dir, "documents", "doc_id", "text"), table(spark, sf_dir, "benchmark"))
+
+
 def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents", "doc_id", "text")
     lexicon = toxicity.learn(docs, table(spark, sf_dir, "labels", "doc_id", "toxic"))
@@ -38,13 +42,29 @@ def op10_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_bpe": op1_bpe,
+    "op6_leaks": op6_leaks,
     "op7_toxicity": op7_toxicity,
     "op8_urls": op8_urls,
     "op10_simhash": op10_simhash,
 }
 
 _RULE_SQL = " UNION ALL ".join(f"SELECT '{h}' rh, '{p}' rp, '{v}' rv" for h, p, v in urlrules.RULES)
+#: Words of a text as the operator of test items takes them.
+_WORDS = r"string_split_regex(trim(lower(coalesce(text, '')), E' \t\n\x0b\x0c\r'), '[ \t\n\x0B\f\r]+')"
+_SHINGLES = (
+    "list_transform(range(1, greatest(len(w) - 4, 1) + 1), lambda i: array_to_string(list_slice(w, i, i + 4), ' '))"
+)
 ORACLES: dict[str, str] = {
+    "op6_leaks": f"""
+WITH i AS (SELECT item_id, {_WORDS} AS w FROM benchmark),
+si AS (SELECT DISTINCT item_id, unnest({_SHINGLES}) AS s FROM i WHERE w != ['']),
+ni AS (SELECT item_id, count(*) AS n_item FROM si GROUP BY item_id),
+d AS (SELECT doc_id, {_WORDS} AS w FROM documents),
+sd AS (SELECT DISTINCT doc_id, s FROM (SELECT doc_id, unnest({_SHINGLES}) AS s FROM d WHERE w != ['']) WHERE s IN (SELECT s FROM si)),
+m AS (SELECT doc_id, item_id, count(*) AS n_shared FROM sd JOIN si USING (s) GROUP BY doc_id, item_id)
+SELECT doc_id, item_id, n_shared, n_item, round(n_shared / n_item, 6) AS containment
+FROM m JOIN ni USING (item_id) WHERE n_shared >= ceil(n_item * 0.8 - 1e-9)
+""",
     "op8_urls": f"""
 WITH rules AS ({_RULE_SQL}),
 cut AS (SELECT page_id, CASE WHEN url IS NOT NULL AND strpos(url, '://') > 0 THEN substr(url, strpos(url, '://') + 3) END AS rest FROM pages),
