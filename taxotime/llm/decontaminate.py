@@ -76,7 +76,10 @@ def leaks(
     things = parts.select("item_id", mark.alias("e")).groupBy("item_id").agg(F.sort_array(F.collect_set("e")).alias("es"))
 
     def signature(df: DataFrame, *keep: str) -> DataFrame:
-        low = F.array(*[F.array_min(F.transform("es", lambda e, i=i: F.xxhash64(e, F.lit(i)))) for i in range(minima)])
+        def least(i: int) -> Column:
+            return F.array_min(F.transform("es", lambda e: F.xxhash64(e, F.lit(i))))
+
+        low = F.array(*[least(i) for i in range(minima)])
         return df.select(*keep, "es", low.alias("sig"))
 
     def bands(r: Column) -> Column:
