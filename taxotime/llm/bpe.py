@@ -13,6 +13,7 @@ from __future__ import annotations
 import hashlib
 import json
 import os
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -24,10 +25,30 @@ from .common import SLICE, WHITE, powers, slices, text_buffer, texts
 _WINDOW = 16  # bytes under the rolling hash
 
 
+class Recent:
+    """A map of bounded size in two generations: what is used moves to the new one, the old one is dropped whole."""
+
+    def __init__(self, most: int):
+        self.most = most
+        self.new: dict[bytes, bytes] = {}
+        self.old: dict[bytes, bytes] = {}
+
+    def get(self, key: bytes) -> bytes | None:
+        got = self.new.get(key)
+        if got is None and (got := self.old.get(key)) is not None:
+            self.put(key, got)
+        return got
+
+    def put(self, key: bytes, value: bytes) -> None:
+        if len(self.new) >= self.most:
+            self.old, self.new = self.new, {}
+        self.new[key] = value
+
+
 class ChunkCoder:
-    """Encodes texts segment by segment; holds what was met at least twice, in two generations of bounded size."""
+    """Encodes texts segment by segment. Segments met at least twice are held, and the words of those met once."""
 
-    def __init__(self, path: str, mean_chunk: int = 256, most: int = 60_000, longest: int = 2_048):
+    def __init__(self, path: str, mean_chunk: int = 256, most: int = 40_000, most_words: int = 200_000, longest: int = 2_048):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
@@ -36,10 +57,9 @@ class ChunkCoder:
         self.tok.no_truncation()
         with open(path, encoding="utf-8") as f:
             self.joins_by_space = json.load(f).get("decoder") is None
-        self.words = [(self.tok.id_to_token(i) or "").encode() for i in range(self.tok.get_vocab_size())]
-        self.mask, self.most, self.longest = np.uint64(mean_chunk - 1), most, longest
-        self.new: dict[bytes, tuple[bytes, bytes]] = {}
-        self.old: dict[bytes, tuple[bytes, bytes]] = {}
+        self.names = [(self.tok.id_to_token(i) or "").encode() for i in range(self.tok.get_vocab_size())]
+        self.mask, self.longest = np.uint64(mean_chunk - 1), longest
+        self.chunks, self.words = Recent(most), Recent(most_words)
         self.met = bytearray(1 << 21)  # one bit for each hash of a segment met
         self.segments = self.encoded = 0
 
@@ -64,17 +84,6 @@ class ChunkCoder:
         cuts = np.concatenate([after[after < hi], before[before >= lo]])  # a join never leaves its row
         return np.unique(np.concatenate([cuts, offsets, [0, n]]))
 
-    def _lookup(self, key: bytes):
-        got = self.new.get(key)
-        if got is None and (got := self.old.get(key)) is not None:
-            self._store(key, got)
-        return got
-
-    def _store(self, key: bytes, value: tuple[bytes, bytes]) -> None:
-        if len(self.new) >= self.most:
-            self.old, self.new = self.new, {}
-        self.new[key] = value
-
     def _admit(self, key: bytes) -> bool:
         """Whether a segment was met before (or takes the place of one that was)."""
         h = hash(key) & ((1 << 24) - 1)
@@ -83,52 +92,52 @@ class ChunkCoder:
         self.met[h >> 3] |= bit
         return bool(seen) and len(key) <= self.longest
 
-    def encode(self, data: np.ndarray, offsets: np.ndarray) -> list[tuple[bytes, bytes | None]]:
-        """For each row of a buffer: ids as little-endian unsigned 32-bit integers, and the decoded text in UTF-8."""
+    def encode(self, data: np.ndarray, offsets: np.ndarray) -> list[bytes]:
+        """For each row of a buffer its ids as little-endian unsigned 32-bit integers."""
         raw = data.tobytes()
         cuts = self.borders(data, offsets)
         first = np.searchsorted(cuts, offsets)
         cut = cuts.tolist()
         keys = [raw[a:b] for a, b in zip(cut, cut[1:])]
-        values: list = [None] * len(keys)
-        wanted: dict[bytes, list[int]] = {}
-        lookup = self._lookup
-        for i, key in enumerate(keys):
-            got = lookup(key)
-            if got is None:
-                wanted.setdefault(key, []).append(i)
-            else:
-                values[i] = got
+        get = self.chunks.get
+        values = [get(key) for key in keys]
+        wanted = {key: key.split() for key, value in zip(keys, values) if value is None}
         self.segments += len(keys)
         self.encoded += len(wanted)
         if wanted:
-            fresh = list(wanted)
-            coded = self.tok.encode_batch_fast([k.decode("utf-8", "replace") for k in fresh], add_special_tokens=False)
-            all_ids = [c.ids for c in coded]
-            if self.joins_by_space:
-                word = self.words.__getitem__
-                decoded = [b" ".join(map(word, ids)) for ids in all_ids]
+            made = self._by_words(wanted)
+            for i, value in enumerate(values):
+                if value is None:
+                    values[i] = made[keys[i]]
+                    if self._admit(keys[i]):
+                        self.chunks.put(keys[i], values[i])
+        return [b"".join(values[lo:hi]) for lo, hi in zip(first.tolist(), first[1:].tolist())]
+
+    def _by_words(self, wanted: dict[bytes, list[bytes]]) -> dict[bytes, bytes]:
+        """Segments encoded word by word; white space parts words for the tokenizer too, so the ids are the segment's."""
+        get, put = self.words.get, self.words.put
+        known: dict[bytes, bytes] = {}
+        fresh = []
+        for word in {w for words in wanted.values() for w in words}:
+            ids = get(word)
+            if ids is None:
+                fresh.append(word)
             else:
-                decoded = [b""] * len(fresh)
-            for key, ids, text in zip(fresh, all_ids, decoded):
-                value = (np.array(ids, "<u4").tobytes(), text)
-                places = wanted[key]
-                for i in places:
-                    values[i] = value
-                if self._admit(key) or len(places) > 1:
-                    self._store(key, value)
-        out = []
-        for lo, hi in zip(first.tolist(), first[1:].tolist()):
-            ids = b"".join([v[0] for v in values[lo:hi]])
-            if self.joins_by_space:
-                text = b" ".join([v[1] for v in values[lo:hi] if v[0]])
-            else:
-                text = self.decode(np.frombuffer(ids, "<u4").tolist()).encode()
-            out.append((ids, text))
-        return out
-
-    def decode(self, ids: list[int]) -> str:
-        return self.tok.decode(ids, skip_special_tokens=False)
+                known[word] = ids
+        coded = self.tok.encode_batch_fast([w.decode("utf-8", "replace") for w in fresh], add_special_tokens=False)
+        for word, c in zip(fresh, coded):
+            known[word] = ids = array("I", c.ids).tobytes()
+            if len(word) <= self.longest:
+                put(word, ids)
+        look = known.__getitem__
+        return {key: b"".join(map(look, words)) for key, words in wanted.items()}
+
+    def decode(self, ids: bytes) -> bytes:
+        """The text of ids in UTF-8, as the library decodes them with special tokens kept."""
+        numbers = array("I", ids)
+        if self.joins_by_space:  # without a decoder, tokens are joined by spaces
+            return b" ".join(map(self.names.__getitem__, numbers))
+        return self.tok.decode(list(numbers), skip_special_tokens=False).encode()
 
 
 _coders: dict[tuple, ChunkCoder] = {}
@@ -161,7 +170,8 @@ def encode(docs: DataFrame, path: str, mean_chunk: int = 256, digest: bool = Fal
                 )
 
             for lo, hi in slices(offsets, SLICE // 2):
-                for code, text in own.encode(data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo]):
+                for code in own.encode(data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo]):
+                    text = own.decode(code)
                     n.append(len(code) // 4)
                     if digest:
                         ids.append(hashlib.sha256(code).hexdigest())
@@ -186,7 +196,7 @@ def decode(coded: DataFrame, path: str, id_col: str = "doc_id", ids_col: str = "
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = coder(path)
         for batch in batches:
-            out = [own.decode(list(x or [])) for x in batch.column(1).to_pylist()]
+            out = [own.decode(array("I", x or []).tobytes()).decode() for x in batch.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(out, pa.string())], names=["doc_id", "decoded"])
 
     cols = coded.select(coded[id_col].cast("long").alias("doc_id"), coded[ids_col].cast("array<int>").alias("ids"))
