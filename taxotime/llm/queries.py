@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, decontaminate, linedup, simhash, toxicity, urlrules
+from . import bpe, decontaminate, linedup, pii, simhash, toxicity, urlrules
 from .common import table
 
 
@@ -21,6 +21,10 @@ def op1_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.encode(table(spark, sf_dir, "documents", "doc_id", "text"), tokenizer_path(), digest=True)
 
 
+def op3_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.report(table(spark, sf_dir, "documents", "doc_id", "text"))
+
+
 def op4_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
     return linedup.removed_by_document(table(spark, sf_dir, "documents", "doc_id", "text"))
 
@@ -46,6 +50,7 @@ def op10_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_bpe": op1_bpe,
+    "op3_pii": op3_pii,
     "op4_lines": op4_lines,
     "op6_leaks": op6_leaks,
     "op7_toxicity": op7_toxicity,
