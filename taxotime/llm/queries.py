@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, decontaminate, linedup, pii, simhash, toxicity, urlrules
+from . import bpe, decontaminate, linedup, pii, pitmanyor, simhash, toxicity, urlrules
 from .common import table
 
 
@@ -29,6 +29,10 @@ def op4_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
     return linedup.removed_by_document(table(spark, sf_dir, "documents", "doc_id", "text"))
 
 
+def op5_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pitmanyor.score(table(spark, sf_dir, "documents", "doc_id", "text"))
+
+
 def op6_leaks(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.leaks(table(spark, sf_dir, "documents", "doc_id", "text"), table(spark, sf_dir, "benchmark"))
 
@@ -52,6 +56,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_bpe": op1_bpe,
     "op3_pii": op3_pii,
     "op4_lines": op4_lines,
+    "op5_lm": op5_lm,
     "op6_leaks": op6_leaks,
     "op7_toxicity": op7_toxicity,
     "op8_urls": op8_urls,
