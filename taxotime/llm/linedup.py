@@ -3,10 +3,12 @@
 1. How often words occur is counted over all texts, in a fixed number of cells, and sent out; any order of words common to
    all tasks is right, and this one puts rare words first.
 2. Each line sends its prefix, the rarest words that any line similar enough must share one of, with position, length
-   and a 64-bit parity signature of its words. Within a batch, later copies of a line are settled at once and sent on as
-   settled, so a line that fills the corpus is one row of a batch.
-3. Lines of a word meet sorted by length. Length, position and signature filters leave few pairs; of each line the few
-   earliest partners are kept.
+   and a 48-bit parity signature of its words. Within a batch, later copies of a line are settled at once and sent on as
+   settled, so a line that fills the corpus is one row of a batch. A word that is frequent even so is dealt into pieces,
+   every two of which meet in a group of their own.
+3. Lines that share a prefix word meet. Length, position and signature filters leave few pairs; of each line the few
+   earlier partners are kept whose signatures are nearest. In a long run, a line that has found near partners is looked
+   at no more, so a dense group costs little more than its size.
 4. These pairs are verified on the whole word sets. A line of which no kept partner is true, though there were more, is
    looked at again with all its partners, so no match is lost.
 5. A line goes if an earlier line, by (doc_id, line number), has at least the wanted Jaccard similarity.
@@ -14,6 +16,7 @@
 
 from __future__ import annotations
 
+import functools
 import math
 from collections.abc import Iterator
 
@@ -29,7 +32,9 @@ _CELLS = 1 << 18  # of the word counts; a fixed number, 2 MB when sent out
 _BLOCKS = 16
 _LINES = 4_096  # lines looked at together: twelve bits beside 52 bits of a word
 _HASH = np.uint64((1 << 52) - 1)
-_ROW = "tok long, doc long, line int, n int, pos int, lineset long, sign long"
+HOT = 100_000  # occurrences of a word that make a piece
+_BLOCK = "block int, part int, cells binary"
+_ROW = "tok long, doc long, place long, lineset long, sign long"  # place: line and length; sign: signature and position
 
 
 def _line_sets(data: np.ndarray, offsets: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
@@ -63,7 +68,7 @@ def _cells(h: np.ndarray) -> np.ndarray:
 
 
 def word_counts(docs: DataFrame) -> np.ndarray:
-    """Two rows of cells with the number of lines each word is in, summed in two steps over all tasks."""
+    """Two rows of cells with how often words occur, summed in two steps over all tasks."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
@@ -72,9 +77,10 @@ def word_counts(docs: DataFrame) -> np.ndarray:
         for batch in batches:
             data, offsets = text_buffer(batch.column(1))
             for lo, hi in slices(offsets):
-                for _, _, _, words in _line_sets(data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo]):
-                    for k, cell in enumerate(_cells(words)):
-                        total[k] += np.bincount(cell, minlength=_CELLS)
+                part = LOWER[data[offsets[lo] : offsets[hi]]]
+                words = token_hashes(part, *tokens(part, offsets[lo : hi + 1] - offsets[lo])) >> np.uint64(12)
+                for k, cell in enumerate(_cells(words)):
+                    total[k] += np.bincount(cell, minlength=_CELLS)
         parts = np.array_split(total.ravel(), _BLOCKS)
         part = TaskContext.get().partitionId() % 512
         yield pa.RecordBatch.from_arrays(
@@ -82,22 +88,27 @@ def word_counts(docs: DataFrame) -> np.ndarray:
             names=["block", "part", "cells"],
         )
 
-    def add(pdf: pd.DataFrame) -> pd.DataFrame:
-        total = sum((np.frombuffer(c, np.uint32).astype(np.int64) for c in pdf["cells"]), np.int64(0))
-        return pd.DataFrame({"block": pdf["block"][:1], "part": 0, "cells": [np.minimum(total, (1 << 32) - 1).astype(np.uint32).tobytes()]})
-
-    kind = "block int, part int, cells binary"
-    some = texts(docs).mapInArrow(run, kind).groupBy("block", "part").applyInPandas(add, kind)
-    rows = some.groupBy("block").applyInPandas(add, kind).collect()  # _BLOCKS rows, 2 MB in all
-    found = {r["block"]: np.frombuffer(r["cells"], np.uint32) for r in rows}
+    rows = _summed(texts(docs).mapInArrow(run, _BLOCK), lambda a, b: np.minimum(a.astype(np.int64) + b, (1 << 32) - 1).astype(np.uint32))
     empty = np.array_split(np.zeros(2 * _CELLS, np.uint32), _BLOCKS)
-    return np.concatenate([found.get(k, empty[k]) for k in range(_BLOCKS)]).reshape(2, _CELLS)
+    return np.concatenate([rows.get(k, empty[k]) for k in range(_BLOCKS)]).reshape(2, _CELLS)
+
+
+def _summed(blocks: DataFrame, add, kind=np.uint32) -> dict[int, np.ndarray]:
+    """Blocks of cells of all tasks put together, in two steps, so that no group has a row for every task."""
+
+    def one(pdf: pd.DataFrame) -> pd.DataFrame:
+        total = functools.reduce(add, (np.frombuffer(c, kind) for c in pdf["cells"]))
+        return pd.DataFrame({"block": pdf["block"][:1], "part": 0, "cells": [total.tobytes()]})
+
+    some = blocks.groupBy("block", "part").applyInPandas(one, _BLOCK)
+    rows = some.groupBy("block").applyInPandas(one, _BLOCK).collect()  # of a fixed size in all
+    return {r["block"]: np.frombuffer(r["cells"], kind) for r in rows}
 
 
 def _prefixes(docs: DataFrame, counts: np.ndarray, floor: float, min_words: int) -> DataFrame:
-    """Rows of _ROW: the prefix words of each line, and settled later copies with n = -1."""
+    """Rows of _ROW: the prefix words of each line, and settled later copies with length zero."""
     held = docs.sparkSession.sparkContext.broadcast(counts)
-    names = ["tok", "doc", "line", "n", "pos", "lineset", "sign"]
+    names = ["tok", "doc", "place", "lineset", "sign"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cells = held.value
@@ -141,19 +152,27 @@ def _emit(doc, number, size, sets, bounds, words, mixed, firsts, settled, cells,
     sent = (pos < prefix[line]) & firsts[line]
     lonely = ((key >> np.uint64(32)) & np.uint64((1 << 20) - 1)) <= 1  # a word of one line only brings no pair
     sent &= ~lonely | (pos == 0)
-    bit = np.left_shift(np.uint64(1), mixed & np.uint64(63))
-    sign = np.bitwise_xor.reduceat(bit, bounds[:-1])
-    of = line[sent]
+    bit = np.left_shift(np.uint64(1), mixed % np.uint64(48))
+    sign = np.bitwise_xor.reduceat(bit, bounds[:-1]) << np.uint64(16)
+    of, tok = line[sent], key[sent] & _HASH
+    at, pieces = np.minimum(pos[sent], 65_535).astype(np.uint64), 1 + rank[sent] // np.uint64(HOT)
+    place = (number.astype(np.int64) << 32) | size
+    if (pieces > 1).any():  # each piece of a frequent word meets each other piece
+        pieces = pieces.astype(np.int64)
+        again = np.repeat(np.arange(len(tok)), pieces)
+        other = np.arange(len(again)) - np.repeat(np.cumsum(pieces) - pieces, pieces)
+        own = (mix(sets[of[again]]) % pieces[again].astype(np.uint64)).astype(np.int64)
+        meet = np.minimum(own, other) * 1_000_003 + np.maximum(own, other)
+        of, at = of[again], at[again]
+        tok = np.where(pieces[again] > 1, mix(tok[again] + mix(meet.astype(np.uint64))) & _HASH, tok[again])
     later = np.flatnonzero(settled)
     spread = mix(doc[later].astype(np.uint64) * np.uint64(31) + number[later].astype(np.uint64))
     cols = [
-        np.concatenate([(key[sent] & _HASH).view(np.int64), spread.view(np.int64)]),
+        np.concatenate([tok.view(np.int64), spread.view(np.int64)]),
         np.concatenate([doc[of], doc[later]]),
-        np.concatenate([number[of], number[later]]).astype(np.int32),
-        np.concatenate([size[of], np.full(len(later), -1)]).astype(np.int32),
-        np.concatenate([pos[sent], np.zeros(len(later), np.int64)]).astype(np.int32),
+        np.concatenate([place[of], place[later] & ~np.int64(0xFFFFFFFF)]),
         np.concatenate([sets[of], sets[later]]).view(np.int64),
-        np.concatenate([sign[of], np.zeros(len(later), np.uint64)]).view(np.int64),
+        np.concatenate([sign[of] | at, np.zeros(len(later), np.uint64)]).view(np.int64),
     ]
     yield pa.RecordBatch.from_arrays([pa.array(c) for c in cols], names=names)
 
@@ -163,123 +182,189 @@ def _overlap(a: np.ndarray, b: np.ndarray, floor: float) -> np.ndarray:
     return np.ceil(floor / (1 + floor) * (a + b) - 1e-9)
 
 
-def _meet(rows: DataFrame, floor: float, partners: int | None, flush: int = 200_000) -> DataFrame:
-    """(doc, line, n, e_doc, e_line, more): e_* an earlier partner to verify; settled copies have no partner."""
-    out_names = ["doc", "line", "n", "e_doc", "e_line", "more"]
+def _near(n: np.ndarray, pos: np.ndarray, sign: np.ndarray, i: np.ndarray, j: np.ndarray, floor: float) -> tuple[np.ndarray, np.ndarray]:
+    """Which pairs pass the length, position and signature filters, and how far their signatures are apart in parts of
+    what a pair may differ by."""
+    a, b = n[i], n[j]
+    need = _overlap(a, b, floor)
+    apart = np.bitwise_count(sign[i] ^ sign[j]).astype(np.int64)
+    ok = (np.minimum(a, b) >= np.ceil(floor * np.maximum(a, b) - 1e-9)) & (np.minimum(a - pos[i], b - pos[j]) >= need) & ((a + b - apart) // 2 >= need)
+    return ok, apart / np.maximum(a + b - 2 * need, 1)
+
+
+def _short_runs(run: np.ndarray, n: np.ndarray, pos: np.ndarray, sign: np.ndarray, floor: float) -> tuple:
+    """Pairs inside runs, sorted by length, that pass the filters: all runs are walked at once, offset by offset."""
+    live, d, left, right, gap = np.arange(len(run)), 0, [], [], []
+    while len(live):
+        d += 1
+        live = live[live + d < len(run)]
+        j = live + d
+        go = (run[live] == run[j]) & (n[live] >= np.ceil(floor * n[j] - 1e-9))
+        live, j = live[go], j[go]
+        ok, far = _near(n, pos, sign, live, j, floor)
+        left.append(live[ok])
+        right.append(j[ok])
+        gap.append(far[ok])
+    return np.concatenate(left), np.concatenate(right), np.concatenate(gap)
+
+
+def _long_run(n: np.ndarray, pos: np.ndarray, sign: np.ndarray, floor: float, every: bool) -> tuple:
+    """As above for one long run, sorted by order in the corpus: each line in turn is the earlier one. A line with two
+    near partners found is looked at no more; the last result names such lines."""
+    found, active = np.zeros(len(n), np.int64), np.arange(1, len(n))
+    left, right, gap, closed = [], [], [], np.zeros(len(n), bool)
+    for i in range(len(n) - 1):
+        active = active[np.searchsorted(active, i, "right") :] if len(active) and active[0] <= i else active
+        if not len(active):
+            break
+        ok, far = _near(n, pos, sign, np.full(len(active), i), active, floor)
+        hit, far = active[ok], far[ok]
+        left.append(np.full(len(hit), i))
+        right.append(hit)
+        gap.append(far)
+        near = hit[far <= NEAR]
+        if len(near) and not every:
+            found[near] += 1
+            done = near[found[near] >= 2]
+            if len(done):
+                closed[done] = True
+                active = active[~closed[active]]
+    if not left:
+        return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0), closed
+    return np.concatenate(left), np.concatenate(right), np.concatenate(gap), closed
+
+
+NEAR = 0.5  # of what a pair may differ by
+LONG = 256  # rows of a long run
+
+
+def _meet(rows: DataFrame, floor: float, every: bool = False, flush: int = 200_000) -> DataFrame:
+    """(doc, line, e_doc, e_line, more): e_* an earlier partner to verify; settled copies have no partner."""
 
     def pairs(c: dict[str, np.ndarray]) -> pd.DataFrame:
-        done = c["n"] < 0
-        out = [(c["doc"][done], c["line"][done], c["n"][done], None, None, None)]
-        c = {k: v[~done] for k, v in c.items()}
-        # rows are sorted by word, length, set, document, line: later copies follow the first
-        copy = np.zeros(len(c["tok"]), bool)
-        copy[1:] = (c["tok"][1:] == c["tok"][:-1]) & (c["lineset"][1:] == c["lineset"][:-1]) & (c["n"][1:] == c["n"][:-1])
-        told = copy & (c["pos"] == 0)
-        out.append((c["doc"][told], c["line"][told], np.full(told.sum(), -1), None, None, None))
-        c = {k: v[~copy] for k, v in c.items()}
-        tok, n, pos, sign = c["tok"], c["n"].astype(np.int64), c["pos"].astype(np.int64), c["sign"].view(np.uint64)
-        live, d, left, right = np.arange(len(tok)), 0, [], []
-        while len(live):
-            d += 1
-            live = live[live + d < len(tok)]
-            j = live + d
-            go = (tok[live] == tok[j]) & (n[live] >= np.ceil(floor * n[j] - 1e-9))
-            live, j = live[go], j[go]
-            need = _overlap(n[live], n[j], floor)
-            ok = 1 + np.minimum(n[live] - pos[live], n[j] - pos[j]) - 1 >= need
-            ok &= (n[live] + n[j] - np.bitwise_count(sign[live] ^ sign[j])) // 2 >= need
-            left.append(live[ok])
-            right.append(j[ok])
-        if left and sum(map(len, left)):
-            i, j = np.concatenate(left), np.concatenate(right)
-            doc, line = c["doc"], c["line"].astype(np.int64)
-            swap = (doc[i] < doc[j]) | ((doc[i] == doc[j]) & (line[i] < line[j]))
-            late, early = np.where(swap, j, i), np.where(swap, i, j)
-            order = np.lexsort((line[early], doc[early], late))
-            late, early = late[order], early[order]
+        line, n = c["place"] >> 32, c["place"] & 0xFFFFFFFF
+        done = n == 0
+        order = np.lexsort((line, c["doc"], c["lineset"], n, c["tok"]))
+        order = order[~done[order]]
+        out = [(c["doc"][done], line[done], None, None, None)]
+        tok, doc, sets = c["tok"][order], c["doc"][order], c["lineset"][order]
+        line, n, sign = line[order], n[order], c["sign"][order].view(np.uint64)
+        pos, sign = (sign & np.uint64(65_535)).astype(np.int64), sign >> np.uint64(16)
+        copy = np.zeros(len(tok), bool)  # later copies follow the first
+        copy[1:] = (tok[1:] == tok[:-1]) & (sets[1:] == sets[:-1]) & (n[1:] == n[:-1])
+        told = copy & (pos == 0)
+        out.append((doc[told], line[told], None, None, None))
+        tok, doc, line, n, pos, sign = (x[~copy] for x in (tok, doc, line, n, pos, sign))
+        bounds = np.concatenate([[0], np.flatnonzero(tok[1:] != tok[:-1]) + 1, [len(tok)]]) if len(tok) else np.zeros(1, np.int64)
+        size = np.diff(bounds)
+        run = np.repeat(np.arange(len(size)), size)
+        short = np.flatnonzero(size[run] < LONG) if len(size) else np.zeros(0, np.int64)
+        early, late, gap, shut = [], [], [], np.zeros(len(tok), bool)
+        if len(short):
+            i, j, far = _short_runs(run[short], n[short], pos[short], sign[short], floor)
+            i, j = short[i], short[j]
+            swap = (doc[i] > doc[j]) | ((doc[i] == doc[j]) & (line[i] > line[j]))
+            early.append(np.where(swap, j, i))
+            late.append(np.where(swap, i, j))
+            gap.append(far)
+        for r in np.flatnonzero(size >= LONG):
+            at = np.arange(bounds[r], bounds[r + 1])
+            at = at[np.lexsort((line[at], doc[at]))]
+            i, j, far, closed = _long_run(n[at], pos[at], sign[at], floor, every)
+            early.append(at[i])
+            late.append(at[j])
+            gap.append(far)
+            shut[at[closed]] = True
+        if early and sum(map(len, early)):
+            early, late, gap = np.concatenate(early), np.concatenate(late), np.concatenate(gap)
+            order = np.lexsort((gap, late))
+            early, late, gap = early[order], late[order], gap[order]
             head = np.flatnonzero(np.concatenate([[True], late[1:] != late[:-1]]))
-            nth = np.arange(len(late)) - np.repeat(head, np.diff(np.concatenate([head, [len(late)]])))
-            total = np.repeat(np.diff(np.concatenate([head, [len(late)]])), np.diff(np.concatenate([head, [len(late)]])))
-            if partners:
-                keep = nth < partners
-                late, early, total = late[keep], early[keep], total[keep]
-            out.append((doc[late], line[late], n[late], doc[early], line[early], total > (partners or 1 << 40)))
+            size = np.diff(np.concatenate([head, [len(late)]]))
+            nth, total = np.arange(len(late)) - np.repeat(head, size), np.repeat(size, size)
+            most = np.where(np.repeat(gap[head], size) <= NEAR, 2, 8)
+            more = shut[late] | (total > most)
+            keep = np.full(len(late), True) if every else nth < most
+            out.append((doc[late[keep]], line[late[keep]], doc[early[keep]], line[early[keep]], more[keep] & (not every)))
         frames = []
-        for doc, line, size, e_doc, e_line, more in out:
-            if len(doc):
+        for d, k, e_doc, e_line, more in out:
+            if len(d):
+                none = [pd.NA] * len(d) if e_doc is None else None
                 frames.append(pd.DataFrame({
-                    "doc": doc, "line": line.astype(np.int32), "n": size.astype(np.int32),
-                    "e_doc": pd.array([pd.NA] * len(doc) if e_doc is None else e_doc, dtype="Int64"),
-                    "e_line": pd.array([pd.NA] * len(doc) if e_line is None else e_line, dtype="Int32"),
+                    "doc": d, "line": k.astype(np.int32),
+                    "e_doc": pd.array(none or e_doc, dtype="Int64"), "e_line": pd.array(none or e_line.astype(np.int32), dtype="Int32"),
                     "more": False if more is None else more,
                 }))
-        return pd.concat(frames, ignore_index=True) if frames else pd.DataFrame({k: [] for k in out_names})
+        return pd.concat(frames, ignore_index=True) if frames else pd.DataFrame({k: [] for k in ("doc", "line", "e_doc", "e_line", "more")})
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pd.DataFrame]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[dict[str, np.ndarray]] = []
         rows_held = 0
-        for pdf in batches:
-            held.append({k: pdf[k].to_numpy() for k in pdf.columns})
-            rows_held += len(pdf)
+        for batch in batches:
+            held.append({k: batch.column(i).to_numpy() for i, k in enumerate(batch.schema.names)})
+            rows_held += batch.num_rows
             if rows_held < flush:
                 continue
             c = {k: np.concatenate([x[k] for x in held]) for k in held[0]}
             change = np.flatnonzero(c["tok"] != c["tok"][-1])
-            if not len(change):
-                continue
-            cut = int(change[-1]) + 1
-            yield pairs({k: v[:cut] for k, v in c.items()})
+            cut = int(change[-1]) + 1 if len(change) else 0
             held, rows_held = [{k: v[cut:] for k, v in c.items()}], len(c["tok"]) - cut
+            if cut:
+                yield told({k: v[:cut] for k, v in c.items()})
         if held:
-            yield pairs({k: np.concatenate([x[k] for x in held]) for k in held[0]})
+            yield told({k: np.concatenate([x[k] for x in held]) for k in held[0]})
+
+    def told(c: dict[str, np.ndarray]) -> pa.RecordBatch:
+        return pa.RecordBatch.from_pandas(pairs(c), schema=schema, preserve_index=False)
 
-    dealt = rows.repartition("tok").sortWithinPartitions("tok", "n", "lineset", "doc", "line")
-    return dealt.mapInPandas(run, "doc long, line int, n int, e_doc long, e_line int, more boolean")
+    schema = pa.schema([("doc", pa.int64()), ("line", pa.int32()), ("e_doc", pa.int64()), ("e_line", pa.int32()), ("more", pa.bool_())])
+    dealt = rows.repartition("tok").sortWithinPartitions("tok")
+    return dealt.mapInArrow(run, "doc long, line int, e_doc long, e_line int, more boolean")
 
 
-def _wanted_words(docs: DataFrame, wanted: DataFrame, bits: int = 1 << 25) -> DataFrame:
-    """(doc, line, words): word sets of the wanted lines and perhaps of a few others.
+_BITS = 1 << 25  # of the table of wanted lines
+
+
+def _bit(doc: np.ndarray, line: np.ndarray) -> np.ndarray:
+    return (mix(mix(doc.astype(np.int64).view(np.uint64)) + line.astype(np.uint64)) % np.uint64(_BITS)).astype(np.int64)
+
+
+def _wanted_words(docs: DataFrame, wanted: DataFrame) -> DataFrame:
+    """(doc, line, words): word sets of the ``wanted(doc, line)`` lines and perhaps of a few others.
 
     Which lines are wanted goes out as one hash table of bits of fixed size (4 MB); a bit that two lines share only means
     a line read in vain.
     """
-    cell = F.pmod(F.xxhash64("doc", "line"), F.lit(bits))
-    marks = wanted.select(F.floor(cell / 8).cast("int").alias("byte"), F.call_function("shiftleft", F.lit(1), (cell % 8).cast("int")).alias("bit"))
-    by_word = marks.withColumn("block", F.floor(F.col("byte") / 4096).cast("int")).groupBy("block", "byte").agg(F.bit_or("bit").alias("v"))
-
-    def pack(pdf: pd.DataFrame) -> pd.DataFrame:
-        block = np.zeros(4096, np.uint8)
-        block[pdf["byte"].to_numpy() % 4096] = pdf["v"].to_numpy()
-        return pd.DataFrame({"block": pdf["block"][:1], "bytes": [block.tobytes()]})
-
-    table = np.zeros(bits // 8, np.uint8)
-    for r in by_word.groupBy("block").applyInPandas(pack, "block int, bytes binary").collect():  # 4 MB at most
-        table[r["block"] * 4096 : (r["block"] + 1) * 4096] = np.frombuffer(r["bytes"], np.uint8)
-    held = docs.sparkSession.sparkContext.broadcast(table)
-    lines = texts(docs).filter("doc_id is not null").select("doc_id", "text", F.size(F.split("text", "\n")).alias("k"))
-    # Spark's hash, so that both sides agree
-    lines = lines.select("doc_id", "text", F.transform(F.sequence(F.lit(0), F.col("k") - 1), lambda i: F.pmod(F.xxhash64("doc_id", i), F.lit(bits)).cast("int")).alias("cells"))
+
+    def mark(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        from pyspark import TaskContext
+
+        table = np.zeros(_BITS, bool)
+        for pdf in batches:
+            table[_bit(pdf["doc"].to_numpy(), pdf["line"].to_numpy())] = True
+        parts = np.array_split(np.packbits(table, bitorder="little"), _BLOCKS)
+        yield pd.DataFrame({"block": range(_BLOCKS), "part": TaskContext.get().partitionId() % 512, "cells": [p.tobytes() for p in parts]})
+
+    rows = _summed(wanted.mapInPandas(mark, _BLOCK), np.bitwise_or, np.uint8)
+    empty = np.array_split(np.zeros(_BITS // 8, np.uint8), _BLOCKS)
+    held = docs.sparkSession.sparkContext.broadcast(np.concatenate([rows.get(k, empty[k]) for k in range(_BLOCKS)]))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bitmap = held.value
+        table = held.value
         for batch in batches:
             ids = np.asarray(batch.column(0).to_numpy(zero_copy_only=False), np.int64)
             data, offsets = text_buffer(batch.column(1))
-            cells = batch.column(2)
-            ends = np.asarray(cells.offsets.to_numpy(), np.int64)
-            flat = np.asarray(cells.values.to_numpy(zero_copy_only=False), np.int64)
-            on = (bitmap[flat >> 3] >> (flat & 7)) & 1
             for lo, hi in slices(offsets):
                 for rows, number, bounds, words in _line_sets(data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo]):
-                    pick = np.flatnonzero(on[ends[rows + lo] + number])
+                    doc = ids[rows + lo]
+                    bit = _bit(doc, number)
+                    pick = np.flatnonzero((table[bit >> 3] >> (bit & 7).astype(np.uint8)) & 1)
                     if len(pick):
-                        sets = [words[bounds[k] : bounds[k + 1]].view(np.int64) for k in pick.tolist()]
-                        yield pa.RecordBatch.from_arrays(
-                            [pa.array(ids[rows[pick] + lo]), pa.array(number[pick].astype(np.int32)), pa.array([s.tobytes() for s in sets], pa.binary())],
-                            names=["doc", "line", "words"],
-                        )
+                        sets = [words[bounds[k] : bounds[k + 1]].tobytes() for k in pick.tolist()]
+                        cols = [pa.array(doc[pick]), pa.array(number[pick].astype(np.int32)), pa.array(sets, pa.binary())]
+                        yield pa.RecordBatch.from_arrays(cols, names=["doc", "line", "words"])
 
-    return lines.mapInArrow(run, "doc long, line int, words binary")
+    return texts(docs).filter("doc_id is not null").mapInArrow(run, "doc long, line int, words binary")
 
 
 def _verified(docs: DataFrame, cand: DataFrame, floor: float) -> DataFrame:
@@ -302,7 +387,7 @@ def _verified(docs: DataFrame, cand: DataFrame, floor: float) -> DataFrame:
     return both.select("doc", "line", "words", "e_words").mapInPandas(run, "doc long, line int").distinct()
 
 
-def later_matches(docs: DataFrame, similarity: float = 0.8, min_words: int = 5, partners: int = 4) -> DataFrame:
+def later_matches(docs: DataFrame, similarity: float = 0.8, min_words: int = 5) -> DataFrame:
     """(doc_id, line): lines that have an earlier line, by (doc_id, line), of at least this Jaccard similarity of word sets.
 
     Lines are parted by line feeds and numbered from 0; words are parted by ASCII white space, A-Z lower-cased. Lines of
@@ -311,7 +396,7 @@ def later_matches(docs: DataFrame, similarity: float = 0.8, min_words: int = 5,
     and what goes from one goes from each. An empty table gives an empty result.
     """
     rows = _prefixes(docs, word_counts(docs), similarity, min_words)
-    found = staged(_meet(rows, similarity, partners), "line-pairs")
+    found = staged(_meet(rows, similarity), "line-pairs")
     copies = found.filter("e_doc is null").select("doc", "line")
     cand = found.filter("e_doc is not null").groupBy("doc", "line", "e_doc", "e_line").agg(F.max("more").alias("more"))
     cand = staged(cand, "line-cand")
@@ -319,7 +404,7 @@ def later_matches(docs: DataFrame, similarity: float = 0.8, min_words: int = 5,
     open_ = cand.groupBy("doc", "line").agg(F.max("more").alias("more")).filter("more").join(true, ["doc", "line"], "left_anti")
     open_ = staged(open_.select("doc", "line"), "line-open")
     if not open_.isEmpty():  # all partners of what is still open
-        every = _meet(rows, similarity, None).filter("e_doc is not null").join(open_, ["doc", "line"]).select("doc", "line", "e_doc", "e_line")
+        every = _meet(rows, similarity, every=True).filter("e_doc is not null").join(open_, ["doc", "line"]).select("doc", "line", "e_doc", "e_line")
         true = true.unionByName(_verified(docs, staged(every.distinct(), "line-rest"), similarity))
     gone = copies.unionByName(true).distinct()
     return staged(gone.select(F.col("doc").alias("doc_id"), "line"), "lines-gone")
