@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, decontaminate, linedup, pii, pitmanyor, simhash, toxicity, urlrules
+from . import bpe, covertree, decontaminate, linedup, pii, pitmanyor, simhash, toxicity, urlrules
 from .common import table
 
 
@@ -47,6 +47,10 @@ def op8_urls(spark: SparkSession, sf_dir: str) -> DataFrame:
     return urlrules.url_verdicts(table(spark, sf_dir, "pages", "page_id", "url"))
 
 
+def op9_covertree(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return covertree.link(table(spark, sf_dir, "embeddings", "vec_id", "embedding", "label"))
+
+
 def op10_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = simhash.near_duplicates(table(spark, sf_dir, "documents", "doc_id", "text"))
     return found.select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
@@ -60,6 +64,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op6_leaks": op6_leaks,
     "op7_toxicity": op7_toxicity,
     "op8_urls": op8_urls,
+    "op9_covertree": op9_covertree,
     "op10_simhash": op10_simhash,
 }
 
