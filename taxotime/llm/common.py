@@ -12,6 +12,7 @@ import functools
 import shutil
 import tempfile
 import uuid
+from collections.abc import Callable
 
 import numpy as np
 import pyarrow as pa
@@ -59,6 +60,23 @@ def ascii_lower(c: Column) -> Column:
     return F.translate(c, "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
 
 
+def summed_blocks(blocks: DataFrame, add: Callable, kind: type) -> dict[int, np.ndarray]:
+    """Blocks (block, part, cells) of all tasks put together, in two steps, so that no group has a row for every task.
+
+    Meant for tables of a fixed number of cells; the result goes to the driver.
+    """
+    import pandas as pd
+
+    shape = "block int, part int, cells binary"
+
+    def one(pdf: pd.DataFrame) -> pd.DataFrame:
+        total = functools.reduce(add, (np.frombuffer(c, kind) for c in pdf["cells"]))
+        return pd.DataFrame({"block": pdf["block"][:1], "part": 0, "cells": [total.tobytes()]})
+
+    some = blocks.groupBy("block", "part").applyInPandas(one, shape)
+    return {r["block"]: np.frombuffer(r["cells"], kind) for r in some.groupBy("block").applyInPandas(one, shape).collect()}
+
+
 # --- arrays of tokens ---------------------------------------------------------------------------------------------
 
 #: Bytes that part words: space and 0x09 to 0x0D.
@@ -69,7 +87,7 @@ LOWER = np.arange(256, dtype=np.uint8)
 LOWER[65:91] += 32
 _BASE, _INVERSE = 0x9E3779B97F4A7C15, pow(0x9E3779B97F4A7C15, -1, 1 << 64)
 #: Bytes looked at together, so that the work arrays stay small; a longer text is one slice by itself.
-SLICE = 1 << 21
+SLICE = 1 << 20
 
 
 @functools.lru_cache(maxsize=4)

@@ -4,8 +4,8 @@
    all tasks is right, and this one puts rare words first.
 2. Each line sends its prefix, the rarest words that any line similar enough must share one of, with position, length
    and a 48-bit parity signature of its words. Within a batch, later copies of a line are settled at once and sent on as
-   settled, so a line that fills the corpus is one row of a batch. A word that is frequent even so is dealt into pieces,
-   every two of which meet in a group of their own.
+   settled, so a line that fills the corpus is one row of a batch. A frequent word is split by classes of
+   length, of which only neighbouring ones can match.
 3. Lines that share a prefix word meet. Length, position and signature filters leave few pairs; of each line the few
    earlier partners are kept whose signatures are nearest. In a long run, a line that has found near partners is looked
    at no more, so a dense group costs little more than its size.
@@ -16,7 +16,6 @@
 
 from __future__ import annotations
 
-import functools
 import math
 from collections.abc import Iterator
 
@@ -26,13 +25,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWER, mix, slices, staged, text_buffer, texts, token_hashes, tokens
+from .common import LOWER, mix, slices, staged, summed_blocks, text_buffer, texts, token_hashes, tokens
 
 _CELLS = 1 << 18  # of the word counts; a fixed number, 2 MB when sent out
 _BLOCKS = 16
 _LINES = 4_096  # lines looked at together: twelve bits beside 52 bits of a word
 _HASH = np.uint64((1 << 52) - 1)
-HOT = 100_000  # occurrences of a word that make a piece
+HOT = 20_000  # occurrences of a word from which its lines are split by length
 _BLOCK = "block int, part int, cells binary"
 _ROW = "tok long, doc long, place long, lineset long, sign long"  # place: line and length; sign: signature and position
 
@@ -88,23 +87,11 @@ def word_counts(docs: DataFrame) -> np.ndarray:
             names=["block", "part", "cells"],
         )
 
-    rows = _summed(texts(docs).mapInArrow(run, _BLOCK), lambda a, b: np.minimum(a.astype(np.int64) + b, (1 << 32) - 1).astype(np.uint32))
+    rows = summed_blocks(texts(docs).mapInArrow(run, _BLOCK), lambda a, b: np.minimum(a.astype(np.int64) + b, (1 << 32) - 1).astype(np.uint32), np.uint32)
     empty = np.array_split(np.zeros(2 * _CELLS, np.uint32), _BLOCKS)
     return np.concatenate([rows.get(k, empty[k]) for k in range(_BLOCKS)]).reshape(2, _CELLS)
 
 
-def _summed(blocks: DataFrame, add, kind=np.uint32) -> dict[int, np.ndarray]:
-    """Blocks of cells of all tasks put together, in two steps, so that no group has a row for every task."""
-
-    def one(pdf: pd.DataFrame) -> pd.DataFrame:
-        total = functools.reduce(add, (np.frombuffer(c, kind) for c in pdf["cells"]))
-        return pd.DataFrame({"block": pdf["block"][:1], "part": 0, "cells": [total.tobytes()]})
-
-    some = blocks.groupBy("block", "part").applyInPandas(one, _BLOCK)
-    rows = some.groupBy("block").applyInPandas(one, _BLOCK).collect()  # of a fixed size in all
-    return {r["block"]: np.frombuffer(r["cells"], kind) for r in rows}
-
-
 def _prefixes(docs: DataFrame, counts: np.ndarray, floor: float, min_words: int) -> DataFrame:
     """Rows of _ROW: the prefix words of each line, and settled later copies with length zero."""
     held = docs.sparkSession.sparkContext.broadcast(counts)
@@ -145,26 +132,25 @@ def _emit(doc, number, size, sets, bounds, words, mixed, firsts, settled, cells,
         got = cells[k][cell]
         count = got if count is None else np.minimum(count, got)
     line = np.repeat(np.arange(len(size)), size)
-    rank = np.minimum(count, (1 << 20) - 1).astype(np.uint64)
-    key = np.sort((line.astype(np.uint64) << np.uint64(52)) | (rank << np.uint64(32)) | (words & np.uint64(0xFFFFFFFF)))
+    level = np.minimum(count, (1 << 20) - 1).astype(np.uint64)
+    key = np.sort((line.astype(np.uint64) << np.uint64(52)) | (level << np.uint64(32)) | (words & np.uint64(0xFFFFFFFF)))
+    rank = (key >> np.uint64(32)) & np.uint64((1 << 20) - 1)
     pos = np.arange(len(key)) - np.repeat(bounds[:-1], size)
     prefix = size - np.ceil(floor * size - 1e-9).astype(np.int64) + 1
     sent = (pos < prefix[line]) & firsts[line]
-    lonely = ((key >> np.uint64(32)) & np.uint64((1 << 20) - 1)) <= 1  # a word of one line only brings no pair
+    lonely = rank <= 1  # a word of one line only brings no pair
     sent &= ~lonely | (pos == 0)
     bit = np.left_shift(np.uint64(1), mixed % np.uint64(48))
     sign = np.bitwise_xor.reduceat(bit, bounds[:-1]) << np.uint64(16)
     of, tok = line[sent], key[sent] & _HASH
-    at, pieces = np.minimum(pos[sent], 65_535).astype(np.uint64), 1 + rank[sent] // np.uint64(HOT)
-    place = (number.astype(np.int64) << 32) | size
-    if (pieces > 1).any():  # each piece of a frequent word meets each other piece
-        pieces = pieces.astype(np.int64)
-        again = np.repeat(np.arange(len(tok)), pieces)
-        other = np.arange(len(again)) - np.repeat(np.cumsum(pieces) - pieces, pieces)
-        own = (mix(sets[of[again]]) % pieces[again].astype(np.uint64)).astype(np.int64)
-        meet = np.minimum(own, other) * 1_000_003 + np.maximum(own, other)
-        of, at = of[again], at[again]
-        tok = np.where(pieces[again] > 1, mix(tok[again] + mix(meet.astype(np.uint64))) & _HASH, tok[again])
+    at, place = np.minimum(pos[sent], 65_535).astype(np.uint64), (number.astype(np.int64) << 32) | size
+    # a frequent word is split by length: lines that match are of one class of lengths or of neighbouring ones
+    hot = np.flatnonzero(rank[sent] >= HOT)
+    if len(hot):
+        kind = np.floor(np.log(size[of[hot]]) / -math.log(min(floor, 0.99)) + 1e-9).astype(np.uint64)
+        for_next = mix(tok[hot] + mix(kind + np.uint64(2))) & _HASH
+        tok[hot] = mix(tok[hot] + mix(kind + np.uint64(1))) & _HASH
+        of, at, tok = np.concatenate([of, of[hot]]), np.concatenate([at, at[hot]]), np.concatenate([tok, for_next])
     later = np.flatnonzero(settled)
     spread = mix(doc[later].astype(np.uint64) * np.uint64(31) + number[later].astype(np.uint64))
     cols = [
@@ -238,7 +224,7 @@ NEAR = 0.5  # of what a pair may differ by
 LONG = 256  # rows of a long run
 
 
-def _meet(rows: DataFrame, floor: float, every: bool = False, flush: int = 200_000) -> DataFrame:
+def _meet(rows: DataFrame, floor: float, every: bool = False, flush: int = 100_000) -> DataFrame:
     """(doc, line, e_doc, e_line, more): e_* an earlier partner to verify; settled copies have no partner."""
 
     def pairs(c: dict[str, np.ndarray]) -> pd.DataFrame:
@@ -345,7 +331,7 @@ def _wanted_words(docs: DataFrame, wanted: DataFrame) -> DataFrame:
         parts = np.array_split(np.packbits(table, bitorder="little"), _BLOCKS)
         yield pd.DataFrame({"block": range(_BLOCKS), "part": TaskContext.get().partitionId() % 512, "cells": [p.tobytes() for p in parts]})
 
-    rows = _summed(wanted.mapInPandas(mark, _BLOCK), np.bitwise_or, np.uint8)
+    rows = summed_blocks(wanted.mapInPandas(mark, _BLOCK), np.bitwise_or, np.uint8)
     empty = np.array_split(np.zeros(_BITS // 8, np.uint8), _BLOCKS)
     held = docs.sparkSession.sparkContext.broadcast(np.concatenate([rows.get(k, empty[k]) for k in range(_BLOCKS)]))
 
