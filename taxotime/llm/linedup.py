@@ -3,7 +3,7 @@
 1. How often words occur is counted over all texts, in a fixed number of cells, and sent out; any order of words common to
    all tasks is right, and this one puts rare words first.
 2. Each line sends its prefix, the rarest words that any line similar enough must share one of, with position, length
-   and a 48-bit parity signature of its words. Within a batch, later copies of a line are settled at once and sent on as
+   and a parity signature of its words, of more bits for longer lines. Within a batch, later copies of a line are settled at once and sent on as
    settled, so a line that fills the corpus is one row of a batch. A frequent word is split by classes of
    length, of which only neighbouring ones can match.
 3. Lines that share a prefix word meet. Length, position and signature filters leave few pairs; of each line the few
@@ -33,7 +33,7 @@ _LINES = 4_096  # lines looked at together: twelve bits beside 52 bits of a word
 _HASH = np.uint64((1 << 52) - 1)
 HOT = 20_000  # occurrences of a word from which its lines are split by length
 _BLOCK = "block int, part int, cells binary"
-_ROW = "tok long, doc long, place long, lineset long, sign long"  # place: line and length; sign: signature and position
+_ROW = "tok long, doc long, place long, lineset long, sign binary"  # tok: word and, in twelve bits, position; place: line and length
 
 
 def _line_sets(data: np.ndarray, offsets: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
@@ -140,10 +140,12 @@ def _emit(doc, number, size, sets, bounds, words, mixed, firsts, settled, cells,
     sent = (pos < prefix[line]) & firsts[line]
     lonely = rank <= 1  # a word of one line only brings no pair
     sent &= ~lonely | (pos == 0)
-    bit = np.left_shift(np.uint64(1), mixed % np.uint64(48))
-    sign = np.bitwise_xor.reduceat(bit, bounds[:-1]) << np.uint64(16)
+    wide = sign_words(size)
+    ends = np.cumsum(wide)
+    flat = np.repeat((ends - wide) * 64, size) + (mixed % np.repeat(wide * 64, size).astype(np.uint64)).astype(np.int64)
+    signs = np.packbits((np.bincount(flat, minlength=int(ends[-1]) * 64) & 1).astype(bool), bitorder="little")
     of, tok = line[sent], key[sent] & _HASH
-    at, place = np.minimum(pos[sent], 65_535).astype(np.uint64), (number.astype(np.int64) << 32) | size
+    at, place = np.minimum(pos[sent], 4_095).astype(np.uint64), (number.astype(np.int64) << 32) | size
     # a frequent word is split by length: lines that match are of one class of lengths or of neighbouring ones
     hot = np.flatnonzero(rank[sent] >= HOT)
     if len(hot):
@@ -153,14 +155,57 @@ def _emit(doc, number, size, sets, bounds, words, mixed, firsts, settled, cells,
         of, at, tok = np.concatenate([of, of[hot]]), np.concatenate([at, at[hot]]), np.concatenate([tok, for_next])
     later = np.flatnonzero(settled)
     spread = mix(doc[later].astype(np.uint64) * np.uint64(31) + number[later].astype(np.uint64))
+    size_of = np.concatenate([wide[of] * 8, np.zeros(len(later), np.int64)])
+    offsets = np.concatenate([[0], np.cumsum(size_of)])
+    take = np.repeat((ends[of] - wide[of]) * 8 - offsets[: len(of)], wide[of] * 8) + np.arange(offsets[len(of)])
     cols = [
-        np.concatenate([tok.view(np.int64), spread.view(np.int64)]),
-        np.concatenate([doc[of], doc[later]]),
-        np.concatenate([place[of], place[later] & ~np.int64(0xFFFFFFFF)]),
-        np.concatenate([sets[of], sets[later]]).view(np.int64),
-        np.concatenate([sign[of] | at, np.zeros(len(later), np.uint64)]).view(np.int64),
+        pa.array(np.concatenate([((tok << np.uint64(12)) | at).view(np.int64), spread.view(np.int64)])),
+        pa.array(np.concatenate([doc[of], doc[later]])),
+        pa.array(np.concatenate([place[of], place[later] & ~np.int64(0xFFFFFFFF)])),
+        pa.array(np.concatenate([sets[of], sets[later]]).view(np.int64)),
+        pa.Array.from_buffers(pa.binary(), len(size_of), [None, pa.py_buffer(offsets.astype(np.int32).tobytes()), pa.py_buffer(signs[take].tobytes())]),
     ]
-    yield pa.RecordBatch.from_arrays([pa.array(c) for c in cols], names=names)
+    yield pa.RecordBatch.from_arrays(cols, names=names)
+
+
+LEVELS = 5  # signatures of 64 bits, doubled up to four times
+
+
+def sign_words(size: np.ndarray) -> np.ndarray:
+    """64-bit words of the signature of a line of so many words: bits stay above its words, up to 1,024."""
+    return 1 << np.clip(np.ceil(np.log2(np.maximum(size, 1) / 48)), 0, LEVELS - 1).astype(np.int64)
+
+
+class Signs:
+    """Signatures of rows, each also folded to every shorter length: folding keeps parity, so two lengths compare."""
+
+    def __init__(self, col: pa.Array):
+        _, ends, data = col.buffers()
+        offsets = np.frombuffer(ends, np.int32)[col.offset : col.offset + len(col) + 1].astype(np.int64) // 8
+        raw = np.frombuffer(data, np.uint64) if data is not None and data.size else np.zeros(0, np.uint64)
+        words = np.diff(offsets)
+        self.level = np.log2(np.maximum(words, 1)).astype(np.int64)
+        self.at: list[np.ndarray] = []  # row in the table of its level and below
+        self.tables: list[np.ndarray] = []
+        fold: dict[int, np.ndarray] = {}
+        for k in range(LEVELS - 1, -1, -1):
+            own = np.flatnonzero((self.level == k) & (words > 0))
+            made = [raw[offsets[own][:, None] + np.arange(1 << k)]]
+            rows = [own]
+            if k + 1 in fold:
+                longer, table = fold[k + 1]
+                made.append(table[:, : 1 << k] ^ table[:, 1 << k :])
+                rows.append(longer)
+            fold[k] = (np.concatenate(rows), np.concatenate(made))
+        for k in range(LEVELS):
+            place = np.zeros(len(col), np.int64)
+            place[fold[k][0]] = np.arange(len(fold[k][0]))
+            self.at.append(place)
+            self.tables.append(fold[k][1])
+
+    def apart(self, i: np.ndarray, j: np.ndarray, level: int) -> np.ndarray:
+        x = self.tables[level][self.at[level][i]] ^ self.tables[level][self.at[level][j]]
+        return np.bitwise_count(x).sum(1, dtype=np.int64)
 
 
 def _overlap(a: np.ndarray, b: np.ndarray, floor: float) -> np.ndarray:
@@ -168,17 +213,28 @@ def _overlap(a: np.ndarray, b: np.ndarray, floor: float) -> np.ndarray:
     return np.ceil(floor / (1 + floor) * (a + b) - 1e-9)
 
 
-def _near(n: np.ndarray, pos: np.ndarray, sign: np.ndarray, i: np.ndarray, j: np.ndarray, floor: float) -> tuple[np.ndarray, np.ndarray]:
-    """Which pairs pass the length, position and signature filters, and how far their signatures are apart in parts of
-    what a pair may differ by."""
+def _near(n: np.ndarray, pos: np.ndarray, sign: Signs, rows: np.ndarray, i: np.ndarray, j: np.ndarray, floor: float) -> tuple[np.ndarray, np.ndarray]:
+    """Which pairs pass the length, position and signature filters (indices), and how far their signatures are apart in
+    parts of what a pair may differ by. ``rows``: where each row's signature is."""
     a, b = n[i], n[j]
     need = _overlap(a, b, floor)
-    apart = np.bitwise_count(sign[i] ^ sign[j]).astype(np.int64)
-    ok = (np.minimum(a, b) >= np.ceil(floor * np.maximum(a, b) - 1e-9)) & (np.minimum(a - pos[i], b - pos[j]) >= need) & ((a + b - apart) // 2 >= need)
-    return ok, apart / np.maximum(a + b - 2 * need, 1)
-
-
-def _short_runs(run: np.ndarray, n: np.ndarray, pos: np.ndarray, sign: np.ndarray, floor: float) -> tuple:
+    ok = np.flatnonzero((np.minimum(a, b) >= np.ceil(floor * np.maximum(a, b) - 1e-9)) & (np.minimum(a - pos[i], b - pos[j]) >= need))
+    may = (a + b - 2 * need)[ok].astype(np.int64)
+    gap = np.zeros(len(ok))
+    level = np.minimum(sign.level[rows[i[ok]]], sign.level[rows[j[ok]]]) if len(ok) else np.zeros(0, np.int64)
+    for k in range(LEVELS):
+        at = np.flatnonzero(level >= k) if k == 0 else np.flatnonzero(level == k)
+        if len(at):
+            far = sign.apart(rows[i[ok[at]]], rows[j[ok[at]]], k)
+            gap[at] = far / np.maximum(may[at], 1)
+            keep = np.ones(len(ok), bool)
+            keep[at[far > may[at]]] = False
+            if not keep.all():
+                ok, may, gap, level = ok[keep], may[keep], gap[keep], level[keep]
+    return ok, gap
+
+
+def _short_runs(run: np.ndarray, n: np.ndarray, pos: np.ndarray, sign: Signs, rows: np.ndarray, floor: float) -> tuple:
     """Pairs inside runs, sorted by length, that pass the filters: all runs are walked at once, offset by offset."""
     live, d, left, right, gap = np.arange(len(run)), 0, [], [], []
     while len(live):
@@ -187,14 +243,14 @@ def _short_runs(run: np.ndarray, n: np.ndarray, pos: np.ndarray, sign: np.ndarra
         j = live + d
         go = (run[live] == run[j]) & (n[live] >= np.ceil(floor * n[j] - 1e-9))
         live, j = live[go], j[go]
-        ok, far = _near(n, pos, sign, live, j, floor)
+        ok, far = _near(n, pos, sign, rows, live, j, floor)
         left.append(live[ok])
         right.append(j[ok])
-        gap.append(far[ok])
+        gap.append(far)
     return np.concatenate(left), np.concatenate(right), np.concatenate(gap)
 
 
-def _long_run(n: np.ndarray, pos: np.ndarray, sign: np.ndarray, floor: float, every: bool) -> tuple:
+def _long_run(n: np.ndarray, pos: np.ndarray, sign: Signs, rows: np.ndarray, floor: float, every: bool) -> tuple:
     """As above for one long run, sorted by order in the corpus: each line in turn is the earlier one. A line with two
     near partners found is looked at no more; the last result names such lines."""
     found, active = np.zeros(len(n), np.int64), np.arange(1, len(n))
@@ -203,8 +259,8 @@ def _long_run(n: np.ndarray, pos: np.ndarray, sign: np.ndarray, floor: float, ev
         active = active[np.searchsorted(active, i, "right") :] if len(active) and active[0] <= i else active
         if not len(active):
             break
-        ok, far = _near(n, pos, sign, np.full(len(active), i), active, floor)
-        hit, far = active[ok], far[ok]
+        ok, far = _near(n, pos, sign, rows, np.full(len(active), i), active, floor)
+        hit = active[ok]
         left.append(np.full(len(hit), i))
         right.append(hit)
         gap.append(far)
@@ -224,30 +280,30 @@ NEAR = 0.5  # of what a pair may differ by
 LONG = 256  # rows of a long run
 
 
-def _meet(rows: DataFrame, floor: float, every: bool = False, flush: int = 100_000) -> DataFrame:
+def _meet(rows: DataFrame, floor: float, every: bool = False, flush: int = 60_000) -> DataFrame:
     """(doc, line, e_doc, e_line, more): e_* an earlier partner to verify; settled copies have no partner."""
 
-    def pairs(c: dict[str, np.ndarray]) -> pd.DataFrame:
+    def pairs(c: dict[str, np.ndarray], signs: pa.Array) -> pd.DataFrame:
         line, n = c["place"] >> 32, c["place"] & 0xFFFFFFFF
         done = n == 0
-        order = np.lexsort((line, c["doc"], c["lineset"], n, c["tok"]))
+        order = np.lexsort((line, c["doc"], c["lineset"], n, c["tok"] >> 12))
         order = order[~done[order]]
         out = [(c["doc"][done], line[done], None, None, None)]
         tok, doc, sets = c["tok"][order], c["doc"][order], c["lineset"][order]
-        line, n, sign = line[order], n[order], c["sign"][order].view(np.uint64)
-        pos, sign = (sign & np.uint64(65_535)).astype(np.int64), sign >> np.uint64(16)
+        line, n, pos, tok = line[order], n[order], tok & 4_095, tok >> 12
         copy = np.zeros(len(tok), bool)  # later copies follow the first
         copy[1:] = (tok[1:] == tok[:-1]) & (sets[1:] == sets[:-1]) & (n[1:] == n[:-1])
         told = copy & (pos == 0)
         out.append((doc[told], line[told], None, None, None))
-        tok, doc, line, n, pos, sign = (x[~copy] for x in (tok, doc, line, n, pos, sign))
+        tok, doc, line, n, pos, rows = (x[~copy] for x in (tok, doc, line, n, pos, order))
+        sign = Signs(signs)
         bounds = np.concatenate([[0], np.flatnonzero(tok[1:] != tok[:-1]) + 1, [len(tok)]]) if len(tok) else np.zeros(1, np.int64)
         size = np.diff(bounds)
         run = np.repeat(np.arange(len(size)), size)
         short = np.flatnonzero(size[run] < LONG) if len(size) else np.zeros(0, np.int64)
         early, late, gap, shut = [], [], [], np.zeros(len(tok), bool)
         if len(short):
-            i, j, far = _short_runs(run[short], n[short], pos[short], sign[short], floor)
+            i, j, far = _short_runs(run[short], n[short], pos[short], sign, rows[short], floor)
             i, j = short[i], short[j]
             swap = (doc[i] > doc[j]) | ((doc[i] == doc[j]) & (line[i] > line[j]))
             early.append(np.where(swap, j, i))
@@ -256,7 +312,7 @@ def _meet(rows: DataFrame, floor: float, every: bool = False, flush: int = 100_0
         for r in np.flatnonzero(size >= LONG):
             at = np.arange(bounds[r], bounds[r + 1])
             at = at[np.lexsort((line[at], doc[at]))]
-            i, j, far, closed = _long_run(n[at], pos[at], sign[at], floor, every)
+            i, j, far, closed = _long_run(n[at], pos[at], sign, rows[at], floor, every)
             early.append(at[i])
             late.append(at[j])
             gap.append(far)
@@ -284,27 +340,31 @@ def _meet(rows: DataFrame, floor: float, every: bool = False, flush: int = 100_0
         return pd.concat(frames, ignore_index=True) if frames else pd.DataFrame({k: [] for k in ("doc", "line", "e_doc", "e_line", "more")})
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[dict[str, np.ndarray]] = []
+        held: list[pa.RecordBatch] = []
         rows_held = 0
         for batch in batches:
-            held.append({k: batch.column(i).to_numpy() for i, k in enumerate(batch.schema.names)})
+            held.append(batch)
             rows_held += batch.num_rows
             if rows_held < flush:
                 continue
-            c = {k: np.concatenate([x[k] for x in held]) for k in held[0]}
-            change = np.flatnonzero(c["tok"] != c["tok"][-1])
+            t = pa.Table.from_batches(held)
+            tok = t.column(0).to_numpy() >> 12
+            change = np.flatnonzero(tok != tok[-1])
             cut = int(change[-1]) + 1 if len(change) else 0
-            held, rows_held = [{k: v[cut:] for k, v in c.items()}], len(c["tok"]) - cut
             if cut:
-                yield told({k: v[:cut] for k, v in c.items()})
+                yield told(t.slice(0, cut))
+                t = t.slice(cut)
+                held = [pa.RecordBatch.from_arrays([c.combine_chunks() for c in t.columns], names=t.schema.names)]  # frees what was cut
+            rows_held = t.num_rows
         if held:
-            yield told({k: np.concatenate([x[k] for x in held]) for k in held[0]})
+            yield told(pa.Table.from_batches(held))
 
-    def told(c: dict[str, np.ndarray]) -> pa.RecordBatch:
-        return pa.RecordBatch.from_pandas(pairs(c), schema=schema, preserve_index=False)
+    def told(t: pa.Table) -> pa.RecordBatch:
+        c = {k: t.column(i).to_numpy() for i, k in enumerate(t.schema.names[:4])}
+        return pa.RecordBatch.from_pandas(pairs(c, t.column(4).combine_chunks()), schema=schema, preserve_index=False)
 
     schema = pa.schema([("doc", pa.int64()), ("line", pa.int32()), ("e_doc", pa.int64()), ("e_line", pa.int32()), ("more", pa.bool_())])
-    dealt = rows.repartition("tok").sortWithinPartitions("tok")
+    dealt = rows.repartition(F.call_function("shiftright", F.col("tok"), F.lit(12))).sortWithinPartitions("tok")
     return dealt.mapInArrow(run, "doc long, line int, e_doc long, e_line int, more boolean")
 
 
