@@ -250,13 +250,15 @@ def _short_runs(run: np.ndarray, n: np.ndarray, pos: np.ndarray, sign: Signs, ro
     return np.concatenate(left), np.concatenate(right), np.concatenate(gap)
 
 
-def _long_run(n: np.ndarray, pos: np.ndarray, sign: Signs, rows: np.ndarray, floor: float, every: bool) -> tuple:
+def _long_run(n: np.ndarray, pos: np.ndarray, sign: Signs, rows: np.ndarray, floor: float, only: np.ndarray | None) -> tuple:
     """As above for one long run, sorted by order in the corpus: each line in turn is the earlier one. A line with two
-    near partners found is looked at no more; the last result names such lines."""
-    found, active = np.zeros(len(n), np.int64), np.arange(1, len(n))
+    near partners, or ENOUGH partners of any kind, is looked at no more; the last result names such lines. With ``only``,
+    these lines alone are later ones, and they are given all their partners."""
+    found, near_found = np.zeros(len(n), np.int64), np.zeros(len(n), np.int64)
+    active = np.arange(1, len(n)) if only is None else np.flatnonzero(only)
     left, right, gap, closed = [], [], [], np.zeros(len(n), bool)
     for i in range(len(n) - 1):
-        active = active[np.searchsorted(active, i, "right") :] if len(active) and active[0] <= i else active
+        active = active[np.searchsorted(active, i, "right") :]
         if not len(active):
             break
         ok, far = _near(n, pos, sign, rows, np.full(len(active), i), active, floor)
@@ -264,10 +266,10 @@ def _long_run(n: np.ndarray, pos: np.ndarray, sign: Signs, rows: np.ndarray, flo
         left.append(np.full(len(hit), i))
         right.append(hit)
         gap.append(far)
-        near = hit[far <= NEAR]
-        if len(near) and not every:
-            found[near] += 1
-            done = near[found[near] >= 2]
+        if len(hit) and only is None:
+            found[hit] += 1
+            near_found[hit[far <= NEAR]] += 1
+            done = hit[(near_found[hit] >= 2) | (found[hit] >= ENOUGH)]
             if len(done):
                 closed[done] = True
                 active = active[~closed[active]]
@@ -278,23 +280,28 @@ def _long_run(n: np.ndarray, pos: np.ndarray, sign: Signs, rows: np.ndarray, flo
 
 NEAR = 0.5  # of what a pair may differ by
 LONG = 256  # rows of a long run
+ENOUGH = 24  # partners in a long run
 
 
-def _meet(rows: DataFrame, floor: float, every: bool = False, flush: int = 60_000) -> DataFrame:
-    """(doc, line, e_doc, e_line, more): e_* an earlier partner to verify; settled copies have no partner."""
+def _meet(rows: DataFrame, floor: float, only: DataFrame | None = None, flush: int = 60_000) -> DataFrame:
+    """(doc, line, e_doc, e_line, rest, more): e_* an earlier partner to verify; settled copies have none.
+
+    ``rest`` holds the further partners of a line as packed pairs of numbers; ``more`` tells that even these aren't all.
+    With ``only(doc, line)``, all partners of these lines are rows."""
+    table = None if only is None else _bit_table(only)
 
     def pairs(c: dict[str, np.ndarray], signs: pa.Array) -> pd.DataFrame:
         line, n = c["place"] >> 32, c["place"] & 0xFFFFFFFF
         done = n == 0
         order = np.lexsort((line, c["doc"], c["lineset"], n, c["tok"] >> 12))
         order = order[~done[order]]
-        out = [(c["doc"][done], line[done], None, None, None)]
+        out = [(c["doc"][done], line[done], None, None, None, None)]
         tok, doc, sets = c["tok"][order], c["doc"][order], c["lineset"][order]
         line, n, pos, tok = line[order], n[order], tok & 4_095, tok >> 12
         copy = np.zeros(len(tok), bool)  # later copies follow the first
         copy[1:] = (tok[1:] == tok[:-1]) & (sets[1:] == sets[:-1]) & (n[1:] == n[:-1])
         told = copy & (pos == 0)
-        out.append((doc[told], line[told], None, None, None))
+        out.append((doc[told], line[told], None, None, None, None))
         tok, doc, line, n, pos, rows = (x[~copy] for x in (tok, doc, line, n, pos, order))
         sign = Signs(signs)
         bounds = np.concatenate([[0], np.flatnonzero(tok[1:] != tok[:-1]) + 1, [len(tok)]]) if len(tok) else np.zeros(1, np.int64)
@@ -302,6 +309,7 @@ def _meet(rows: DataFrame, floor: float, every: bool = False, flush: int = 60_00
         run = np.repeat(np.arange(len(size)), size)
         short = np.flatnonzero(size[run] < LONG) if len(size) else np.zeros(0, np.int64)
         early, late, gap, shut = [], [], [], np.zeros(len(tok), bool)
+        wanted = None if table is None else _on(table.value, doc, line)
         if len(short):
             i, j, far = _short_runs(run[short], n[short], pos[short], sign, rows[short], floor)
             i, j = short[i], short[j]
@@ -312,7 +320,7 @@ def _meet(rows: DataFrame, floor: float, every: bool = False, flush: int = 60_00
         for r in np.flatnonzero(size >= LONG):
             at = np.arange(bounds[r], bounds[r + 1])
             at = at[np.lexsort((line[at], doc[at]))]
-            i, j, far, closed = _long_run(n[at], pos[at], sign, rows[at], floor, every)
+            i, j, far, closed = _long_run(n[at], pos[at], sign, rows[at], floor, None if wanted is None else wanted[at])
             early.append(at[i])
             late.append(at[j])
             gap.append(far)
@@ -323,21 +331,28 @@ def _meet(rows: DataFrame, floor: float, every: bool = False, flush: int = 60_00
             early, late, gap = early[order], late[order], gap[order]
             head = np.flatnonzero(np.concatenate([[True], late[1:] != late[:-1]]))
             size = np.diff(np.concatenate([head, [len(late)]]))
-            nth, total = np.arange(len(late)) - np.repeat(head, size), np.repeat(size, size)
-            most = np.where(np.repeat(gap[head], size) <= NEAR, 2, 8)
-            more = shut[late] | (total > most)
-            keep = np.full(len(late), True) if every else nth < most
-            out.append((doc[late[keep]], line[late[keep]], doc[early[keep]], line[early[keep]], more[keep] & (not every)))
+            nth = np.arange(len(late)) - np.repeat(head, size)
+            keep = nth < np.where(np.repeat(gap[head], size) <= NEAR, 1, 3)
+            rest = np.full(len(late), None, object)
+            if wanted is not None:
+                keep = wanted[late]
+            else:
+                both = np.stack([doc[early], line[early]], 1).astype(np.int64)
+                for h, m in zip(head[size > 1].tolist(), size[size > 1].tolist()):
+                    kept = 1 if gap[h] <= NEAR else 3
+                    if m > kept:
+                        rest[h] = both[h + kept : h + m].tobytes()
+            out.append((doc[late[keep]], line[late[keep]], doc[early[keep]], line[early[keep]], rest[keep], shut[late[keep]]))
         frames = []
-        for d, k, e_doc, e_line, more in out:
+        for d, k, e_doc, e_line, rest, more in out:
             if len(d):
                 none = [pd.NA] * len(d) if e_doc is None else None
                 frames.append(pd.DataFrame({
                     "doc": d, "line": k.astype(np.int32),
                     "e_doc": pd.array(none or e_doc, dtype="Int64"), "e_line": pd.array(none or e_line.astype(np.int32), dtype="Int32"),
-                    "more": False if more is None else more,
+                    "rest": None if rest is None else rest, "more": False if more is None else more,
                 }))
-        return pd.concat(frames, ignore_index=True) if frames else pd.DataFrame({k: [] for k in ("doc", "line", "e_doc", "e_line", "more")})
+        return pd.concat(frames, ignore_index=True) if frames else pd.DataFrame({k: [] for k in schema.names})
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[pa.RecordBatch] = []
@@ -363,48 +378,61 @@ def _meet(rows: DataFrame, floor: float, every: bool = False, flush: int = 60_00
         c = {k: t.column(i).to_numpy() for i, k in enumerate(t.schema.names[:4])}
         return pa.RecordBatch.from_pandas(pairs(c, t.column(4).combine_chunks()), schema=schema, preserve_index=False)
 
-    schema = pa.schema([("doc", pa.int64()), ("line", pa.int32()), ("e_doc", pa.int64()), ("e_line", pa.int32()), ("more", pa.bool_())])
+    schema = pa.schema([("doc", pa.int64()), ("line", pa.int32()), ("e_doc", pa.int64()), ("e_line", pa.int32()), ("rest", pa.binary()), ("more", pa.bool_())])
     dealt = rows.repartition(F.call_function("shiftright", F.col("tok"), F.lit(12))).sortWithinPartitions("tok")
-    return dealt.mapInArrow(run, "doc long, line int, e_doc long, e_line int, more boolean")
+    return dealt.mapInArrow(run, "doc long, line int, e_doc long, e_line int, rest binary, more boolean")
 
 
 _BITS = 1 << 25  # of the table of wanted lines
 
 
 def _bit(doc: np.ndarray, line: np.ndarray) -> np.ndarray:
-    return (mix(mix(doc.astype(np.int64).view(np.uint64)) + line.astype(np.uint64)) % np.uint64(_BITS)).astype(np.int64)
+    return (mix(mix(doc.astype(np.int64).view(np.uint64)) + line.astype(np.int64).view(np.uint64)) % np.uint64(_BITS)).astype(np.int64)
 
 
-def _wanted_words(docs: DataFrame, wanted: DataFrame) -> DataFrame:
-    """(doc, line, words): word sets of the ``wanted(doc, line)`` lines and perhaps of a few others.
+def _on(table: np.ndarray, doc: np.ndarray, line: np.ndarray) -> np.ndarray:
+    bit = _bit(doc, line)
+    return ((table[bit >> 3] >> (bit & 7).astype(np.uint8)) & 1).astype(bool)
 
-    Which lines are wanted goes out as one hash table of bits of fixed size (4 MB); a bit that two lines share only means
-    a line read in vain.
-    """
+
+def _bit_table(wanted: DataFrame):
+    """A hash table of bits, of fixed size (4 MB), of the ``wanted(doc, line)`` lines and, as line -1, of their documents;
+    sent out. A bit that two lines share only means a line looked at in vain."""
 
     def mark(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         from pyspark import TaskContext
 
         table = np.zeros(_BITS, bool)
         for pdf in batches:
-            table[_bit(pdf["doc"].to_numpy(), pdf["line"].to_numpy())] = True
+            doc, line = pdf["doc"].to_numpy(), pdf["line"].to_numpy().astype(np.int64)
+            table[_bit(doc, line)] = True
+            table[_bit(doc, np.full(len(doc), -1))] = True
         parts = np.array_split(np.packbits(table, bitorder="little"), _BLOCKS)
         yield pd.DataFrame({"block": range(_BLOCKS), "part": TaskContext.get().partitionId() % 512, "cells": [p.tobytes() for p in parts]})
 
     rows = summed_blocks(wanted.mapInPandas(mark, _BLOCK), np.bitwise_or, np.uint8)
     empty = np.array_split(np.zeros(_BITS // 8, np.uint8), _BLOCKS)
-    held = docs.sparkSession.sparkContext.broadcast(np.concatenate([rows.get(k, empty[k]) for k in range(_BLOCKS)]))
+    return wanted.sparkSession.sparkContext.broadcast(np.concatenate([rows.get(k, empty[k]) for k in range(_BLOCKS)]))
+
+
+def _wanted_words(docs: DataFrame, wanted: DataFrame) -> DataFrame:
+    """(doc, line, words): word sets of the ``wanted(doc, line)`` lines and perhaps of a few others; only their documents
+    are looked into."""
+    held = _bit_table(wanted)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table = held.value
         for batch in batches:
             ids = np.asarray(batch.column(0).to_numpy(zero_copy_only=False), np.int64)
+            some = np.flatnonzero(_on(table, ids, np.full(len(ids), -1)))
+            if not len(some):
+                continue
+            batch, ids = batch.take(pa.array(some)), ids[some]
             data, offsets = text_buffer(batch.column(1))
             for lo, hi in slices(offsets):
                 for rows, number, bounds, words in _line_sets(data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo]):
                     doc = ids[rows + lo]
-                    bit = _bit(doc, number)
-                    pick = np.flatnonzero((table[bit >> 3] >> (bit & 7).astype(np.uint8)) & 1)
+                    pick = np.flatnonzero(_on(table, doc, number))
                     if len(pick):
                         sets = [words[bounds[k] : bounds[k + 1]].tobytes() for k in pick.tolist()]
                         cols = [pa.array(doc[pick]), pa.array(number[pick].astype(np.int32)), pa.array(sets, pa.binary())]
@@ -444,18 +472,32 @@ def later_matches(docs: DataFrame, similarity: float = 0.8, min_words: int = 5)
     rows = _prefixes(docs, word_counts(docs), similarity, min_words)
     found = staged(_meet(rows, similarity), "line-pairs")
     copies = found.filter("e_doc is null").select("doc", "line")
-    cand = found.filter("e_doc is not null").groupBy("doc", "line", "e_doc", "e_line").agg(F.max("more").alias("more"))
-    cand = staged(cand, "line-cand")
-    true = staged(_verified(docs, cand, similarity), "line-true")
-    open_ = cand.groupBy("doc", "line").agg(F.max("more").alias("more")).filter("more").join(true, ["doc", "line"], "left_anti")
-    open_ = staged(open_.select("doc", "line"), "line-open")
-    if not open_.isEmpty():  # all partners of what is still open
-        every = _meet(rows, similarity, every=True).filter("e_doc is not null").join(open_, ["doc", "line"]).select("doc", "line", "e_doc", "e_line")
-        true = true.unionByName(_verified(docs, staged(every.distinct(), "line-rest"), similarity))
+    near = found.filter("e_doc is not null")
+    true = staged(_verified(docs, near.select("doc", "line", "e_doc", "e_line").distinct(), similarity), "line-true")
+    # lines with no true partner yet: first what else was found, then, if that wasn't all, everything
+    open_ = staged(near.filter("rest is not null or more").select("doc", "line", "rest", "more").join(true, ["doc", "line"], "left_anti"), "line-open")
+    if not open_.isEmpty():
+        rest = staged(_verified(docs, open_.filter("rest is not null").select("doc", "line", "rest").mapInPandas(_unpacked, _PAIR).distinct(), similarity), "line-true")
+        true = true.unionByName(rest)
+        last = staged(open_.groupBy("doc", "line").agg(F.max("more").alias("more")).filter("more").join(rest, ["doc", "line"], "left_anti").select("doc", "line"), "line-last")
+        if not last.isEmpty():
+            every = _meet(rows, similarity, last).filter("e_doc is not null").select("doc", "line", "e_doc", "e_line")
+            true = true.unionByName(_verified(docs, staged(every.distinct(), "line-every"), similarity))
     gone = copies.unionByName(true).distinct()
     return staged(gone.select(F.col("doc").alias("doc_id"), "line"), "lines-gone")
 
 
+_PAIR = "doc long, line int, e_doc long, e_line int"
+
+
+def _unpacked(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    for pdf in batches:
+        parts = [np.frombuffer(x, np.int64).reshape(-1, 2) for x in pdf["rest"]]
+        size = [len(p) for p in parts]
+        both = np.concatenate([np.zeros((0, 2), np.int64), *parts])
+        yield pd.DataFrame({"doc": np.repeat(pdf["doc"].to_numpy(), size), "line": np.repeat(pdf["line"].to_numpy(), size), "e_doc": both[:, 0], "e_line": both[:, 1].astype(np.int32)})
+
+
 def removed_by_document(docs: DataFrame, **how) -> DataFrame:
     """(doc_id, n_lines, removed): for each document its number of lines and the numbers of those that go."""
     gone = later_matches(docs, **how).groupBy("doc_id").agg(F.sort_array(F.collect_set("line")).alias("removed"))
