@@ -140,10 +140,15 @@ def _emit(doc, number, size, sets, bounds, words, mixed, firsts, settled, cells,
     sent = (pos < prefix[line]) & firsts[line]
     lonely = rank <= 1  # a word of one line only brings no pair
     sent &= ~lonely | (pos == 0)
-    wide = sign_words(size)
+    parity = sign_words(size)
+    wide = parity + _SKETCH * (size > SKETCHED)
     ends = np.cumsum(wide)
-    flat = np.repeat((ends - wide) * 64, size) + (mixed % np.repeat(wide * 64, size).astype(np.uint64)).astype(np.int64)
+    flat = np.repeat((ends - wide) * 64, size) + (mixed % np.repeat(parity * 64, size).astype(np.uint64)).astype(np.int64)
     signs = np.packbits((np.bincount(flat, minlength=int(ends[-1]) * 64) & 1).astype(bool), bitorder="little")
+    for k in np.flatnonzero(size > SKETCHED).tolist():
+        own = mixed[bounds[k] : bounds[k + 1]]
+        least = np.array([mix(own + c).min() for c in _SALTS])
+        signs[(ends[k] - _SKETCH) * 8 : ends[k] * 8] = (least & np.uint64(0xFFFF)).astype(np.uint16).view(np.uint8)
     of, tok = line[sent], key[sent] & _HASH
     at, place = np.minimum(pos[sent], 4_095).astype(np.uint64), (number.astype(np.int64) << 32) | size
     # a frequent word is split by length: lines that match are of one class of lengths or of neighbouring ones
@@ -169,6 +174,10 @@ def _emit(doc, number, size, sets, bounds, words, mixed, firsts, settled, cells,
 
 
 LEVELS = 5  # signatures of 64 bits, doubled up to four times
+#: Lines of more words carry a MinHash sketch too, 64 values of 16 bits. Two lines similar enough agree in 32 of them but
+#: for a chance below 1e-7.
+SKETCHED, _SKETCH = 1_200, 16
+_SALTS = mix(np.arange(1, 65, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15))
 
 
 def sign_words(size: np.ndarray) -> np.ndarray:
@@ -184,6 +193,11 @@ class Signs:
         offsets = np.frombuffer(ends, np.int32)[col.offset : col.offset + len(col) + 1].astype(np.int64) // 8
         raw = np.frombuffer(data, np.uint64) if data is not None and data.size else np.zeros(0, np.uint64)
         words = np.diff(offsets)
+        long = np.flatnonzero(words > 1 << (LEVELS - 1))
+        self.sketch_at = np.full(len(col), -1)
+        self.sketch_at[long] = np.arange(len(long))
+        self.sketches = raw[offsets[long + 1][:, None] - _SKETCH + np.arange(_SKETCH)].view(np.uint16)
+        words = np.minimum(words, 1 << (LEVELS - 1))
         self.level = np.log2(np.maximum(words, 1)).astype(np.int64)
         self.at: list[np.ndarray] = []  # row in the table of its level and below
         self.tables: list[np.ndarray] = []
@@ -207,6 +221,15 @@ class Signs:
         x = self.tables[level][self.at[level][i]] ^ self.tables[level][self.at[level][j]]
         return np.bitwise_count(x).sum(1, dtype=np.int64)
 
+    def alike(self, i: np.ndarray, j: np.ndarray) -> np.ndarray:
+        """False where both have a sketch and these agree in too few values."""
+        a, b = self.sketch_at[i], self.sketch_at[j]
+        out = np.ones(len(i), bool)
+        both = np.flatnonzero((a >= 0) & (b >= 0))
+        if len(both):
+            out[both] = (self.sketches[a[both]] == self.sketches[b[both]]).sum(1) >= 32
+        return out
+
 
 def _overlap(a: np.ndarray, b: np.ndarray, floor: float) -> np.ndarray:
     """The least number of shared words with which sets of these sizes are similar enough."""
@@ -231,7 +254,8 @@ def _near(n: np.ndarray, pos: np.ndarray, sign: Signs, rows: np.ndarray, i: np.n
             keep[at[far > may[at]]] = False
             if not keep.all():
                 ok, may, gap, level = ok[keep], may[keep], gap[keep], level[keep]
-    return ok, gap
+    keep = sign.alike(rows[i[ok]], rows[j[ok]])
+    return ok[keep], gap[keep]
 
 
 def _short_runs(run: np.ndarray, n: np.ndarray, pos: np.ndarray, sign: Signs, rows: np.ndarray, floor: float) -> tuple:
@@ -434,11 +458,13 @@ def _wanted_words(docs: DataFrame, wanted: DataFrame) -> DataFrame:
                     doc = ids[rows + lo]
                     pick = np.flatnonzero(_on(table, doc, number))
                     if len(pick):
-                        sets = [words[bounds[k] : bounds[k + 1]].tobytes() for k in pick.tolist()]
-                        cols = [pa.array(doc[pick]), pa.array(number[pick].astype(np.int32)), pa.array(sets, pa.binary())]
+                        size = np.diff(bounds)[pick]
+                        cut = np.concatenate([[0], np.cumsum(size)])
+                        flat = words[np.repeat(bounds[pick] - cut[:-1], size) + np.arange(cut[-1])].view(np.int64)
+                        cols = [pa.array(doc[pick]), pa.array(number[pick].astype(np.int32)), pa.ListArray.from_arrays(pa.array(cut.astype(np.int32)), pa.array(flat))]
                         yield pa.RecordBatch.from_arrays(cols, names=["doc", "line", "words"])
 
-    return texts(docs).filter("doc_id is not null").mapInArrow(run, "doc long, line int, words binary")
+    return texts(docs).filter("doc_id is not null").mapInArrow(run, "doc long, line int, words array<long>")
 
 
 def _verified(docs: DataFrame, cand: DataFrame, floor: float) -> DataFrame:
@@ -447,18 +473,9 @@ def _verified(docs: DataFrame, cand: DataFrame, floor: float) -> DataFrame:
     words = staged(_wanted_words(docs, wanted.distinct()), "line-words")
     early = words.select(F.col("doc").alias("e_doc"), F.col("line").alias("e_line"), F.col("words").alias("e_words"))
     both = cand.join(words, ["doc", "line"]).join(early, ["e_doc", "e_line"])
-
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for pdf in batches:
-            good = []
-            for a, b in zip(pdf["words"], pdf["e_words"]):
-                both = np.concatenate([np.frombuffer(a, np.int64), np.frombuffer(b, np.int64)])
-                both.sort()
-                shared = int((both[1:] == both[:-1]).sum())
-                good.append(shared >= floor * (len(both) - shared) - 1e-9)
-            yield pdf.loc[np.array(good, bool), ["doc", "line"]]
-
-    return both.select("doc", "line", "words", "e_words").mapInPandas(run, "doc long, line int").distinct()
+    shared = F.size(F.array_intersect("words", "e_words"))
+    true = shared >= floor * (F.size("words") + F.size("e_words") - shared) - 1e-9
+    return both.filter(true).select("doc", "line").distinct()
 
 
 def later_matches(docs: DataFrame, similarity: float = 0.8, min_words: int = 5) -> DataFrame:
