@@ -132,20 +132,22 @@ def resolve(base: DataFrame, log: DataFrame, mode: str = "append", on_invalid: s
     start = base.agg(F.min("valid_from")).first()[0]
     out, stack = Resolved(), []
     for e in entries:
+        held = len(stack)  # what stays if the change is made
         if mode == "overwrite_future":
-            while stack and stack[-1][0] > e["at"]:
-                stack.pop()
+            while held and stack[held - 1][0] > e["at"]:
+                held -= 1
         elif stack and stack[-1][0] > e["at"]:
             raise InvalidChange("the log isn't in order of time")
-        ids, codes, n = stack[-1][2] if stack else state
+        ids, codes, n = stack[held - 1][2] if held else state
         reason = _reason(e, ids, start)
-        if not reason and e["op"] == "delete" and codes[ids.index(e["target"])][2] == 1 and _root_children(base, [s[1] for s in stack]) != 1:
+        if not reason and e["op"] == "delete" and codes[ids.index(e["target"])][2] == 1 and _root_children(base, [s[1] for s in stack[:held]]) != 1:
             reason = "a root goes only if it has one child"
         if reason:
             if on_invalid == "error":
                 raise InvalidChange(f"change {e['seq']}: {reason}")
             out.skipped.append((e["seq"], reason))
             continue
+        del stack[held:]
         p, q, l = (int(x) for x in codes[ids.index(e["target"])])
         codes = codes.copy()
         _step(e["op"], p, q, l, codes[:, 0], codes[:, 1], codes[:, 2])
