@@ -361,7 +361,7 @@ def diff_geo(spark, d):
     return history.diff(W.geo_history(spark, d), "1996-01-01", AT)
 
 
-@register("sharing", history_sql(_GEO) + " SELECT (SELECT count(*) FROM ver) AS versions, (SELECT count(*) FROM hist) AS shared_rows, (SELECT count(*) FROM rows_of) AS copied_rows")
+@register("sharing", history_sql(_GEO) + ", p AS (SELECT vf AS tm FROM hist UNION SELECT vt FROM hist) SELECT (SELECT count(*) FROM ver WHERE tm IN (SELECT tm FROM p)) AS versions, (SELECT count(*) FROM hist) AS shared_rows, (SELECT count(*) FROM rows_of WHERE tm IN (SELECT tm FROM p)) AS copied_rows")
 def sharing(spark, d):
     return cost.sharing(W.geo_history(spark, d))
 
@@ -603,7 +603,7 @@ def depth_curve(spark, d):
     return cost.depth_curve(W.dossiers(spark, d), W.geo_history(spark, d), "C7", AT)
 
 
-@register("history_growth", history_sql(_GEO) + """, f AS (SELECT vf, count(*) AS fresh FROM hist GROUP BY vf), c AS (SELECT i, tm, count(*) AS n FROM rows_of GROUP BY i, tm)
+@register("history_growth", history_sql(_GEO) + """, f AS (SELECT vf, count(*) AS fresh FROM hist GROUP BY vf), c AS (SELECT i, tm, count(*) AS n FROM rows_of WHERE tm IN (SELECT vf FROM hist UNION SELECT vt FROM hist) GROUP BY i, tm)
   SELECT strftime(tm, '%Y-%m-%d') AS valid_from, CAST(sum(coalesce(fresh, 0)) OVER (ORDER BY tm) AS BIGINT) AS shared_rows, CAST(sum(n) OVER (ORDER BY tm) AS BIGINT) AS copied_rows FROM c LEFT JOIN f ON f.vf = c.tm""")
 def history_growth(spark, d):
     g = cost.history_growth(W.geo_history(spark, d))
@@ -620,7 +620,7 @@ def static_single_version(spark, d):
     return baseline.static(W.dossiers(spark, d), W.geo(spark, d), "geo/N3:1", AT).select("resource_id", F.col("version").cast("int").alias("version"))
 
 
-@register("past_dossier", on_path("C7") + f""", q AS (SELECT unnest(generate_series(TIMESTAMP '1996-03-31', TIMESTAMP '1997-12-31', INTERVAL 3 MONTH)) AS t)
+@register("past_dossier", on_path("C7") + f""", q AS (SELECT CAST(last_day(TIMESTAMP '1996-03-01' + to_months(CAST(3 * range AS INTEGER))) AS TIMESTAMP) AS t FROM range(8))
   SELECT strftime(t, '%Y-%m-%d') AS as_of, count(DISTINCT (r.resource_id, r.version)) AS answers FROM q LEFT JOIN ({_DOSSIER[1:-1]}) r ON r.vf <= t AND t < r.vt AND EXISTS (SELECT 1 FROM path p WHERE p.class_id = r.class_id AND p.vf <= t AND t < p.vt) GROUP BY t""")
 def past_dossier(spark, d):
     """One question asked at eight quarter ends: path periods and resource periods meet at each, in one join."""
