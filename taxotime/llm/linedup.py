@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWER, mix, slices, staged, summed_blocks, text_buffer, texts, token_hashes, tokens
+from .common import LOWER, mix, slices, summed_blocks, text_buffer, texts, token_hashes, tokens
 
 _CELLS = 1 << 18  # of the word counts; a fixed number, 2 MB when sent out
 _BLOCKS = 16
@@ -275,8 +275,8 @@ def _short_runs(run: np.ndarray, n: np.ndarray, pos: np.ndarray, sign: Signs, ro
 
 
 def _long_run(n: np.ndarray, pos: np.ndarray, sign: Signs, rows: np.ndarray, floor: float, only: np.ndarray | None) -> tuple:
-    """As above for one long run, sorted by order in the corpus: each line in turn is the earlier one. A line with two
-    near partners, or ENOUGH partners of any kind, is looked at no more; the last result names such lines. With ``only``,
+    """As above for one long run, sorted by order in the corpus: each line in turn is the earlier one. A line with SURE
+    near partners, or ENOUGH of any kind, is looked at no more; the last result names such lines. With ``only``,
     these lines alone are later ones, and they are given all their partners."""
     found, near_found = np.zeros(len(n), np.int64), np.zeros(len(n), np.int64)
     active = np.arange(1, len(n)) if only is None else np.flatnonzero(only)
@@ -293,7 +293,7 @@ def _long_run(n: np.ndarray, pos: np.ndarray, sign: Signs, rows: np.ndarray, flo
         if len(hit) and only is None:
             found[hit] += 1
             near_found[hit[far <= NEAR]] += 1
-            done = hit[(near_found[hit] >= 2) | (found[hit] >= ENOUGH)]
+            done = hit[(near_found[hit] >= SURE) | (found[hit] >= ENOUGH)]
             if len(done):
                 closed[done] = True
                 active = active[~closed[active]]
@@ -303,8 +303,8 @@ def _long_run(n: np.ndarray, pos: np.ndarray, sign: Signs, rows: np.ndarray, flo
 
 
 NEAR = 0.5  # of what a pair may differ by
-LONG = 256  # rows of a long run
-ENOUGH = 24  # partners in a long run
+LONG = 512  # rows of a long run
+SURE, ENOUGH = 6, 48  # near partners, and partners of any kind, after which a line of a long run rests
 
 
 def _meet(rows: DataFrame, floor: float, only: DataFrame | None = None, flush: int = 60_000) -> DataFrame:
@@ -470,7 +470,7 @@ def _wanted_words(docs: DataFrame, wanted: DataFrame) -> DataFrame:
 def _verified(docs: DataFrame, cand: DataFrame, floor: float) -> DataFrame:
     """The lines (doc, line) of ``cand`` of which a partner is true."""
     wanted = cand.select("doc", "line").unionByName(cand.select(F.col("e_doc").alias("doc"), F.col("e_line").alias("line")))
-    words = staged(_wanted_words(docs, wanted.distinct()), "line-words")
+    words = _wanted_words(docs, wanted.distinct()).persist()
     early = words.select(F.col("doc").alias("e_doc"), F.col("line").alias("e_line"), F.col("words").alias("e_words"))
     both = cand.join(words, ["doc", "line"]).join(early, ["e_doc", "e_line"])
     shared = F.size(F.array_intersect("words", "e_words"))
@@ -487,21 +487,22 @@ def later_matches(docs: DataFrame, similarity: float = 0.8, min_words: int = 5)
     and what goes from one goes from each. An empty table gives an empty result.
     """
     rows = _prefixes(docs, word_counts(docs), similarity, min_words)
-    found = staged(_meet(rows, similarity), "line-pairs")
+    # what is read more than once is kept by the executors; lost parts are made again
+    found = _meet(rows, similarity).persist()
     copies = found.filter("e_doc is null").select("doc", "line")
     near = found.filter("e_doc is not null")
-    true = staged(_verified(docs, near.select("doc", "line", "e_doc", "e_line").distinct(), similarity), "line-true")
+    true = _verified(docs, near.select("doc", "line", "e_doc", "e_line").distinct(), similarity).persist()
     # lines with no true partner yet: first what else was found, then, if that wasn't all, everything
-    open_ = staged(near.filter("rest is not null or more").select("doc", "line", "rest", "more").join(true, ["doc", "line"], "left_anti"), "line-open")
+    open_ = near.filter("rest is not null or more").select("doc", "line", "rest", "more").join(true, ["doc", "line"], "left_anti").persist()
     if not open_.isEmpty():
-        rest = staged(_verified(docs, open_.filter("rest is not null").select("doc", "line", "rest").mapInPandas(_unpacked, _PAIR).distinct(), similarity), "line-true")
+        further = open_.filter("rest is not null").select("doc", "line", "rest").mapInPandas(_unpacked, _PAIR).distinct()
+        rest = _verified(docs, further, similarity).persist()
         true = true.unionByName(rest)
-        last = staged(open_.groupBy("doc", "line").agg(F.max("more").alias("more")).filter("more").join(rest, ["doc", "line"], "left_anti").select("doc", "line"), "line-last")
+        last = open_.filter("more").select("doc", "line").distinct().join(rest, ["doc", "line"], "left_anti").persist()
         if not last.isEmpty():
             every = _meet(rows, similarity, last).filter("e_doc is not null").select("doc", "line", "e_doc", "e_line")
-            true = true.unionByName(_verified(docs, staged(every.distinct(), "line-every"), similarity))
-    gone = copies.unionByName(true).distinct()
-    return staged(gone.select(F.col("doc").alias("doc_id"), "line"), "lines-gone")
+            true = true.unionByName(_verified(docs, every.distinct().persist(), similarity))
+    return copies.unionByName(true).distinct().select(F.col("doc").alias("doc_id"), "line")
 
 
 _PAIR = "doc long, line int, e_doc long, e_line int"
