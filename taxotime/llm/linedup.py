@@ -92,15 +92,20 @@ def word_counts(docs: DataFrame) -> np.ndarray:
     return np.concatenate([rows.get(k, empty[k]) for k in range(_BLOCKS)]).reshape(2, _CELLS)
 
 
-def _prefixes(docs: DataFrame, counts: np.ndarray, floor: float, min_words: int) -> DataFrame:
-    """Rows of _ROW: the prefix words of each line, and settled later copies with length zero."""
-    held = docs.sparkSession.sparkContext.broadcast(counts)
+def _prefixes(docs: DataFrame, counts: np.ndarray, floor: float, min_words: int, only=None, toks: np.ndarray | None = None) -> DataFrame:
+    """Rows of _ROW: the prefix words of each line, and settled later copies with length zero. With ``only``, a table of
+    lines, those of these lines; with ``toks``, those of these words; then without settled copies."""
+    held = docs.sparkSession.sparkContext.broadcast((counts, toks))
     names = ["tok", "doc", "place", "lineset", "sign"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        cells = held.value
+        cells, words_wanted = held.value
+        table = None if only is None else only.value
         for batch in batches:
             ids = np.asarray(batch.column(0).to_numpy(zero_copy_only=False), np.int64)
+            if table is not None:
+                some = np.flatnonzero(_on(table, ids, np.full(len(ids), -1)))
+                batch, ids = batch.take(pa.array(some)), ids[some]
             data, offsets = text_buffer(batch.column(1))
             seen = np.zeros(0, np.uint64)
             order = np.argsort(ids, kind="stable")
@@ -121,12 +126,16 @@ def _prefixes(docs: DataFrame, counts: np.ndarray, floor: float, min_words: int)
                     firsts &= ~np.isin(sets, seen)
                     settled = fit & ~firsts
                     seen = np.union1d(seen, sets[firsts])
-                    yield from _emit(doc, number, size, sets, bounds, words, mixed, firsts, settled, cells, floor, names)
+                    if table is not None:
+                        firsts &= _on(table, doc, number)
+                    if table is not None or words_wanted is not None:
+                        settled[:] = False
+                    yield from _emit(doc, number, size, sets, bounds, words, mixed, firsts, settled, cells, floor, names, words_wanted)
 
     return texts(docs).filter("doc_id is not null").mapInArrow(run, _ROW)
 
 
-def _emit(doc, number, size, sets, bounds, words, mixed, firsts, settled, cells, floor, names) -> Iterator[pa.RecordBatch]:
+def _emit(doc, number, size, sets, bounds, words, mixed, firsts, settled, cells, floor, names, wanted=None) -> Iterator[pa.RecordBatch]:
     count = None
     for k, cell in enumerate(_cells(words)):
         got = cells[k][cell]
@@ -158,6 +167,9 @@ def _emit(doc, number, size, sets, bounds, words, mixed, firsts, settled, cells,
         for_next = mix(tok[hot] + mix(kind + np.uint64(2))) & _HASH
         tok[hot] = mix(tok[hot] + mix(kind + np.uint64(1))) & _HASH
         of, at, tok = np.concatenate([of, of[hot]]), np.concatenate([at, at[hot]]), np.concatenate([tok, for_next])
+    if wanted is not None:
+        keep = wanted[np.minimum(np.searchsorted(wanted, tok), len(wanted) - 1)] == tok if len(wanted) else np.zeros(len(tok), bool)
+        of, at, tok = of[keep], at[keep], tok[keep]
     later = np.flatnonzero(settled)
     spread = mix(doc[later].astype(np.uint64) * np.uint64(31) + number[later].astype(np.uint64))
     size_of = np.concatenate([wide[of] * 8, np.zeros(len(later), np.int64)])
@@ -303,7 +315,8 @@ def _long_run(n: np.ndarray, pos: np.ndarray, sign: Signs, rows: np.ndarray, flo
 
 
 NEAR = 0.5  # of what a pair may differ by
-LONG = 512  # rows of a long run
+FEW = 2_000_000  # words that are sent out at most
+LONG = 1_024  # rows of a long run
 SURE, ENOUGH = 6, 48  # near partners, and partners of any kind, after which a line of a long run rests
 
 
@@ -486,7 +499,8 @@ def later_matches(docs: DataFrame, similarity: float = 0.8, min_words: int = 5)
     null doc_id take no part; rows that repeat a doc_id are told apart by nothing, so their equal lines count as copies
     and what goes from one goes from each. An empty table gives an empty result.
     """
-    rows = _prefixes(docs, word_counts(docs), similarity, min_words)
+    counts = word_counts(docs)
+    rows = _prefixes(docs, counts, similarity, min_words)
     # what is read more than once is kept by the executors; lost parts are made again
     found = _meet(rows, similarity).persist()
     copies = found.filter("e_doc is null").select("doc", "line")
@@ -500,6 +514,12 @@ def later_matches(docs: DataFrame, similarity: float = 0.8, min_words: int = 5)
         true = true.unionByName(rest)
         last = open_.filter("more").select("doc", "line").distinct().join(rest, ["doc", "line"], "left_anti").persist()
         if not last.isEmpty():
+            # of the lines' words, if they are few, only the rows are dealt again
+            word = F.call_function("shiftright", F.col("tok"), F.lit(12)).bitwiseAND((1 << 52) - 1)
+            used = _prefixes(docs, counts, similarity, min_words, only=_bit_table(last)).select(word.alias("w")).distinct().persist()
+            if used.count() <= FEW:
+                toks = np.sort(used.toPandas()["w"].to_numpy().astype(np.uint64))  # at most FEW numbers
+                rows = _prefixes(docs, counts, similarity, min_words, toks=toks)
             every = _meet(rows, similarity, last).filter("e_doc is not null").select("doc", "line", "e_doc", "e_line")
             true = true.unionByName(_verified(docs, every.distinct().persist(), similarity))
     return copies.unionByName(true).distinct().select(F.col("doc").alias("doc_id"), "line")
