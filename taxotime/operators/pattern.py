@@ -31,7 +31,7 @@ class Nav:
 def parse(text: str) -> Nav:
     """``[ontology/]class[:depth]``; a class may hold colons, the depth is what digits follow the last."""
     m = re.fullmatch(r"(?:([A-Za-z_][\w-]*)/)?(.+?)(?::(\d+))?", text.strip())
-    if not m or m[2].endswith(":") or re.search(r":-\d+$", text.strip()):
+    if not m or m[2].strip(":") != m[2] or re.search(r":-\d+$", text.strip()):
         raise ValueError(f"bad pattern {text!r}")
     return Nav(m[2], None if m[3] is None else int(m[3]), m[1])
 

@@ -12,21 +12,27 @@ from ..operators import history, query
 from ..schemas import ts
 
 
+def _timed(events: DataFrame, late: str) -> DataFrame:
+    """With a watermark, which needs a timestamp with a zone; the session's zone is UTC."""
+    return events.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", late)
+
+
 def changes(events: DataFrame, to_log: Callable[[DataFrame], DataFrame], late: str = "10 days") -> DataFrame:
     """A change log from an event stream, each event once even if it comes again within the watermark."""
-    return to_log(events.withWatermark("ts", late).dropDuplicatesWithinWatermark(["event_id"]))
+    once = _timed(events, late).dropDuplicatesWithinWatermark(["event_id"])
+    return to_log(once.withColumn("ts", F.col("ts").cast("timestamp_ntz")))
 
 
 def change_rate(events: DataFrame, width: str = "1 day", slide: str | None = None, late: str = "1 day") -> DataFrame:
     """(start, end, event_type, n) over tumbling or sliding windows."""
     w = F.window("ts", width, slide) if slide else F.window("ts", width)
-    g = events.withWatermark("ts", late).groupBy(w.alias("w"), "event_type").agg(F.count(F.lit(1)).alias("n"))
+    g = _timed(events, late).groupBy(w.alias("w"), "event_type").agg(F.count(F.lit(1)).alias("n"))
     return g.select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), "event_type", "n")
 
 
 def change_sessions(events: DataFrame, gap: str = "6 hours", late: str = "1 day") -> DataFrame:
     """(start, end, user_id, n): bursts of changes of one user."""
-    g = events.withWatermark("ts", late).groupBy(F.session_window("ts", gap).alias("w"), "user_id").agg(F.count(F.lit(1)).alias("n"))
+    g = _timed(events, late).groupBy(F.session_window("ts", gap).alias("w"), "user_id").agg(F.count(F.lit(1)).alias("n"))
     return g.select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), "user_id", "n")
 
 
