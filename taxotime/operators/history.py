@@ -96,6 +96,7 @@ class Resolved:
     new_id: list[str | None] = field(default_factory=list)
     seq: list[int] = field(default_factory=list)
     skipped: list[tuple[int, str]] = field(default_factory=list)
+    cut: datetime | None = None  # where the log goes back behind versions of the base
 
 
 def _step(op: str, p: int, q: int, l: int, pre: np.ndarray, post: np.ndarray, lev: np.ndarray) -> None:
@@ -125,11 +126,13 @@ def resolve(base: DataFrame, log: DataFrame, mode: str = "append", on_invalid: s
     order = ["seq"] if mode == "overwrite_future" else ["at", "seq"]
     entries = log.orderBy(*order).select("seq", "op", "target", "new_id", "at").collect()  # changes, not classes
     wanted = log.select(F.col("target").alias("class_id")).unionByName(log.select(F.col("new_id").alias("class_id"))).filter("class_id is not null").distinct()
-    rows = current(base).join(F.broadcast(wanted), "class_id").select("class_id", "pre", "post", "lev").collect()
-    n = current(base).count()
-    ids = [r["class_id"] for r in rows]
-    state = (ids, np.array([[r["pre"], r["post"], r["lev"]] for r in rows], np.int64).reshape(len(rows), 3), n)
-    start = base.agg(F.min("valid_from")).first()[0]
+
+    def followed(tree: DataFrame) -> tuple[list[str], np.ndarray]:
+        rows = current(tree).join(F.broadcast(wanted), "class_id").select("class_id", "pre", "post", "lev").collect()  # classes the log names
+        return [r["class_id"] for r in rows], np.array([[r["pre"], r["post"], r["lev"]] for r in rows], np.int64).reshape(len(rows), 3)
+
+    state = followed(base)
+    start, newest = base.agg(F.min("valid_from"), F.max("valid_from")).first()
     out, stack = Resolved(), []
     for e in entries:
         held = len(stack)  # what stays if the change is made
@@ -138,9 +141,14 @@ def resolve(base: DataFrame, log: DataFrame, mode: str = "append", on_invalid: s
                 held -= 1
         elif stack and stack[-1][0] > e["at"]:
             raise InvalidChange("the log isn't in order of time")
-        ids, codes, n = stack[held - 1][2] if held else state
-        reason = _reason(e, ids, start)
-        if not reason and e["op"] == "delete" and codes[ids.index(e["target"])][2] == 1 and _root_children(base, [s[1] for s in stack[:held]]) != 1:
+        back = not held and newest is not None and e["at"] < (out.cut or newest)
+        if back and mode == "append":
+            reason = "a version starts later"
+        else:
+            here = stack[held - 1][2] if held else followed(cut_back(base, e["at"])) if back and e["at"] >= start else state
+            ids, codes = here
+            reason = _reason(e, ids, start)
+        if not reason and e["op"] == "delete" and codes[ids.index(e["target"])][2] == 1 and _root_children(base if not back and not out.cut else cut_back(base, e["at"] if back else out.cut), [s[1] for s in stack[:held]]) != 1:
             reason = "a root goes only if it has one child"
         if reason:
             if on_invalid == "error":
@@ -148,15 +156,17 @@ def resolve(base: DataFrame, log: DataFrame, mode: str = "append", on_invalid: s
             out.skipped.append((e["seq"], reason))
             continue
         del stack[held:]
+        if back:
+            out.cut, state = e["at"], here
         p, q, l = (int(x) for x in codes[ids.index(e["target"])])
         codes = codes.copy()
         _step(e["op"], p, q, l, codes[:, 0], codes[:, 1], codes[:, 2])
         if e["op"] == "delete":
             k = ids.index(e["target"])
-            ids, codes, n = ids[:k] + ids[k + 1 :], np.delete(codes, k, 0), n - 1
+            ids, codes = ids[:k] + ids[k + 1 :], np.delete(codes, k, 0)
         else:
-            ids, codes, n = [*ids, e["new_id"]], np.vstack([codes, evolve.new_codes(e["op"], Target(p, q, l))]), n + 1
-        stack.append((e["at"], (e, (p, q, l)), (ids, codes, n)))
+            ids, codes = [*ids, e["new_id"]], np.vstack([codes, evolve.new_codes(e["op"], Target(p, q, l))])
+        stack.append((e["at"], (e, (p, q, l)), (ids, codes)))
     for at, (e, codes), _ in stack:
         for name, value in (("at", at), ("op", e["op"]), ("codes", codes), ("target", e["target"]), ("new_id", e["new_id"]), ("seq", e["seq"])):
             getattr(out, name).append(value)
@@ -199,7 +209,13 @@ def replay(base: DataFrame, log: DataFrame, mode: str = "append", on_invalid: st
     """
     spark = base.sparkSession
     done = resolve(base, log, mode, on_invalid)
-    return _replayed(spark, base, done)
+    return _replayed(spark, base if done.cut is None else cut_back(base, done.cut), done)
+
+
+def cut_back(tree: DataFrame, at) -> DataFrame:
+    """The history as if nothing had changed after ``at``: what is valid then goes on to the open end."""
+    end = F.when(F.col("valid_to") > ts(at), F.expr(UC_SQL)).otherwise(F.col("valid_to"))
+    return tree.filter(F.col("valid_from") <= ts(at)).withColumn("valid_to", end)
 
 
 def _replayed(spark: SparkSession, base: DataFrame, done: Resolved) -> DataFrame:

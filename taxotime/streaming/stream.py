@@ -66,7 +66,8 @@ class HistoryWriter:
         if self.on_late == "quarantine":
             late.write.mode("overwrite").parquet(f"{self.root}/late/batch={batch_id:012d}")
             log = log.filter(F.col("at") >= ts(newest))
-        out = advance(now, log, "append" if self.on_late == "quarantine" or late.isEmpty() else "overwrite_future")
+        # a batch is in order of arrival; without late changes that is the order of time
+        out = history.replay(now, log, "append" if self.on_late == "quarantine" or late.isEmpty() else "overwrite_future", "skip")
         out.write.mode("overwrite").parquet(path)
         self.last = path
 
@@ -74,23 +75,6 @@ class HistoryWriter:
         return log.writeStream.foreachBatch(self.commit).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
 
-def advance(tree: DataFrame, log: DataFrame, mode: str) -> DataFrame:
-    """A history with several versions moved on by a log. Changes that start inside its past first cut it back to the
-    version in force at the earliest of them."""
-    first = log.agg(F.min("at")).first()[0]
-    if first is None:
-        return tree
-    newest = tree.agg(F.max("valid_from")).first()[0]
-    if mode == "append" or first >= newest:
-        return history.replay(tree, log, "append", "skip")
-    for e in log.orderBy("seq").collect():  # changes of one batch
-        try:
-            tree = history.apply(tree, e["op"], e["target"], e["new_id"], e["at"], "overwrite_future")
-        except history.InvalidChange:
-            continue
-    return tree
-
-
 def personalize(resources: DataFrame, tree: DataFrame, nav, at_col: str = "valid_from") -> DataFrame:
     """A stream of index rows, kept if their class is on the pattern's way up in the hierarchy version of their time.
 
