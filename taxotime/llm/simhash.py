@@ -188,7 +188,7 @@ def near_duplicates(docs: DataFrame, words: int = 4, radius: int = 4, seed: int
     )
 
 
-def keep_one(docs: DataFrame, words: int = 5, radius: int = 4) -> DataFrame:
+def keep_one(docs: DataFrame, words: int = 4, radius: int = 4) -> DataFrame:
     """The documents without later near-duplicates: of each group, the row with the smallest doc_id stays whole.
 
     Rows with a null doc_id stay; of rows that repeat a doc_id, all stay or none, save that exact row choice is not

@@ -23,7 +23,7 @@ def test_stages(spark, sf):
     before = {r.doc_id: r.text for r in kept[1].collect()}
     after = {r.doc_id: r.text for r in kept[2].collect()}
     assert all(after[d] == "\n".join(x for k, x in enumerate(t.split("\n")) if (d, k) not in gone) for d, t in before.items())
-    groups = {r.doc_id: r.component_id for r in simhash.near_duplicates(kept[2], words=5).collect()}
+    groups = {r.doc_id: r.component_id for r in simhash.near_duplicates(kept[2]).collect()}
     assert ids[3] == {d for d, c in groups.items() if d == c}
     leaks = {r.doc_id for r in decontaminate.leaks(kept[3], spark.read.parquet(f"{sf}/benchmark.parquet")).collect()}
     assert ids[4] == ids[3] - leaks
