@@ -44,8 +44,10 @@ def history_growth(tree: DataFrame) -> DataFrame:
 
 def sharing(tree: DataFrame) -> DataFrame:
     """(versions, shared_rows, copied_rows): what the shared relation holds, and what a copy of each version would."""
-    c = baseline.version_copies(tree).agg(F.count(F.lit(1)).alias("versions"), F.sum("classes").alias("copied_rows"))
-    return c.crossJoin(F.broadcast(tree.agg(F.count(F.lit(1)).alias("shared_rows")))).select("versions", "shared_rows", "copied_rows")  # two single rows
+    n = F.lit(None).cast("bigint")
+    c = baseline.version_copies(tree).agg(F.count(F.lit(1)).alias("versions"), F.sum("classes").alias("copied_rows")).withColumn("shared_rows", n)
+    rows = tree.agg(F.count(F.lit(1)).alias("shared_rows")).withColumns({"versions": n, "copied_rows": n})
+    return c.unionByName(rows).agg(*[F.coalesce(F.max(x), F.lit(0)).alias(x) for x in ("versions", "shared_rows", "copied_rows")])
 
 
 def propagation(index: DataFrame, base: DataFrame, log: DataFrame) -> DataFrame:

@@ -726,8 +726,9 @@ def dag_ancestors(spark, d):
 def vector_filtered_topk(spark, d):
     """Applicability first, then the nearest ten by cosine: a report of ten."""
     e = read_table(spark, d, "embeddings", "vec_id", "embedding", "label")
-    q = F.broadcast(e.filter("vec_id = 0").select(F.col("embedding").alias("q")))  # one row
+    asked = (e.filter("vec_id = 0").select("embedding").first() or [[]])[0]  # one row
+    q = F.array(*[F.lit(float(x)) for x in asked])
     dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda x, y: x.cast("double") * y.cast("double")), F.lit(0.0), lambda s, x: s + x)
-    some = e.filter(F.col("label") % 5 == 1).join(q)
-    score = dot(F.col("embedding"), F.col("q")) / F.sqrt(dot(F.col("embedding"), F.col("embedding"))) / F.sqrt(dot(F.col("q"), F.col("q")))
+    some = e.filter(F.col("label") % 5 == 1)
+    score = dot(F.col("embedding"), q) / F.sqrt(dot(F.col("embedding"), F.col("embedding"))) / F.sqrt(dot(q, q))
     return some.select("vec_id", F.round(score, 6).alias("score")).orderBy(F.col("score").desc(), "vec_id").limit(10)
