@@ -98,11 +98,12 @@ def learn(
 ) -> Lexicon:
     """Learns lexicon, exceptions and curve from at most ``most_rows`` labelled rows (half of each label, by a hash of the id).
 
-    Rows whose crc32(doc_id) mod 5 is 0 are never seen, nor are language, source or id inputs. Null labels are ignored;
+    Rows whose crc32(doc_id) mod 5 is 0 are never seen, nor are language, source or id inputs. Null labels are ignored, of
+    repeated ones the greater counts;
     with one label only, the lexicon is empty and every score is the share of label 1.
     """
     marks = labels.select(labels["doc_id"].cast("long").alias("doc_id"), labels["toxic"].cast("int").alias("toxic"))
-    marks = marks.filter("doc_id is not null and toxic in (0, 1)").filter(~held_out(F.col("doc_id"))).dropDuplicates(["doc_id"])
+    marks = marks.filter("doc_id is not null and toxic in (0, 1)").filter(~held_out(F.col("doc_id"))).groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
     order = F.xxhash64("doc_id", F.lit(5))
     picked = [marks.filter(F.col("toxic") == t).orderBy(order, "doc_id").limit(most_rows // 2) for t in (0, 1)]
     sample = picked[0].unionByName(picked[1])
