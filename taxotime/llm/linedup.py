@@ -3,9 +3,9 @@
 1. How often words occur is counted over all texts, in a fixed number of cells, and sent out; any order of words common to
    all tasks is right, and this one puts rare words first.
 2. Each line sends its prefix, the rarest words that any line similar enough must share one of, with position, length
-   and a parity signature of its words, of more bits for longer lines. Within a batch, later copies of a line are settled at once and sent on as
-   settled, so a line that fills the corpus is one row of a batch. A frequent word is split by classes of
-   length, of which only neighbouring ones can match.
+   and a parity signature of its words, of more bits for longer lines. Within a batch, later copies of a line are settled
+   at once and sent on as settled, so a line that fills the corpus is one row of a batch. A frequent word is split by
+   classes of length, of which only neighbouring ones can match.
 3. Lines that share a prefix word meet. Length, position and signature filters leave few pairs; of each line the few
    earlier partners are kept whose signatures are nearest. In a long run, a line that has found near partners is looked
    at no more, so a dense group costs little more than its size.
@@ -69,17 +69,27 @@ def _cells(h: np.ndarray) -> np.ndarray:
 def word_counts(docs: DataFrame) -> np.ndarray:
     """Two rows of cells with how often words occur, summed in two steps over all tasks."""
 
+    def add(total: np.ndarray, held: list[list[np.ndarray]]) -> None:
+        for k in range(2):
+            if held[k]:
+                total[k] += np.bincount(np.concatenate(held[k]), minlength=_CELLS)
+                held[k].clear()
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
         total = np.zeros((2, _CELLS), np.int64)
         for batch in batches:
             data, offsets = text_buffer(batch.column(1))
+            held: list[list[np.ndarray]] = [[], []]
             for lo, hi in slices(offsets):
                 part = LOWER[data[offsets[lo] : offsets[hi]]]
                 words = token_hashes(part, *tokens(part, offsets[lo : hi + 1] - offsets[lo])) >> np.uint64(12)
                 for k, cell in enumerate(_cells(words)):
-                    total[k] += np.bincount(cell, minlength=_CELLS)
+                    held[k].append(cell.astype(np.int32))
+                if len(held[0]) == 8:
+                    add(total, held)
+            add(total, held)
         parts = np.array_split(total.ravel(), _BLOCKS)
         part = TaskContext.get().partitionId() % 512
         yield pa.RecordBatch.from_arrays(
@@ -539,7 +549,8 @@ def _unpacked(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
 def removed_by_document(docs: DataFrame, **how) -> DataFrame:
     """(doc_id, n_lines, removed): for each document its number of lines and the numbers of those that go."""
     gone = later_matches(docs, **how).groupBy("doc_id").agg(F.sort_array(F.collect_set("line")).alias("removed"))
-    base = texts(docs).select("doc_id", F.size(F.split("text", "\n")).cast("long").alias("n_lines"))
+    feeds = F.octet_length("text") - F.octet_length(F.replace("text", F.lit("\n"), F.lit("")))
+    base = texts(docs).select("doc_id", (feeds + 1).cast("long").alias("n_lines"))
     return base.join(gone, "doc_id", "left").select("doc_id", "n_lines", F.coalesce("removed", F.array().cast("array<int>")).alias("removed"))
 
 
