@@ -212,6 +212,11 @@ def replay(base: DataFrame, log: DataFrame, mode: str = "append", on_invalid: st
     return _replayed(spark, base if done.cut is None else cut_back(base, done.cut), done)
 
 
+def rebase(base: DataFrame, log: DataFrame, change: DataFrame, on_invalid: str = "skip") -> DataFrame:
+    """A retroactive change that keeps the later ones: the log with it, made anew in order of time."""
+    return replay(base, log.unionByName(change), "append", on_invalid)
+
+
 def cut_back(tree: DataFrame, at) -> DataFrame:
     """The history as if nothing had changed after ``at``: what is valid then goes on to the open end."""
     end = F.when(F.col("valid_to") > ts(at), F.expr(UC_SQL)).otherwise(F.col("valid_to"))

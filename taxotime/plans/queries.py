@@ -732,3 +732,40 @@ def vector_filtered_topk(spark, d):
     some = e.filter(F.col("label") % 5 == 1)
     score = dot(F.col("embedding"), q) / F.sqrt(dot(F.col("embedding"), F.col("embedding"))) / F.sqrt(dot(q, q))
     return some.select("vec_id", F.round(score, 6).alias("score")).orderBy(F.col("score").desc(), "vec_id").limit(10)
+
+
+# --- more of the baselines and variants ---------------------------------------------------------------------------
+
+
+@register("ex_loop", ORACLES["ex_history_t4"])
+def ex_loop(spark, d):
+    """The example log change by change, a job each."""
+    return dated(baseline.one_by_one(history.load_initial(W.example_tree(spark), W.T0), W.example_log(spark)))
+
+
+@register("version_copies", history_sql(_SMALL, nations=True) + " SELECT strftime(tm, '%Y-%m-%d') AS valid_from, count(*) AS classes FROM rows_of WHERE tm IN (SELECT vf FROM hist UNION SELECT vt FROM hist) GROUP BY tm")
+def version_copies(spark, d):
+    return baseline.version_copies(W.small_history(spark, d)).select(day("valid_from").alias("valid_from"), "classes")
+
+
+@register("resolve_at", history_sql(_GEO) + f""", s AS (SELECT * FROM hist WHERE vf <= TIMESTAMP '{AT}' AND TIMESTAMP '{AT}' < vt)
+  SELECT y.class_id AS cy, y.pre AS pre_lo, x.pre AS pre_hi, x.post AS post_lo, y.post AS post_hi FROM s x JOIN s y ON y.pre <= x.pre AND y.post >= x.post AND y.lev = greatest(x.lev - 2, 1) WHERE x.class_id = 'C7'""")
+def resolve_at(spark, d):
+    return pattern.resolve(W.geo_history(spark, d), "geo/C7:2", AT).select("cy", "pre_lo", "pre_hi", "post_lo", "post_hi")
+
+
+@register("rebase_example", _example_codes([("A", 1, 9, 1), ("C", 3, 3, 3), ("D", 4, 1, 4), ("E", 5, 2, 4), ("F", 6, 8, 2), ("G", 7, 5, 3), ("H", 8, 6, 3), ("I", 2, 4, 2), ("J", 9, 7, 3)]))
+def rebase_example(spark, d):
+    """A leaf added late, from before the second change on, with the later changes kept."""
+    late = spark.createDataFrame([("onto", 9, "under", "F", "J", W.T1.replace(month=7))], W.LOG)
+    return codes(history.current(history.rebase(history.load_initial(W.example_tree(spark), W.T0), W.example_log(spark), late)))
+
+
+@register("twig_personalize")
+def twig_personalize(spark, d):
+    """Pages that are in force and applicable first, then the twig on these alone."""
+    e = resources.parse_html(read_table(spark, d, "pages", "page_id", "html"), "page_id", "html")
+    start, end = W.document_period(F.col("resource_id"))
+    effective = e.select("resource_id", "elem_id", F.lit(1).alias("version"), F.array(F.concat(F.lit("N"), F.pmod("resource_id", F.lit(25)))).alias("classes"), start.alias("valid_from"), end.alias("valid_to"))
+    hit = query.personalize(resources.index(effective, "geo"), W.geo_history(spark, d), "geo/N3:1", AT)
+    return twig.personalize(e, hit, "article//p")
