@@ -20,7 +20,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .common import SLICE, WHITE, powers, slices, text_buffer, texts
+from .common import SLICE, WHITE, powers, slices, text_buffer, texts, trim
 
 _WINDOW = 16  # bytes under the rolling hash
 
@@ -48,7 +48,7 @@ class Recent:
 class ChunkCoder:
     """Encodes texts segment by segment. Segments met at least twice are held, and the words of those met once."""
 
-    def __init__(self, path: str, mean_chunk: int = 256, most: int = 40_000, most_words: int = 200_000, longest: int = 2_048):
+    def __init__(self, path: str, mean_chunk: int = 256, most: int = 20_000, most_words: int = 200_000, longest: int = 2_048):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
@@ -184,6 +184,7 @@ def encode(docs: DataFrame, path: str, mean_chunk: int = 256, digest: bool = Fal
                     n, ids, decoded = [], [], []
             if digest and n:
                 yield made(0, batch.num_rows)
+        trim()
 
     names = ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"] if digest else ["doc_id", "n_tokens", "ids", "decoded"]
     kinds = "ids_sha256 string, decoded_sha256 string" if digest else "ids array<int>, decoded string"

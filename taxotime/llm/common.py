@@ -77,6 +77,17 @@ def summed_blocks(blocks: DataFrame, add: Callable, kind: type) -> dict[int, np.
     return {r["block"]: np.frombuffer(r["cells"], kind) for r in some.groupBy("block").applyInPandas(one, shape).collect()}
 
 
+def trim() -> None:
+    """Gives freed memory of a Python worker back to the system, where the C library can; workers live on between tasks."""
+    import ctypes
+
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):
+        pass
+
+
 # --- arrays of tokens ---------------------------------------------------------------------------------------------
 
 #: Bytes that part words: space and 0x09 to 0x0D.

@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWER, mix, slices, summed_blocks, text_buffer, texts, token_hashes, tokens
+from .common import LOWER, mix, slices, summed_blocks, text_buffer, texts, token_hashes, tokens, trim
 
 _CELLS = 1 << 18  # of the word counts; a fixed number, 2 MB when sent out
 _BLOCKS = 16
@@ -141,6 +141,7 @@ def _prefixes(docs: DataFrame, counts: np.ndarray, floor: float, min_words: int,
                     if table is not None or words_wanted is not None:
                         settled[:] = False
                     yield from _emit(doc, number, size, sets, bounds, words, mixed, firsts, settled, cells, floor, names, words_wanted)
+        trim()
 
     return texts(docs).filter("doc_id is not null").mapInArrow(run, _ROW)
 
@@ -420,6 +421,7 @@ def _meet(rows: DataFrame, floor: float, only: DataFrame | None = None, flush: i
             rows_held = t.num_rows
         if held:
             yield told(pa.Table.from_batches(held))
+        trim()
 
     def told(t: pa.Table) -> pa.RecordBatch:
         c = {k: t.column(i).to_numpy() for i, k in enumerate(t.schema.names[:4])}

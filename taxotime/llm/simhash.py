@@ -17,7 +17,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWER, slices, staged, text_buffer, texts
+from .common import LOWER, slices, staged, text_buffer, texts, trim
 from .components import components
 
 
@@ -59,6 +59,7 @@ def fingerprints(docs: DataFrame, words: int = 4, seed: int = 42) -> DataFrame:
                     h = np.fromiter((digest(joined[s:e], seed) for s, e in zip(a, b)), np.uint64, len(a))
                     out[row] = majority(h)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(out.view(np.int64))], names=["doc_id", "fp"])
+        trim()
 
     return texts(docs).mapInArrow(run, "doc_id long, fp long")
 

@@ -18,10 +18,11 @@ from dataclasses import dataclass, field
 import ahocorasick
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import texts
+from .common import texts, trim
 
 #: Letters of other scripts that look like Latin ones, and the Latin ones, in step. Fixed values.
 LOOKALIKES = ("аесорхуіјѕԁһкмнтвгпαοερνικτυχ", "aecopxyijsdhkmhtbrnaoepviktyx")
@@ -208,32 +209,43 @@ def score(docs: DataFrame, lexicon: Lexicon) -> DataFrame:
     are scored each; an empty table gives an empty one.
     """
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         auto = lexicon.automaton()
         a, b, c = lexicon.curve
-        for pdf in batches:
+        for batch in batches:
             out = []
-            for text in pdf["text"]:
+            for text in _texts(batch.column(1)):
                 f1, f2 = features(*measure(fold(text), auto))
                 out.append(1 / (1 + math.exp(-max(-30.0, min(30.0, a * f1 + b * f2 + c)))))
-            yield pd.DataFrame({"doc_id": pdf["doc_id"].astype("Int64"), "held_out": pdf["held_out"], "score": out})
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(out, pa.float64())], names=["doc_id", "held_out", "score"])
+        trim()
 
     base = texts(docs).withColumn("held_out", F.coalesce(held_out(F.col("doc_id")), F.lit(False)))
-    scored = base.mapInPandas(run, "doc_id long, held_out boolean, score double")
+    scored = base.mapInArrow(run, "doc_id long, held_out boolean, score double")
     return scored.withColumn("predicted", (F.col("score") >= 0.5).cast("int"))
 
 
 def keep_clean(docs: DataFrame, lexicon: Lexicon) -> DataFrame:
     """The rows of ``docs``, all columns, that are not predicted toxic."""
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    at = docs.columns.index("text")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         auto = lexicon.automaton()
         a, b, c = lexicon.curve
-        for pdf in batches:
+        for batch in batches:
             keep = []
-            for text in pdf["text"]:
-                f1, f2 = features(*measure(fold(text or ""), auto))
+            for text in _texts(batch.column(at)):
+                f1, f2 = features(*measure(fold(text), auto))
                 keep.append(a * f1 + b * f2 + c < 0)
-            yield pdf[np.array(keep, bool)]
+            yield batch.filter(pa.array(keep, pa.bool_()))
+        trim()
+
+    return docs.mapInArrow(run, docs.schema)
+
 
-    return docs.mapInPandas(run, docs.schema)
+def _texts(col: pa.Array) -> Iterator[str]:
+    """The texts of a column, a few hundred at a time; null ones are empty."""
+    for lo in range(0, len(col), 256):
+        for text in col.slice(lo, 256).to_pylist():
+            yield text or ""
