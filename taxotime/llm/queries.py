@@ -30,7 +30,7 @@ def op3_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return linedup.removed_by_document(table(spark, sf_dir, "documents", "doc_id", "text"))
+    return linedup.removed_by_document(table(spark, sf_dir, "documents", "doc_id", "text"), min_words=1)
 
 
 def op5_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
