@@ -177,11 +177,11 @@ def parents_geo(spark, d):
 
 @register("lca_pairs", """SELECT 'C' || a.c_custkey AS a, 'C' || b.c_custkey AS b,
     CASE WHEN x.n_nationkey = y.n_nationkey THEN 'N' || x.n_nationkey WHEN x.n_regionkey = y.n_regionkey THEN 'R' || x.n_regionkey ELSE 'W' END AS lca
-  FROM customer a JOIN customer b ON b.c_custkey = a.c_custkey + 1 JOIN nation x ON a.c_nationkey = x.n_nationkey JOIN nation y ON b.c_nationkey = y.n_nationkey WHERE a.c_custkey % 10 = 0""")
+  FROM customer a JOIN customer b ON b.c_custkey = a.c_custkey + 1 JOIN nation x ON a.c_nationkey = x.n_nationkey JOIN nation y ON b.c_nationkey = y.n_nationkey""")
 def lca_pairs(spark, d):
     c = read_table(spark, d, "customer", "c_custkey")
     follow = c.select((F.col("c_custkey") - 1).alias("c_custkey"))
-    p = c.filter("c_custkey % 10 = 0").join(follow, "c_custkey").select(F.concat(F.lit("C"), "c_custkey").alias("a"), F.concat(F.lit("C"), F.col("c_custkey") + 1).alias("b"))
+    p = c.join(follow, "c_custkey").select(F.concat(F.lit("C"), "c_custkey").alias("a"), F.concat(F.lit("C"), F.col("c_custkey") + 1).alias("b"))
     inner = W.geo(spark, d)
     return nav.lca(inner, p)
 
