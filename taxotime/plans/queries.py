@@ -669,9 +669,9 @@ def asof_class(spark, d):
 
 
 @register("overlap_join", history_sql(_GEO) + f""" SELECT r.resource_id, CAST(r.version AS INTEGER) AS version, h.pre, strftime(greatest(r.vf, h.vf), '%Y-%m-%d') AS valid_from, strftime(least(r.vt, h.vt), '%Y-%m-%d') AS valid_to
-  FROM {_DOSSIER} r JOIN hist h ON h.class_id = r.class_id AND h.vf < r.vt AND r.vf < h.vt WHERE r.vf < r.vt AND r.resource_id % 10 = 0""")
+  FROM {_DOSSIER} r JOIN hist h ON h.class_id = r.class_id AND h.vf < r.vt AND r.vf < h.vt WHERE r.vf < r.vt""")
 def overlap_join(spark, d):
-    a = W.dossiers(spark, d).filter("resource_id % 10 = 0").select("resource_id", "version", "class_id", "valid_from", "valid_to")
+    a = W.dossiers(spark, d).select("resource_id", "version", "class_id", "valid_from", "valid_to")
     j = timeline.overlap_join(a, W.geo_history(spark, d).select("class_id", "pre", "valid_from", "valid_to"), ["class_id"])
     return j.select(F.col("a_resource_id").alias("resource_id"), F.col("a_version").cast("int").alias("version"), F.col("b_pre").alias("pre"), day("valid_from").alias("valid_from"), day("valid_to").alias("valid_to"))
 

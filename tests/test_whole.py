@@ -1,6 +1,9 @@
 """Registered queries take all rows: compared with brute force in Python, which shares nothing with their SQL."""
 
+from collections import Counter
+
 from taxotime.plans import queries as Q
+from taxotime.plans import workloads as W
 
 
 def test_lca_pairs(spark, sf):
@@ -14,3 +17,20 @@ def test_lca_pairs(spark, sf):
     got = [(r.a, r.b, r.lca) for r in Q.lca_pairs(spark, sf).select("a", "b", "lca").collect()]
     assert len(got) == len(want) and set(got) == want
     assert len(want) > len(nation) // 2
+
+
+def test_overlap_join(spark, sf, duck):
+    classes = {}
+    for h in W.geo_history(spark, sf).select("class_id", "pre", "valid_from", "valid_to").collect():
+        classes.setdefault(h.class_id, []).append(h)
+    want = Counter()
+    resources = W.dossiers(spark, sf).select("resource_id", "version", "class_id", "valid_from", "valid_to").collect()
+    for r in resources:
+        for h in classes.get(r.class_id, []):
+            lo, hi = max(r.valid_from, h.valid_from), min(r.valid_to, h.valid_to)
+            if lo < hi:
+                want[r.resource_id, r.version, h.pre, f"{lo:%Y-%m-%d}", f"{hi:%Y-%m-%d}"] += 1
+    cols = ["resource_id", "version", "pre", "valid_from", "valid_to"]
+    assert Counter(map(tuple, Q.overlap_join(spark, sf).select(*cols).collect())) == want
+    assert {r.resource_id for r in resources} >= {k[0] for k in want} and any(k[0] % 10 for k in want)
+    assert Counter(duck.execute(f"SELECT {', '.join(cols)} FROM ({Q.ORACLES['overlap_join']})").fetchall()) == want
