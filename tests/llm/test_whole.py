@@ -1,6 +1,8 @@
 """The operators do their whole job: cases that a cut would lose."""
 
-from taxotime.llm import queries
+import numpy as np
+
+from taxotime.llm import pitmanyor, queries
 
 
 def test_short_lines(spark, tmp_path):
@@ -18,3 +20,13 @@ def test_short_lines(spark, tmp_path):
                 seen.append(s)
     got = {r.doc_id: r.removed for r in queries.op4_lines(spark, str(tmp_path)).collect()}
     assert got == want and want[1] == [0, 1]
+
+
+def test_spelling_order_is_fixed(spark):
+    """A corpus of over 500,000 distinct letter cells has the same spelling model as a small one."""
+    letters = np.random.default_rng(1).integers(97, 123, (160_000, 8)).astype(np.uint8)
+    letters[:, 7] = 32
+    size = len(letters) // 16
+    texts = [(i, letters[i * size : (i + 1) * size].tobytes().decode()) for i in range(16)]
+    _, _, spelling = pitmanyor.train(spark.createDataFrame(texts, "doc_id long, text string"))
+    assert len(spelling.cells) == 5 and len(spelling.cells[4]) > 500_000
