@@ -38,6 +38,8 @@ def reachable(dag: DataFrame, top: str, most_hops: int = 64) -> DataFrame:
         found = staged(found.unionByName(new), "found")
         jump = below.filter("NOT is_tree").select("class_id").distinct().join(new.select("class_id"), "class_id", "left_semi")
         front = dag.filter("is_tree").join(jump, "class_id", "left_semi").select("pre", "post")
+    if not front.isEmpty():
+        raise ValueError(f"more than {most_hops} hops")
     return found
 
 
@@ -55,6 +57,9 @@ def ancestors(dag: DataFrame, class_id: str, most_hops: int = 64) -> DataFrame:
             break
         extra = dag.filter("NOT is_tree").join(better, "class_id")
         front = extra.select(F.col("pre").alias("p"), F.col("post").alias("q"), F.col("lev").alias("l"), F.col("steps").alias("s"))
+    else:
+        if not front.isEmpty():
+            raise ValueError(f"more than {most_hops} hops")
     return found
 
 

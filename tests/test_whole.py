@@ -2,6 +2,9 @@
 
 from collections import Counter
 
+import pytest
+
+from taxotime.operators import dag
 from taxotime.plans import queries as Q
 from taxotime.plans import workloads as W
 
@@ -34,3 +37,14 @@ def test_overlap_join(spark, sf, duck):
     assert Counter(map(tuple, Q.overlap_join(spark, sf).select(*cols).collect())) == want
     assert {r.resource_id for r in resources} >= {k[0] for k in want} and any(k[0] % 10 for k in want)
     assert Counter(duck.execute(f"SELECT {', '.join(cols)} FROM ({Q.ORACLES['overlap_join']})").fetchall()) == want
+
+
+def test_dag_hops_do_not_end_silently(spark):
+    """B reaches D, and D its ancestor B, only over the further instance of C."""
+    edges = [("R", None), ("A", "R"), ("B", "R"), ("C", "A"), ("C", "B"), ("D", "C")]
+    d = dag.encode_dag(spark.createDataFrame(edges, "class_id string, parent_id string"), "x").persist()
+    assert {r.class_id for r in dag.reachable(d, "B").collect()} == {"C", "D"}
+    assert {r.class_id for r in dag.ancestors(d, "D").collect()} == {"A", "B", "C", "R"}
+    for cut in (lambda: dag.reachable(d, "B", most_hops=1), lambda: dag.ancestors(d, "D", most_hops=1)):
+        with pytest.raises(ValueError):
+            cut()
