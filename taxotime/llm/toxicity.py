@@ -8,6 +8,8 @@ logistic function of the summed weights, as such and per word.
 
 from __future__ import annotations
 
+import bisect
+import itertools
 import math
 import re
 import unicodedata
@@ -22,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import texts, trim
+from .common import staged, texts, trim
 
 #: Letters of other scripts that look like Latin ones, and the Latin ones, in step. Fixed values.
 LOOKALIKES = ("аесорхуіјѕԁһкмнтвгпαοερνικτυχ", "aecopxyijsdhkmhtbrnaoepviktyx")
@@ -31,7 +33,9 @@ SUBSTITUTES = ("013457@$8", "oieastasb")
 _INVISIBLE = re.compile("[­​-‏⁠﻿]")
 _WIDE = {ord(a): b for a, b in zip(*LOOKALIKES)}
 _DIGITS = {ord(a): b for a, b in zip(*SUBSTITUTES)}
-_MIXED = re.compile(r"(?=[^\W_]*[^\W\d_])[\w@$]*[0-9@$][\w@$]*")
+#: A run of word characters and signs with a digit or sign; it is tried where a run starts only, and walked once.
+_MIXED = re.compile(r"(?<![\w@$])[^\W0-9]*+[0-9@$][\w@$]*+")
+_LETTER = re.compile(r"[^\W\d_]")
 _OTHER = re.compile(r"[\W\d_]+")
 
 
@@ -42,7 +46,7 @@ def fold(text: str) -> str:
         text = text.lower().translate(_WIDE)
     else:
         text = text.lower()
-    text = _MIXED.sub(lambda m: m[0].translate(_DIGITS), text)
+    text = _MIXED.sub(lambda m: m[0].translate(_DIGITS) if _LETTER.search(m[0]) else m[0], text)
     return " " + _OTHER.sub(" ", text).strip() + " "
 
 
@@ -79,10 +83,13 @@ def measure(folded: str, automaton: ahocorasick.Automaton) -> tuple[float, int]:
             spared.append((start, end))
         elif start not in best or best[start][0] < size:
             best[start] = (size, w)
-    total = sum(
-        w for at, (size, w) in best.items() if not any(lo <= at and at + size - 1 <= hi for lo, hi in spared)
-    )
-    return total, max(words, 0)
+    if not spared:
+        return math.fsum(w for _, w in best.values()), max(words, 0)
+    # of the phrases that start at or before a match, the one that reaches furthest tells whether one encloses it
+    spared.sort()
+    starts, reach = [lo for lo, _ in spared], list(itertools.accumulate((hi for _, hi in spared), max))
+    kept = (w for at, (size, w) in best.items() if (k := bisect.bisect_right(starts, at)) == 0 or reach[k - 1] < at + size - 1)
+    return math.fsum(kept), max(words, 0)
 
 
 def features(total: float, words: int) -> tuple[float, float]:
@@ -108,7 +115,8 @@ def learn(
     order = F.xxhash64("doc_id", F.lit(5))
     picked = [marks.filter(F.col("toxic") == t).orderBy(order, "doc_id").limit(most_rows // 2) for t in (0, 1)]
     sample = picked[0].unionByName(picked[1])
-    rows = texts(docs).join(F.broadcast(sample), "doc_id")  # bounded by most_rows
+    # bounded by most_rows, but for rows that repeat a doc_id; written once, read by the three passes below
+    rows = staged(texts(docs).join(F.broadcast(sample), "doc_id"), "labelled")
 
     def look(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         seen: Counter = Counter()
@@ -226,8 +234,11 @@ def score(docs: DataFrame, lexicon: Lexicon) -> DataFrame:
 
 
 def keep_clean(docs: DataFrame, lexicon: Lexicon) -> DataFrame:
-    """The rows of ``docs``, all columns, that are not predicted toxic."""
+    """The rows of ``docs``, all columns, that are not predicted toxic.
 
+    Null and empty texts hold no match, so they stay unless the curve itself says otherwise; null and repeated ids are judged
+    by their own text. An empty table gives an empty one; columns of any other names stay as they are.
+    """
     at = docs.columns.index("text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
