@@ -1,8 +1,8 @@
 """Shared pieces of the text operators: the shared folder, staged tables and array-at-a-time token tools.
 
 Staged tables are Parquet files in the folder that the session names in ``spark.checkpoint.dir`` (a folder all
-executors see); a lost executor therefore never loses a staged result. Only where that setting is absent, as in local
-tests, a temporary folder of the driver is used.
+executors see); a lost executor therefore never loses a staged result. Only where that setting is absent and the
+master is local, as in tests, a temporary folder of the driver is used.
 """
 
 from __future__ import annotations
@@ -16,6 +16,7 @@ from collections.abc import Callable
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -27,6 +28,8 @@ def shared_dir(spark: SparkSession) -> str:
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
     if not _local:
         _local.append(tempfile.mkdtemp(prefix="taxotime-"))
         atexit.register(shutil.rmtree, _local[0], True)
@@ -168,8 +171,12 @@ def tokens(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarra
 
 
 def token_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
-    """A 64-bit polynomial hash of every word, by prefix sums modulo 2**64."""
+    """A 64-bit hash of every word: a polynomial by prefix sums modulo 2**64, and XXH64 for words above 256 bytes, since
+    long strings of some structure have one polynomial value whatever its base."""
     up, down = powers(len(data) + 1)
     sums = np.zeros(len(data) + 1, np.uint64)
     np.cumsum((data.astype(np.uint64) + np.uint64(1)) * up[: len(data)], out=sums[1:])
-    return mix((sums[ends] - sums[starts]) * down[starts])
+    out = mix((sums[ends] - sums[starts]) * down[starts])
+    for k in np.flatnonzero(ends - starts > 256).tolist():
+        out[k] = xxhash.xxh64_intdigest(data[starts[k] : ends[k]].tobytes())
+    return out

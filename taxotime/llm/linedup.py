@@ -12,6 +12,9 @@
 4. These pairs are verified on the whole word sets. A line of which no kept partner is true, though there were more, is
    looked at again with all its partners, so no match is lost.
 5. A line goes if an earlier line, by (doc_id, line number), has at least the wanted Jaccard similarity.
+
+All filters are lower bounds on how far two lines are apart, so none loses a match; lines of any length take part in the
+same way. Words stand as 52-bit hashes, so two words are taken for one with a chance of 2**-52 a pair.
 """
 
 from __future__ import annotations
@@ -25,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWER, mix, slices, summed_blocks, text_buffer, texts, token_hashes, tokens, trim
+from .common import LOWER, mix, slices, staged, summed_blocks, text_buffer, texts, token_hashes, tokens, trim
 
 _CELLS = 1 << 18  # of the word counts; a fixed number, 2 MB when sent out
 _BLOCKS = 16
@@ -160,15 +163,10 @@ def _emit(doc, number, size, sets, bounds, words, mixed, firsts, settled, cells,
     sent = (pos < prefix[line]) & firsts[line]
     lonely = rank <= 1  # a word of one line only brings no pair
     sent &= ~lonely | (pos == 0)
-    parity = sign_words(size)
-    wide = parity + _SKETCH * (size > SKETCHED)
+    wide = sign_words(size)
     ends = np.cumsum(wide)
-    flat = np.repeat((ends - wide) * 64, size) + (mixed % np.repeat(parity * 64, size).astype(np.uint64)).astype(np.int64)
+    flat = np.repeat((ends - wide) * 64, size) + (mixed % np.repeat(wide * 64, size).astype(np.uint64)).astype(np.int64)
     signs = np.packbits((np.bincount(flat, minlength=int(ends[-1]) * 64) & 1).astype(bool), bitorder="little")
-    for k in np.flatnonzero(size > SKETCHED).tolist():
-        own = mixed[bounds[k] : bounds[k + 1]]
-        least = np.array([mix(own + c).min() for c in _SALTS])
-        signs[(ends[k] - _SKETCH) * 8 : ends[k] * 8] = (least & np.uint64(0xFFFF)).astype(np.uint16).view(np.uint8)
     of, tok = line[sent], key[sent] & _HASH
     at, place = np.minimum(pos[sent], 4_095).astype(np.uint64), (number.astype(np.int64) << 32) | size
     # a frequent word is split by length: lines that match are of one class of lengths or of neighbouring ones
@@ -197,10 +195,6 @@ def _emit(doc, number, size, sets, bounds, words, mixed, firsts, settled, cells,
 
 
 LEVELS = 5  # signatures of 64 bits, doubled up to four times
-#: Lines of more words carry a MinHash sketch too, 64 values of 16 bits. Two lines similar enough agree in 32 of them but
-#: for a chance below 1e-7.
-SKETCHED, _SKETCH = 1_200, 16
-_SALTS = mix(np.arange(1, 65, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15))
 
 
 def sign_words(size: np.ndarray) -> np.ndarray:
@@ -216,11 +210,6 @@ class Signs:
         offsets = np.frombuffer(ends, np.int32)[col.offset : col.offset + len(col) + 1].astype(np.int64) // 8
         raw = np.frombuffer(data, np.uint64) if data is not None and data.size else np.zeros(0, np.uint64)
         words = np.diff(offsets)
-        long = np.flatnonzero(words > 1 << (LEVELS - 1))
-        self.sketch_at = np.full(len(col), -1)
-        self.sketch_at[long] = np.arange(len(long))
-        self.sketches = raw[offsets[long + 1][:, None] - _SKETCH + np.arange(_SKETCH)].view(np.uint16)
-        words = np.minimum(words, 1 << (LEVELS - 1))
         self.level = np.log2(np.maximum(words, 1)).astype(np.int64)
         self.at: list[np.ndarray] = []  # row in the table of its level and below
         self.tables: list[np.ndarray] = []
@@ -244,15 +233,6 @@ class Signs:
         x = self.tables[level][self.at[level][i]] ^ self.tables[level][self.at[level][j]]
         return np.bitwise_count(x).sum(1, dtype=np.int64)
 
-    def alike(self, i: np.ndarray, j: np.ndarray) -> np.ndarray:
-        """False where both have a sketch and these agree in too few values."""
-        a, b = self.sketch_at[i], self.sketch_at[j]
-        out = np.ones(len(i), bool)
-        both = np.flatnonzero((a >= 0) & (b >= 0))
-        if len(both):
-            out[both] = (self.sketches[a[both]] == self.sketches[b[both]]).sum(1) >= 32
-        return out
-
 
 def _overlap(a: np.ndarray, b: np.ndarray, floor: float) -> np.ndarray:
     """The least number of shared words with which sets of these sizes are similar enough."""
@@ -277,8 +257,7 @@ def _near(n: np.ndarray, pos: np.ndarray, sign: Signs, rows: np.ndarray, i: np.n
             keep[at[far > may[at]]] = False
             if not keep.all():
                 ok, may, gap, level = ok[keep], may[keep], gap[keep], level[keep]
-    keep = sign.alike(rows[i[ok]], rows[j[ok]])
-    return ok[keep], gap[keep]
+    return ok, gap
 
 
 def _short_runs(run: np.ndarray, n: np.ndarray, pos: np.ndarray, sign: Signs, rows: np.ndarray, floor: float) -> tuple:
@@ -432,35 +411,38 @@ def _meet(rows: DataFrame, floor: float, only: DataFrame | None = None, flush: i
     return dealt.mapInArrow(run, "doc long, line int, e_doc long, e_line int, rest binary, more boolean")
 
 
-_BITS = 1 << 25  # of the table of wanted lines
+_BITS = (1 << 20, 1 << 29)  # of the table of wanted lines: least and most (64 MB)
 
 
-def _bit(doc: np.ndarray, line: np.ndarray) -> np.ndarray:
-    return (mix(mix(doc.astype(np.int64).view(np.uint64)) + line.astype(np.int64).view(np.uint64)) % np.uint64(_BITS)).astype(np.int64)
+def _bit(doc: np.ndarray, line: np.ndarray, bits: int) -> np.ndarray:
+    return (mix(mix(doc.astype(np.int64).view(np.uint64)) + line.astype(np.int64).view(np.uint64)) & np.uint64(bits - 1)).astype(np.int64)
 
 
 def _on(table: np.ndarray, doc: np.ndarray, line: np.ndarray) -> np.ndarray:
-    bit = _bit(doc, line)
+    bit = _bit(doc, line, len(table) * 8)
     return ((table[bit >> 3] >> (bit & 7).astype(np.uint8)) & 1).astype(bool)
 
 
 def _bit_table(wanted: DataFrame):
-    """A hash table of bits, of fixed size (4 MB), of the ``wanted(doc, line)`` lines and, as line -1, of their documents;
-    sent out. A bit that two lines share only means a line looked at in vain."""
+    """A hash table of bits of the ``wanted(doc, line)`` lines and, as line -1, of their documents; sent out.
+
+    Its size follows from their number, sixteen bits each up to a bound; a bit that two lines share only means a line looked
+    at in vain, so beyond the bound the table filters less and the result is the same."""
+    bits = min(max(1 << (16 * wanted.count()).bit_length(), _BITS[0]), _BITS[1])
 
     def mark(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         from pyspark import TaskContext
 
-        table = np.zeros(_BITS, bool)
+        table = np.zeros(bits // 8, np.uint8)
         for pdf in batches:
             doc, line = pdf["doc"].to_numpy(), pdf["line"].to_numpy().astype(np.int64)
-            table[_bit(doc, line)] = True
-            table[_bit(doc, np.full(len(doc), -1))] = True
-        parts = np.array_split(np.packbits(table, bitorder="little"), _BLOCKS)
+            for at in (_bit(doc, line, bits), _bit(doc, np.full(len(doc), -1), bits)):
+                np.bitwise_or.at(table, at >> 3, np.uint8(1) << (at & 7).astype(np.uint8))
+        parts = np.array_split(table, _BLOCKS)
         yield pd.DataFrame({"block": range(_BLOCKS), "part": TaskContext.get().partitionId() % 512, "cells": [p.tobytes() for p in parts]})
 
     rows = summed_blocks(wanted.mapInPandas(mark, _BLOCK), np.bitwise_or, np.uint8)
-    empty = np.array_split(np.zeros(_BITS // 8, np.uint8), _BLOCKS)
+    empty = np.array_split(np.zeros(bits // 8, np.uint8), _BLOCKS)
     return wanted.sparkSession.sparkContext.broadcast(np.concatenate([rows.get(k, empty[k]) for k in range(_BLOCKS)]))
 
 
@@ -495,7 +477,7 @@ def _wanted_words(docs: DataFrame, wanted: DataFrame) -> DataFrame:
 def _verified(docs: DataFrame, cand: DataFrame, floor: float) -> DataFrame:
     """The lines (doc, line) of ``cand`` of which a partner is true."""
     wanted = cand.select("doc", "line").unionByName(cand.select(F.col("e_doc").alias("doc"), F.col("e_line").alias("line")))
-    words = _wanted_words(docs, wanted.distinct()).persist()
+    words = staged(_wanted_words(docs, staged(wanted.distinct(), "wanted-lines")), "line-words")
     early = words.select(F.col("doc").alias("e_doc"), F.col("line").alias("e_line"), F.col("words").alias("e_words"))
     both = cand.join(words, ["doc", "line"]).join(early, ["e_doc", "e_line"])
     shared = F.size(F.array_intersect("words", "e_words"))
@@ -503,37 +485,37 @@ def _verified(docs: DataFrame, cand: DataFrame, floor: float) -> DataFrame:
     return both.filter(true).select("doc", "line").distinct()
 
 
-def later_matches(docs: DataFrame, similarity: float = 0.8, min_words: int = 5) -> DataFrame:
+def later_matches(docs: DataFrame, similarity: float = 0.8, min_words: int = 1) -> DataFrame:
     """(doc_id, line): lines that have an earlier line, by (doc_id, line), of at least this Jaccard similarity of word sets.
 
-    Lines are parted by line feeds and numbered from 0; words are parted by ASCII white space, A-Z lower-cased. Lines of
-    fewer than ``min_words`` different words, blank ones among them, are left alone. Null texts are empty; rows with a
+    Lines are parted by line feeds and numbered from 0; words are parted by ASCII white space, A-Z lower-cased. Lines without
+    words are left alone, and so are those of fewer than ``min_words`` different words where that is more than one. Null texts are empty; rows with a
     null doc_id take no part; rows that repeat a doc_id are told apart by nothing, so their equal lines count as copies
     and what goes from one goes from each. An empty table gives an empty result.
     """
     counts = word_counts(docs)
     rows = _prefixes(docs, counts, similarity, min_words)
-    # what is read more than once is kept by the executors; lost parts are made again
-    found = _meet(rows, similarity).persist()
+    # what is read more than once is a table in the shared folder: a lost executor costs nothing of it
+    found = staged(_meet(rows, similarity), "line-pairs")
     copies = found.filter("e_doc is null").select("doc", "line")
     near = found.filter("e_doc is not null")
-    true = _verified(docs, near.select("doc", "line", "e_doc", "e_line").distinct(), similarity).persist()
+    true = staged(_verified(docs, staged(near.select("doc", "line", "e_doc", "e_line").distinct(), "line-candidates"), similarity), "line-matches")
     # lines with no true partner yet: first what else was found, then, if that wasn't all, everything
-    open_ = near.filter("rest is not null or more").select("doc", "line", "rest", "more").join(true, ["doc", "line"], "left_anti").persist()
+    open_ = staged(near.filter("rest is not null or more").select("doc", "line", "rest", "more").join(true, ["doc", "line"], "left_anti"), "open-lines")
     if not open_.isEmpty():
         further = open_.filter("rest is not null").select("doc", "line", "rest").mapInPandas(_unpacked, _PAIR).distinct()
-        rest = _verified(docs, further, similarity).persist()
+        rest = staged(_verified(docs, staged(further, "further-candidates"), similarity), "further-matches")
         true = true.unionByName(rest)
-        last = open_.filter("more").select("doc", "line").distinct().join(rest, ["doc", "line"], "left_anti").persist()
+        last = staged(open_.filter("more").select("doc", "line").distinct().join(rest, ["doc", "line"], "left_anti"), "last-lines")
         if not last.isEmpty():
             # of the lines' words, if they are few, only the rows are dealt again
             word = F.call_function("shiftright", F.col("tok"), F.lit(12)).bitwiseAND((1 << 52) - 1)
-            used = _prefixes(docs, counts, similarity, min_words, only=_bit_table(last)).select(word.alias("w")).distinct().persist()
+            used = staged(_prefixes(docs, counts, similarity, min_words, only=_bit_table(last)).select(word.alias("w")).distinct(), "last-words")
             if used.count() <= FEW:
                 toks = np.sort(used.toPandas()["w"].to_numpy().astype(np.uint64))  # at most FEW numbers
                 rows = _prefixes(docs, counts, similarity, min_words, toks=toks)
             every = _meet(rows, similarity, last).filter("e_doc is not null").select("doc", "line", "e_doc", "e_line")
-            true = true.unionByName(_verified(docs, every.distinct().persist(), similarity))
+            true = true.unionByName(_verified(docs, staged(every.distinct(), "all-candidates"), similarity))
     return copies.unionByName(true).distinct().select(F.col("doc").alias("doc_id"), "line")
 
 
@@ -557,15 +539,14 @@ def removed_by_document(docs: DataFrame, **how) -> DataFrame:
 
 
 def without_later_lines(docs: DataFrame, **how) -> DataFrame:
-    """The documents, all columns, without the lines that go; a text of which all lines go is empty. Null texts stay null."""
-    gone = later_matches(docs, **how).groupBy(F.col("doc_id").alias("_doc")).agg(F.collect_set("line").alias("_gone"))
-    joined = docs.join(gone, docs["doc_id"].cast("long") == gone["_doc"], "left")
-    kept = F.array_join(F.filter(F.split("text", "\n"), lambda _, i: ~F.array_contains("_gone", i)), "\n")
-    text = F.when(F.col("_gone").isNull(), F.col("text")).otherwise(kept)
-    cols = [text.alias("text") if c == "text" else F.col(f"`{c}`") for c in docs.columns]
-    return joined.select(*cols)
-
-
-def least_shared(a: int, b: int, similarity: float = 0.8) -> int:
-    """Shared words that two sets need at least."""
-    return math.ceil(similarity / (1 + similarity) * (a + b) - 1e-9)
+    """The documents, all columns, without the lines that go; a text of which all lines go is empty.
+
+    Null texts stay null, empty ones empty, and rows with a null doc_id stay whole. Rows that repeat a doc_id each lose the
+    lines that go from that id. An empty table gives an empty one. Other columns stay as they are, whatever their names.
+    """
+    gone = later_matches(docs, **how).groupBy(F.col("doc_id").alias("_k")).agg(F.collect_set("line").alias("_l"))
+    row = docs.select(F.col("doc_id").cast("long").alias("_k"), F.struct("*").alias("_d"))
+    text = F.col("_d.text")
+    kept = F.array_join(F.filter(F.split(text, "\n"), lambda _, i: ~F.array_contains("_l", i)), "\n")
+    new = F.when(F.col("_l").isNull(), text).otherwise(kept)
+    return row.join(gone, "_k", "left").select(*[(new if c == "text" else F.col("_d").getField(c)).alias(c) for c in docs.columns])

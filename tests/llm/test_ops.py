@@ -156,20 +156,45 @@ def test_pii(spark, docs, hard, empty):
 
 
 def test_pii_learns_contexts(spark):
-    rows = [(i, f"some words then card number 4{'%015d' % (i * 7919)} and more words") for i in range(400)]
-    rows += [(1000 + i, f"we saw card number 99-{i}-77 there and lot number 5{i}") for i in range(3)]
+    """Identifiers in learned contexts are found, those in others aren't: precision and recall of the added spans."""
+    luhn = [str(x) for x in range(4 * 10**15, 4 * 10**15 + 900) if base_spans(str(x))]
+    far = "x" * 200  # a context may be longer than any window
+    rows = [(i, f"paid by card number {x} today") for i, x in enumerate(luhn)]
+    rows += [(1000 + i, f"mail me {far} {far}: u{i}@host{i}.org, thanks") for i in range(40)]
+    rows += [(2000 + i, f"call phone line +1 22 333 44{i:02d} now") for i in range(40)]
+    rows += [(3000 + i, f"seen in lot number {x} there") for i, x in enumerate(range(7 * 10**15, 7 * 10**15 + 60))]  # not of a kind
+    hidden = {5000: ("paid by card number 7777-12 today", "card", "7777-12"), 5001: (f"me {far} {far}: who@intern ok", "email", "who@intern"), 5002: ("new phone line 555-77 now", "phone", "555-77"), 5003: ("the card number 12.34, ok", "card", "12.34")}
+    other = {6000: "parcel 7777-12 today", 6001: "in lot number 99-1 there", 6002: "number 12 only", 6003: "we saw 2024-01-01 and card 7"}
+    rows += [(k, v[0]) for k, v in hidden.items()] + list(other.items())
+    got = {r.doc_id: r for r in pii.report(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    text = dict(rows)
+    added = {(k, s) for k, r in got.items() for s in set(r.spans.split(",")) - set(base_spans(text[k])) - {""}}
+    want = {(k, f"{kind}:{t.index(x)}:{t.index(x) + len(x)}") for k, (t, kind, x) in hidden.items()}
+    assert len(luhn) > 20 and len(added & want) >= 0.9 * len(want) and len(added & want) >= 0.9 * len(added)
+    assert not {k for k, _ in added} & set(other)
+
+
+def test_pii_spans_do_not_touch_base(spark):
+    """A telephone number over several phrases keeps new spans away."""
+    rows = [(i, f"the ( - ) +1 22 333 44{i:02d} rings") for i in range(20)] + [(99, "x +49 ( - ) 1234567 y"), (98, "a - ) 1234567 b")]
     got = {r.doc_id: r.spans for r in pii.report(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
-    text = dict(rows)[1001]
-    at = text.index("99-1-77")
-    n = sum(x != "" for x in (got[i] for i in range(400)))
-    if n / 403 >= 0.8:  # the pattern is confident
-        assert f"card:{at}:{at + 7}" in got[1001]
-    found = pii.find(spark.createDataFrame([(i, f"my card number 4111 1111 1111 1111 ok {i}") for i in range(1)] + [(i, f"the card number 41{i:02d}-{i:02d}") for i in range(0)], "doc_id long, text string"))
-    assert found.count() == 1
-    luhn = [str(x) for x in range(4 * 10**15, 4 * 10**15 + 400) if base_spans(str(x))]
-    rows = [(i, f"paid by card number {x} today") for i, x in enumerate(luhn)] + [(999, "paid by card number 7777-12 today"), (998, "parcel 7777-12 today")]
-    got = {r.doc_id: r.spans for r in pii.report(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
-    assert len(luhn) > 20 and got[999] == "card:20:27" and got[998] == ""
+    assert got[98] == "phone:6:13" and got[99] == ",".join(base_spans(rows[20][1])) == "phone:2:19"
+
+
+@pytest.mark.parametrize("run", ["1", "a", "1.", "a.", "@", "x 1 ", "1.2 ", "+1 ", "a1"])
+def test_long_runs_take_linear_time(spark, run):
+    """A megabyte of one run: the time is of the order of the length, not of its square."""
+    import time
+
+    text = run * (1_000_000 // len(run))
+    lexicon = toxicity.Lexicon({" blarg": 1.0}, [" blarg hunting "])
+    start = time.perf_counter()
+    toxicity.measure(toxicity.fold(text), lexicon.automaton())
+    assert time.perf_counter() - start < 3
+    df = spark.createDataFrame([(1, text)], "doc_id long, text string")
+    start = time.perf_counter()
+    assert pii.scan(df).select(F.size("seen")).first()[0] >= 0
+    assert time.perf_counter() - start < 30
 
 
 # --- 4 ------------------------------------------------------------------------------------------------------------
@@ -181,16 +206,16 @@ def test_lines(spark, hard, empty, monkeypatch, long, enough):
     monkeypatch.setattr(linedup, "ENOUGH", enough)
     monkeypatch.setattr(linedup, "SURE", 1 if enough == 2 else 6)
     rnd = random.Random(3)
-    vocabulary = [f"w{i}" for i in range(3000)]
+    vocabulary = [f"w{i}" for i in range(6000)]
     docs = []
     for _ in range(25):
-        base = rnd.sample(vocabulary, rnd.choice([5, 8, 20, 60, 150, 400, 1500]))
+        base = rnd.sample(vocabulary, rnd.choice([1, 2, 3, 4, 5, 8, 20, 60, 150, 400, 1500, 3000]))
         for _ in range(rnd.choice([2, 5, 30])):
             line = [w if rnd.random() > rnd.choice([0.02, 0.08, 0.12]) else rnd.choice(vocabulary) for w in base]
             docs.append("\n".join([" ".join(line), " ".join(rnd.sample(vocabulary[:30], rnd.randint(1, 12)))]))
     rnd.shuffle(docs)
     lines = [(i, k, frozenset(x.split())) for i, t in enumerate(docs) for k, x in enumerate(t.split("\n"))]
-    lines = [x for x in lines if len(x[2]) >= 5]
+    lines = [x for x in lines if x[2]]
     want = set()
     for i, (a, k, s) in enumerate(lines):
         if any(len(s & t) >= 0.8 * len(s | t) - 1e-9 for _, _, t in lines[:i]):
@@ -203,7 +228,9 @@ def test_lines(spark, hard, empty, monkeypatch, long, enough):
         out = linedup.without_later_lines(hard)
         assert out.columns == hard.columns and out.count() == hard.count()
         assert {r.doc_id: r.text for r in out.collect()}[2] == "" and {r.doc_id: r.text for r in out.collect()}[1] is None
-        assert linedup.removed_by_document(empty).count() == 0
+        assert linedup.removed_by_document(empty).count() == 0 and linedup.without_later_lines(empty).count() == 0
+        clash = df.limit(3).withColumns({c: F.lit(c) for c in ("_gone", "_doc", "_k", "_l", "_d", "line", "words")})
+        assert linedup.without_later_lines(clash).columns == clash.columns and linedup.without_later_lines(clash).count() == 3
 
 
 # --- 5 ------------------------------------------------------------------------------------------------------------
@@ -282,6 +309,18 @@ def test_toxicity(spark, hard, empty):
     tricks = spark.createDataFrame([(1, "kada lofe bl4rg mihi"), (2, "kada ЬLАRG".replace("Ь", "B") + " lofe"), (3, "kada bl\u200barg lofe"), (4, None), (5, "kada lofe")], "doc_id long, text string")
     p = {r.doc_id: r.predicted for r in toxicity.score(tricks, lex).collect()}
     assert p == {1: 1, 2: 1, 3: 1, 4: 0, 5: 0}
+    # the same sums as a plain search of every entry at every place
+    def plain(folded, lexicon):
+        found = [(i, e) for i in range(len(folded)) for e in lexicon.weights if folded.startswith(e, i)]
+        best = {i: max((e for j, e in found if j == i), key=len) for i, _ in found}
+        spared = [(i, i + len(x) - 1) for i in range(len(folded)) for x in lexicon.exceptions if folded.startswith(x, i)]
+        return sum(lexicon.weights[e] for i, e in best.items() if not any(lo <= i and i + len(e) - 1 <= hi for lo, hi in spared))
+
+    toy = toxicity.Lexicon({" bad": 1.0, " badly ": 2.5, " worse ": 4.0, " so": 0.5}, [" not bad ", " so so ", " badly made thing "])
+    for _ in range(200):
+        words = " ".join(rnd.choice(["bad", "b4d", "badly", "made", "thing", "so", "worse", "not", "fine", "BADLY"]) for _ in range(rnd.randrange(30)))
+        folded = toxicity.fold(words)
+        assert toxicity.measure(folded, toy.automaton())[0] == pytest.approx(plain(folded, toy))
     spared = toxicity.Lexicon(lex.weights, [" blarg hunting "], lex.curve)
     assert toxicity.measure(toxicity.fold("a blarg hunting trip"), spared.automaton())[0] == 0 < toxicity.measure(toxicity.fold("a blarg trip"), spared.automaton())[0]
     assert toxicity.score(hard, lex).count() == hard.count() and toxicity.score(empty, lex).count() == 0
