@@ -479,7 +479,8 @@ def _verified(docs: DataFrame, cand: DataFrame, floor: float) -> DataFrame:
     wanted = cand.select("doc", "line").unionByName(cand.select(F.col("e_doc").alias("doc"), F.col("e_line").alias("line")))
     words = staged(_wanted_words(docs, staged(wanted.distinct(), "wanted-lines")), "line-words")
     early = words.select(F.col("doc").alias("e_doc"), F.col("line").alias("e_line"), F.col("words").alias("e_words"))
-    both = cand.join(words, ["doc", "line"]).join(early, ["e_doc", "e_line"])
+    # by merging at every size: a file's bytes say little about arrays of words, so none is sent out by its estimate
+    both = cand.join(words.hint("merge"), ["doc", "line"]).join(early.hint("merge"), ["e_doc", "e_line"])
     shared = F.size(F.array_intersect("words", "e_words"))
     true = shared >= floor * (F.size("words") + F.size("e_words") - shared) - 1e-9
     return both.filter(true).select("doc", "line").distinct()
