@@ -26,8 +26,8 @@ def register(spark: SparkSession, tree: DataFrame, view: str = "tree_history") -
     )
     spark.sql(
         f"""CREATE OR REPLACE TEMPORARY FUNCTION nav_pattern(cx STRING, depth INT, at TIMESTAMP_NTZ)
-            RETURNS TABLE(class_id STRING, steps INT)
-            RETURN SELECT a.class_id, x.lev - a.lev FROM {view} x JOIN {view} a
+            RETURNS TABLE(ontology STRING, class_id STRING, steps INT)
+            RETURN SELECT a.ontology, a.class_id, x.lev - a.lev FROM {view} x JOIN {view} a
               ON a.ontology = x.ontology AND a.pre <= x.pre AND a.post >= x.post
             WHERE x.class_id = nav_pattern.cx AND x.lev - a.lev <= coalesce(nav_pattern.depth, 1000000)
               AND x.valid_from <= nav_pattern.at AND nav_pattern.at < x.valid_to AND a.valid_from <= nav_pattern.at AND nav_pattern.at < a.valid_to"""

@@ -7,6 +7,7 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..operators.resources import elements_of
 
@@ -20,7 +21,10 @@ class ParseHtml:
             yield n["pre"], n["post"], n["lev"], n["tag"], " ".join(n["text"])
 
 
-@F.pandas_udf("array<struct<f:long,t:long>>")
+_PERIODS = T.ArrayType(T.StructType([T.StructField("f", T.LongType()), T.StructField("t", T.LongType())]))
+
+
+@F.pandas_udf(_PERIODS)
 def coalesce_periods(start: pd.Series, end: pd.Series) -> list:
     """The union of the periods of a group, as disjoint periods in order; meant for groups of a few periods."""
     out: list[list[int]] = []

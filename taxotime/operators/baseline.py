@@ -2,49 +2,65 @@
 
 from __future__ import annotations
 
+import uuid
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.timeline import valid_at
 from ..schemas import UC_SQL
-from . import evolve, history, query
-from .evolve import Target
+from . import history, query
 
 
 def direct_codes(index: DataFrame, snap: DataFrame) -> DataFrame:
     """The index with preorder codes in place of class ids: what a change of codes must be carried into."""
-    return index.join(F.broadcast(snap.select("class_id", F.col("pre").alias("code"))), "class_id").drop("class_id")
+    return index.join(snap.select("ontology", "class_id", F.col("pre").alias("code")), ["ontology", "class_id"]).drop("class_id")
 
 
 def propagate(coded_index: DataFrame, before: DataFrame, after: DataFrame) -> DataFrame:
     """The direct index after a change, with the rows that had to be rewritten marked; references to classes that are
     gone keep no code."""
-    moved = before.select("class_id", F.col("pre").alias("code")).join(after.select("class_id", F.col("pre").alias("new_code")), "class_id", "left")
-    out = coded_index.join(F.broadcast(moved.drop("class_id")), "code", "left")
+    key = ["ontology", "class_id"]
+    moved = before.select(*key, F.col("pre").alias("code")).join(after.select(*key, F.col("pre").alias("new_code")), key, "left")
+    out = coded_index.join(moved.drop("class_id"), ["ontology", "code"], "left")
     return out.withColumn("rewritten", ~F.col("code").eqNullSafe(F.col("new_code"))).drop("code").withColumnRenamed("new_code", "code")
 
 
 def rewrites(index: DataFrame, base: DataFrame, log: DataFrame, on_invalid: str = "skip") -> DataFrame:
-    """(seq, op, classes_moved, index_rows): for each change how many classes get another preorder code, and how many
-    index rows the direct scheme rewrites. The indirect scheme rewrites none.
+    """(ontology, seq, op, classes_moved, index_rows): for each change how many classes get another preorder code, and how
+    many index rows the direct scheme rewrites. The indirect scheme rewrites none.
 
-    References are counted for each class once; a class's code at each change comes from one replay, so no change is a
-    job of its own."""
+    References are counted for each class once. One pass carries the classes, with their counts, through all changes; a task
+    tells two sums a change, so nothing is repeated for the changes it lives through."""
     done = history.resolve(base, log, on_invalid=on_invalid)
     spark = base.sparkSession
-    steps = [(seq, op, int(p), int(q), int(l), k) for k, (seq, op, (p, q, l)) in enumerate(zip(done.seq, done.op, done.codes))]
-    changes = spark.createDataFrame(steps, "seq bigint, op string, p bigint, q bigint, l bigint, k int")
-    refs = index.groupBy("class_id").agg(F.count(F.lit(1)).alias("refs"))
-    # every change gets a time of its own, so that the version before each is a snapshot
-    alone = history.Resolved([history.UC.replace(year=1000 + k // 300, month=1 + k % 300 // 28, day=1 + k % 28) for k in range(len(steps))], done.op, done.codes, done.target, done.new_id, done.seq)
-    early = history.load_initial(history.current(base), "0999-01-01")
-    rows = history._replayed(spark, early, alone)
-    at = spark.createDataFrame([(k, t) for k, t in enumerate(alone.at)], "k int, at timestamp_ntz")
-    moved = F.when(F.col("op") == "under", (F.col("pre") > F.col("p")) & (F.col("post") >= F.col("q"))).when(F.col("op") == "over", F.col("pre") >= F.col("p")).otherwise(F.col("pre") > F.col("p"))
-    spans = changes.join(at, "k")
-    # the row in force just before the change: it starts earlier and lasts to the change or longer
-    j = rows.join(F.broadcast(spans), (F.col("valid_from") < F.col("at")) & (F.col("at") <= F.col("valid_to")) & moved)  # a row a change
-    return j.join(refs, "class_id", "left").groupBy("seq", "op").agg(F.count(F.lit(1)).alias("classes_moved"), F.coalesce(F.sum("refs"), F.lit(0)).alias("index_rows"))
+    refs = index.groupBy("ontology", "class_id").agg(F.count(F.lit(1)).alias("refs"))
+    rows = history.seeded(base, done).join(refs, ["ontology", "class_id"], "left")
+    rows = rows.select("ontology", "class_id", "pre", "post", "lev", "k", F.coalesce("refs", F.lit(0)).alias("refs"))
+    sent = spark.sparkContext.broadcast(done)
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for whole in batches:
+            homes = np.array(whole.column(0).to_pylist(), object)
+            for ontology in dict.fromkeys(homes.tolist()):
+                batch = whole.filter(pa.array(homes == ontology))
+                ids = np.array(batch.column(1).to_pylist(), object)
+                codes = [batch.column(i).to_numpy(zero_copy_only=False).astype(np.int64) for i in (2, 3, 4)]
+                first, refs = (batch.column(i).to_numpy(zero_copy_only=False) for i in (5, 6))
+                pre, there = codes[0].copy(), first < 0
+                out = []
+                for k, born, dead in history.carried(sent.value, ontology, ids, codes, first):
+                    moved = there & (codes[0] != pre)
+                    out.append((k, int(moved.sum()), int(refs[moved].sum())))
+                    pre[:], there = codes[0], born & ~dead
+                if out:
+                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out), (pa.int32(), pa.int64(), pa.int64()))], names=["k", "moved", "refs"])
+
+    sums = rows.mapInArrow(count, "k int, moved bigint, refs bigint").groupBy("k").agg(F.sum("moved").alias("classes_moved"), F.sum("refs").alias("index_rows"))
+    steps = spark.createDataFrame(list(zip(done.ontology, done.seq, done.op, range(len(done.op)))), "ontology string, seq bigint, op string, k int")
+    return steps.join(sums, "k").filter("classes_moved > 0").select("ontology", "seq", "op", "classes_moved", "index_rows")
 
 
 def consolidated_only(index: DataFrame, tree: DataFrame, nav, at) -> DataFrame:
@@ -60,21 +76,22 @@ def static(index: DataFrame, snap: DataFrame, nav, at) -> DataFrame:
 
 
 def version_copies(tree: DataFrame) -> DataFrame:
-    """(version, valid_from, classes): rows that a full copy of each version takes."""
-    v = history.versions(tree)
-    return tree.select(F.col("valid_from").alias("f"), F.col("valid_to").alias("t")).join(F.broadcast(v), (F.col("f") <= F.col("valid_from")) & (F.col("valid_from") < F.col("t"))).groupBy("version", "valid_from").agg(F.count(F.lit(1)).alias("classes"))
+    """(ontology, version, valid_from, classes): rows that a full copy of each version takes."""
+    return history.version_sizes(tree)
 
 
 def walk_ancestors(parents: DataFrame, class_id: str, most: int = 64) -> DataFrame:
     """(class_id, steps): ancestors by walking from parent to parent, one lookup a level."""
-    parents.createOrReplaceTempView("_taxotime_parents")
+    view = f"parents_{uuid.uuid4().hex}"
+    parents.createOrReplaceTempView(view)
     return parents.sparkSession.sql(
         f"""WITH RECURSIVE up(class_id, steps) AS (
-              SELECT parent_id, 1 FROM _taxotime_parents WHERE class_id = '{class_id}' AND parent_id IS NOT NULL
+              SELECT parent_id, 1 FROM {view} WHERE class_id = :asked AND parent_id IS NOT NULL
               UNION ALL
-              SELECT p.parent_id, u.steps + 1 FROM up u JOIN _taxotime_parents p ON p.class_id = u.class_id
-              WHERE p.parent_id IS NOT NULL AND u.steps < {most})
-            SELECT class_id, steps FROM up"""
+              SELECT p.parent_id, u.steps + 1 FROM up u JOIN {view} p ON p.class_id = u.class_id
+              WHERE p.parent_id IS NOT NULL AND u.steps < {int(most)})
+            SELECT class_id, steps FROM up""",
+        {"asked": class_id},
     )
 
 
@@ -83,17 +100,5 @@ def one_by_one(base: DataFrame, log: DataFrame, mode: str = "append") -> DataFra
     order = ["seq"] if mode == "overwrite_future" else ["at", "seq"]
     tree = base
     for e in log.orderBy(*order).collect():
-        tree = history.apply(tree, e["op"], e["target"], e["new_id"], e["at"], mode)
+        tree = history.apply(tree, e["op"], e["target"], e["new_id"], e["at"], mode, e["ontology"])
     return tree
-
-
-def snapshot_rows(tree: DataFrame, at) -> int:
-    return tree.filter(valid_at(at)).count()
-
-
-def target_of(row) -> Target:
-    return Target(row["pre"], row["post"], row["lev"])
-
-
-def closed_form(op: str, t: Target, n: int) -> int:
-    return evolve.touched(op, t, n)

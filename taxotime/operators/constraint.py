@@ -61,7 +61,3 @@ def condition(expr: Expr, inside: dict[Nav, Column], outside: dict[Nav, Column],
     for m in made[1:]:
         out = (out & m) if isinstance(expr, And) else (out | m)
     return out
-
-
-def flags(count: int, name: str) -> list[Column]:
-    return [F.col(f"{name}{i}") for i in range(count)]

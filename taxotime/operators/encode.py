@@ -32,14 +32,14 @@ def paths(edges: DataFrame, most_levels: int = 200) -> DataFrame:
     """(class_id, path): the sort keys and ids from the root; one join for each level."""
     step = F.struct(F.coalesce("sort_key", "class_id").alias("k"), F.col("class_id").alias("c"))
     level = edges.filter("parent_id is null").select("class_id", F.array(step).alias("path"))
-    found = [level]
+    found = []
     below = edges.filter("parent_id is not null").select(F.col("class_id").alias("_c"), "parent_id", step.alias("_s"))
-    for k in range(most_levels):
-        level = level.join(below, level["class_id"] == below["parent_id"]).select(F.col("_c").alias("class_id"), F.array_append("path", F.col("_s")).alias("path"))
-        level = staged(level, "level") if k % 4 == 3 else level
+    for _ in range(most_levels):
+        level = staged(level, "level")  # computed once, and no join is done again for the next level or to see an end
         if level.isEmpty():
-            return reduce(DataFrame.unionByName, found)
+            return reduce(DataFrame.unionByName, found, level)
         found.append(level)
+        level = level.join(below, level["class_id"] == below["parent_id"]).select(F.col("_c").alias("class_id"), F.array_append("path", F.col("_s")).alias("path"))
     raise ValueError(f"more than {most_levels} levels, or a cycle")
 
 

@@ -48,9 +48,12 @@ def touched(op: str, t: Target, n: int) -> int:
 
 
 def find(snap: DataFrame, class_id: str) -> Target:
+    """A class's codes in a version of one hierarchy."""
     rows = snap.filter(F.col("class_id") == class_id).select("pre", "post", "lev").take(2)
     if not rows:
         raise InvalidChange(f"no class {class_id!r}")
+    if len(rows) > 1:
+        raise InvalidChange(f"{class_id!r} is there twice; a change is made in one hierarchy")
     return Target(*rows[0])
 
 
@@ -93,6 +96,7 @@ def delete_node(snap: DataFrame, target: str) -> DataFrame:
 
 
 def apply_all(snap: DataFrame, ops: list[tuple[str, str, str | None]]) -> DataFrame:
+    """A few changes (op, target, new id) in turn; for a log, ``history.replay`` makes them in one pass."""
     for op, target, new_id in ops:
         snap = change(snap, op, target, new_id)
     return snap
@@ -103,4 +107,18 @@ def relocate_leaf(snap: DataFrame, leaf: str, under: str) -> DataFrame:
     t = find(snap, leaf)
     if t.below:
         raise InvalidChange(f"{leaf!r} is no leaf")
-    return insert_under(delete_node(snap, leaf), under, leaf)
+    return apply_all(snap, [("delete", leaf, None), ("under", under, leaf)])
+
+
+def split_level(snap: DataFrame, class_id: str, new_ids: list[str]) -> DataFrame:
+    """New classes one above the other between a class and its parent, the first nearest to the class."""
+    steps, below = [], class_id
+    for new in new_ids:
+        steps.append(("over", below, new))
+        below = new
+    return apply_all(snap, steps)
+
+
+def merge_level(snap: DataFrame, class_ids: list[str]) -> DataFrame:
+    """Classes that go, so that what is below them hangs on what is above them."""
+    return apply_all(snap, [("delete", c, None) for c in class_ids])

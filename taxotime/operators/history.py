@@ -16,6 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from ..functions import nav
 from ..functions.timeline import coalesce, valid_at
 from ..schemas import TREE, UC, UC_SQL, InvalidChange, conform, ts
 from . import evolve
@@ -44,8 +45,10 @@ def snapshot(tree: DataFrame, at) -> DataFrame:
 
 
 def lookup(tree: DataFrame, ids: DataFrame, at) -> DataFrame:
-    """Codes of class ids at a time: ids are stable, so what refers to classes is never rewritten."""
-    return ids.join(snapshot(tree, at), "class_id")
+    """Codes of class ids at a time: ids are stable, so what refers to classes is never rewritten.
+
+    ``ids`` has class_id and, where several hierarchies may hold it, ontology; without that every hierarchy answers."""
+    return ids.join(snapshot(tree, at), [c for c in ("ontology", "class_id") if c in ids.columns])
 
 
 def classify_overlap(tree: DataFrame, at) -> DataFrame:
@@ -55,17 +58,31 @@ def classify_overlap(tree: DataFrame, at) -> DataFrame:
     return tree.withColumn("overlap", kind)
 
 
-def apply(tree: DataFrame, op: str, target: str, new_id: str | None, at, mode: str = "append") -> DataFrame:
-    """The history of one hierarchy after one change at ``at``.
+def _home(tree: DataFrame, target: str, at) -> str:
+    """The one hierarchy that holds a class at a time."""
+    found = [r[0] for r in snapshot(tree, at).filter(F.col("class_id") == target).select("ontology").distinct().take(2)]
+    if not found:
+        raise InvalidChange(f"no class {target!r}")
+    if len(found) > 1:
+        raise InvalidChange(f"{target!r} is in several hierarchies; name one")
+    return found[0]
+
+
+def apply(tree: DataFrame, op: str, target: str, new_id: str | None, at, mode: str = "append", ontology: str | None = None) -> DataFrame:
+    """The history after one change of one hierarchy at ``at``; other hierarchies of the relation are passed on as they are.
 
-    The target is the row valid at ``at``. Rows that end by then stay; rows that start later are replaced by what the
-    change makes of the version valid at ``at``; that version's rows are cut where their codes change and go on to the
-    open end where they don't. Changes at one time make one version, so no empty period arises.
+    The target is the row valid at ``at``; ``ontology`` may be left out if only one hierarchy holds it. Rows that end by
+    then stay; rows that start later are replaced by what the change makes of the version valid at ``at``; that version's
+    rows are cut where their codes change and go on to the open end where they don't. Changes at one time make one
+    version, so no empty period arises.
     """
     t = ts(at)
-    if mode == "append" and not tree.filter(F.col("valid_from") > t).isEmpty():
+    ontology = _home(tree, target, at) if ontology is None else ontology
+    mine = F.col("ontology") == ontology
+    own, others = tree.filter(mine), tree.filter(~mine)
+    if mode == "append" and not own.filter(F.col("valid_from") > t).isEmpty():
         raise InvalidChange("a version starts later; use mode='overwrite_future'")
-    x = evolve.check(snapshot(tree, at), op, target, new_id)
+    x = evolve.check(snapshot(own, at), op, target, new_id)
     pre, post, lev = evolve.recode(op, x, F.col("pre"), F.col("post"), F.col("lev"))
     now = valid_at(t)
     gone = (F.col("class_id") == target) & F.lit(op == "delete")
@@ -74,12 +91,12 @@ def apply(tree: DataFrame, op: str, target: str, new_id: str | None, at, mode: s
     old = F.struct(F.col("pre"), F.col("post"), F.col("lev"), F.col("valid_from"), F.when(now & same, uc).when(now, t).otherwise(F.col("valid_to")).alias("valid_to"))
     new = F.struct(pre.alias("pre"), post.alias("post"), lev.alias("lev"), t.alias("valid_from"), uc.alias("valid_to"))
     both = F.when(~now | same, F.array(old)).when(gone, F.array(old)).otherwise(F.array(old, new))
-    out = tree.filter((F.col("valid_from") <= t)).select("ontology", "class_id", F.explode(both).alias("r")).select("ontology", "class_id", "r.*")
+    out = own.filter((F.col("valid_from") <= t)).select("ontology", "class_id", F.explode(both).alias("r")).select("ontology", "class_id", "r.*")
     if op != "delete":
         p, q, l = evolve.new_codes(op, x)
-        row = tree.filter((F.col("class_id") == target) & valid_at(t)).select("ontology", F.lit(new_id).alias("class_id"), F.lit(p).alias("pre"), F.lit(q).alias("post"), F.lit(l).alias("lev"), t.alias("valid_from"), uc.alias("valid_to"))
+        row = own.filter((F.col("class_id") == target) & valid_at(t)).select("ontology", F.lit(new_id).alias("class_id"), F.lit(p).alias("pre"), F.lit(q).alias("post"), F.lit(l).alias("lev"), t.alias("valid_from"), uc.alias("valid_to"))
         out = out.unionByName(conform(row, TREE))
-    return conform(out.filter("valid_from < valid_to"), TREE)
+    return conform(out.filter("valid_from < valid_to").unionByName(others), TREE)
 
 
 # --- a log in one pass --------------------------------------------------------------------------------------------
@@ -87,8 +104,10 @@ def apply(tree: DataFrame, op: str, target: str, new_id: str | None, at, mode: s
 
 @dataclass
 class Resolved:
-    """A log with the codes of its targets at the time of each change; what became of each entry."""
+    """A log with the codes of its targets at the time of each change; what became of each entry. The changes of one
+    hierarchy follow each other in order of time; hierarchies don't touch each other."""
 
+    ontology: list[str] = field(default_factory=list)
     at: list[datetime] = field(default_factory=list)
     op: list[str] = field(default_factory=list)
     codes: list[tuple[int, int, int]] = field(default_factory=list)
@@ -96,7 +115,11 @@ class Resolved:
     new_id: list[str | None] = field(default_factory=list)
     seq: list[int] = field(default_factory=list)
     skipped: list[tuple[int, str]] = field(default_factory=list)
-    cut: datetime | None = None  # where the log goes back behind versions of the base
+    cut: dict[str, datetime] = field(default_factory=dict)  # where the log goes back behind versions of the base
+
+    def add(self, ontology: str, e, codes: tuple[int, int, int]) -> None:
+        for name, value in (("ontology", ontology), ("at", e["at"]), ("op", e["op"]), ("codes", codes), ("target", e["target"]), ("new_id", e["new_id"]), ("seq", e["seq"])):
+            getattr(self, name).append(value)
 
 
 def _step(op: str, p: int, q: int, l: int, pre: np.ndarray, post: np.ndarray, lev: np.ndarray) -> None:
@@ -117,99 +140,169 @@ def _step(op: str, p: int, q: int, l: int, pre: np.ndarray, post: np.ndarray, le
         lev -= inside
 
 
-def resolve(base: DataFrame, log: DataFrame, mode: str = "append", on_invalid: str = "error") -> Resolved:
-    """Decides each entry of a log on the driver, following only classes that are targets or come in.
+class Followed:
+    """The codes of the classes that a log names, in arrays that grow; a class that is gone leaves its slot to the next."""
+
+    def __init__(self, ids: list[str], codes: np.ndarray):
+        self.slot = {c: k for k, c in enumerate(ids)}
+        self.free: list[int] = []
+        self.codes = [np.ascontiguousarray(codes[:, k]) for k in range(3)]
+        self.used = len(ids)
+
+    def copy(self) -> Followed:
+        out = Followed([], np.zeros((0, 3), np.int64))
+        out.slot, out.free, out.codes, out.used = dict(self.slot), list(self.free), [c[: self.used].copy() for c in self.codes], self.used
+        return out
+
+    def of(self, class_id: str) -> tuple[int, int, int]:
+        k = self.slot[class_id]
+        return tuple(int(c[k]) for c in self.codes)
+
+    def do(self, op: str, target: str, new_id: str | None, codes: tuple[int, int, int]) -> None:
+        _step(op, *codes, *(c[: self.used] for c in self.codes))
+        if op == "delete":
+            self.free.append(self.slot.pop(target))
+            return
+        if self.free:
+            k = self.free.pop()
+        else:
+            k, self.used = self.used, self.used + 1
+            if k == len(self.codes[0]):
+                self.codes = [np.concatenate([c, np.zeros(max(16, len(c)), np.int64)]) for c in self.codes]
+        self.slot[new_id] = k
+        for c, value in zip(self.codes, evolve.new_codes(op, Target(*codes))):
+            c[k] = value
+
 
-    What a change does to a class depends on that class's codes and the target's alone, so this small fold is exact. In
-    mode "overwrite_future" entries come in order of arrival, and each drops what arrived earlier but starts later.
+class Fold:
+    """The log of one hierarchy, decided entry by entry.
+
+    What a change does to a class depends on that class's codes and the target's alone, so following the classes that the
+    log names is exact. States are kept at some of the changes only, so that one that goes back finds its state by doing
+    few changes again; memory is that of the named classes times the root of the number of changes.
     """
-    order = ["seq"] if mode == "overwrite_future" else ["at", "seq"]
-    entries = log.orderBy(*order).select("seq", "op", "target", "new_id", "at").collect()  # changes, not classes
-    wanted = log.select(F.col("target").alias("class_id")).unionByName(log.select(F.col("new_id").alias("class_id"))).filter("class_id is not null").distinct()
-
-    def followed(tree: DataFrame) -> tuple[list[str], np.ndarray]:
-        rows = current(tree).join(F.broadcast(wanted), "class_id").select("class_id", "pre", "post", "lev").collect()  # classes the log names
-        return [r["class_id"] for r in rows], np.array([[r["pre"], r["post"], r["lev"]] for r in rows], np.int64).reshape(len(rows), 3)
-
-    state = followed(base)
-    start, newest = base.agg(F.min("valid_from"), F.max("valid_from")).first()
-    out, stack = Resolved(), []
-    for e in entries:
-        held = len(stack)  # what stays if the change is made
-        if mode == "overwrite_future":
-            while held and stack[held - 1][0] > e["at"]:
+
+    def __init__(self, start: Followed, first: datetime | None, newest: datetime | None, mode: str, changes: int, at_time, children):
+        self.state, self.first, self.newest, self.mode = start, first, newest, mode
+        self.at_time, self.children = at_time, children
+        self.every = max(16, int(changes**0.5))
+        self.done: list[tuple] = []  # (entry, codes of its target)
+        self.cut: datetime | None = None
+        self.kept = [(0, start.copy())] if mode == "overwrite_future" else []
+
+    def _back_to(self, held: int) -> Followed:
+        """The state after the first ``held`` changes."""
+        if held == len(self.done):
+            return self.state
+        at, state = next((k, s) for k, s in reversed(self.kept) if k <= held)
+        state = state.copy()
+        for e, codes in self.done[at:held]:
+            state.do(e["op"], e["target"], e["new_id"], codes)
+        return state
+
+    def take(self, e) -> str | None:
+        """Makes a change, or says why it can't be made."""
+        held = len(self.done)
+        if self.mode == "overwrite_future":
+            while held and self.done[held - 1][0]["at"] > e["at"]:
                 held -= 1
-        elif stack and stack[-1][0] > e["at"]:
+        elif self.done and self.done[-1][0]["at"] > e["at"]:
             raise InvalidChange("the log isn't in order of time")
-        back = not held and newest is not None and e["at"] < (out.cut or newest)
-        if back and mode == "append":
-            reason = "a version starts later"
-        else:
-            here = stack[held - 1][2] if held else followed(cut_back(base, e["at"])) if back and e["at"] >= start else state
-            ids, codes = here
-            reason = _reason(e, ids, start)
-        if not reason and e["op"] == "delete" and codes[ids.index(e["target"])][2] == 1 and _root_children(base if not back and not out.cut else cut_back(base, e["at"] if back else out.cut), [s[1] for s in stack[:held]]) != 1:
-            reason = "a root goes only if it has one child"
+        back = not held and self.newest is not None and e["at"] < (self.cut or self.newest)
+        if e["op"] not in ("under", "over", "delete"):
+            return f"unknown change {e['op']!r}"
+        if self.first is None or e["at"] < self.first:
+            return "no version is valid then"
+        if back and self.mode == "append":
+            return "a version starts later"
+        state = self.at_time(e["at"]) if back else self._back_to(held)
+        if e["target"] not in state.slot:
+            return f"no class {e['target']!r}"
+        if e["op"] != "delete" and (not e["new_id"] or e["new_id"] in state.slot):
+            return f"new id {e['new_id']!r} is missing or exists"
+        codes = state.of(e["target"])
+        if e["op"] == "delete" and codes[2] == 1 and self.children(e["at"] if back else self.cut, self.done[:held]) != 1:
+            return "a root goes only if it has one child"
+        del self.done[held:]
+        if back:
+            self.cut, self.kept = e["at"], [(0, state.copy())]
+        while self.kept and self.kept[-1][0] > held:
+            self.kept.pop()
+        state.do(e["op"], e["target"], e["new_id"], codes)
+        self.state = state
+        self.done.append((e, codes))
+        if self.kept and len(self.done) - self.kept[-1][0] >= self.every:
+            self.kept.append((len(self.done), state.copy()))
+        return None
+
+
+def resolve(base: DataFrame, log: DataFrame, mode: str = "append", on_invalid: str = "error") -> Resolved:
+    """Decides each entry of a log on the driver, hierarchy by hierarchy, following only classes that the log names.
+
+    The log and the codes of the classes it names come to the driver: changes, never resources or whole hierarchies. In
+    mode "overwrite_future" entries come in order of arrival, and each drops what arrived earlier but starts later. Entries
+    without ontology belong to the only hierarchy of the relation.
+    """
+    spark = base.sparkSession
+    order = ["seq"] if mode == "overwrite_future" else ["at", "seq"]
+    entries = log.orderBy(*order).select("ontology", "seq", "op", "target", "new_id", "at").collect()
+    bounds = {r["ontology"]: (r["f"], r["n"]) for r in base.groupBy("ontology").agg(F.min("valid_from").alias("f"), F.max("valid_from").alias("n")).collect()}  # a row a hierarchy
+    named: dict[str, set[str]] = {o: set() for o in bounds}
+    only = next(iter(bounds)) if len(bounds) == 1 else None
+    homes = [e["ontology"] or only for e in entries]
+    for o, e in zip(homes, entries):
+        named.setdefault(o, set()).update(c for c in (e["target"], e["new_id"]) if c)
+    wanted = spark.createDataFrame([(o, c) for o, ids in named.items() if o for c in ids], "ontology string, class_id string")
+    if len(entries) <= 500_000:
+        wanted = F.broadcast(wanted)  # at most two ids an entry
+    count: dict[str, int] = {}
+    for o in homes:
+        count[o] = count.get(o, 0) + 1
+
+    def followed(tree: DataFrame) -> dict[str, Followed]:
+        rows: dict[str, list] = {o: [] for o in named}
+        for r in current(tree).join(wanted, ["ontology", "class_id"]).select("ontology", "class_id", "pre", "post", "lev").collect():
+            rows[r["ontology"]].append(r)
+        return {o: Followed([r["class_id"] for r in rs], np.array([[r["pre"], r["post"], r["lev"]] for r in rs], np.int64).reshape(len(rs), 3)) for o, rs in rows.items()}
+
+    now, folds = followed(base), {}
+    for o in named:
+        own = base.filter(F.col("ontology") == o)
+        folds[o] = Fold(now[o], *bounds.get(o, (None, None)), mode, count.get(o, 0), lambda at, own=own, o=o: followed(cut_back(own, at))[o], lambda at, done, own=own, o=o: _root_children(own if at is None else cut_back(own, at), o, done))
+    out = Resolved()
+    for o, e in zip(homes, entries):
+        reason = folds[o].take(e) if o in bounds else f"no hierarchy {e['ontology']!r}"
         if reason:
             if on_invalid == "error":
                 raise InvalidChange(f"change {e['seq']}: {reason}")
             out.skipped.append((e["seq"], reason))
-            continue
-        del stack[held:]
-        if back:
-            out.cut, state = e["at"], here
-        p, q, l = (int(x) for x in codes[ids.index(e["target"])])
-        codes = codes.copy()
-        _step(e["op"], p, q, l, codes[:, 0], codes[:, 1], codes[:, 2])
-        if e["op"] == "delete":
-            k = ids.index(e["target"])
-            ids, codes = ids[:k] + ids[k + 1 :], np.delete(codes, k, 0)
-        else:
-            ids, codes = [*ids, e["new_id"]], np.vstack([codes, evolve.new_codes(e["op"], Target(p, q, l))])
-        stack.append((e["at"], (e, (p, q, l)), (ids, codes)))
-    for at, (e, codes), _ in stack:
-        for name, value in (("at", at), ("op", e["op"]), ("codes", codes), ("target", e["target"]), ("new_id", e["new_id"]), ("seq", e["seq"])):
-            getattr(out, name).append(value)
+    for o, fold in folds.items():
+        if fold.cut is not None:
+            out.cut[o] = fold.cut
+        for e, codes in fold.done:
+            out.add(o, e, codes)
     return out
 
 
-def _reason(e, ids: list[str], start) -> str | None:
-    if e["op"] not in ("under", "over", "delete"):
-        return f"unknown change {e['op']!r}"
-    if start is None or e["at"] < start:
-        return "no version is valid then"
-    if e["target"] not in ids:
-        return f"no class {e['target']!r}"
-    if e["op"] != "delete" and (not e["new_id"] or e["new_id"] in ids):
-        return f"new id {e['new_id']!r} is missing or exists"
-    return None
-
-
-def _root_children(base: DataFrame, done: list[tuple]) -> int:
-    """Classes of level 2 after some changes: one job, only when a root is to go."""
-    snap = current(base)
+def _root_children(base: DataFrame, ontology: str, done: list[tuple]) -> int:
+    """Classes of level 2 after some changes: one pass, only when a root is to go."""
+    made = Resolved()
     for e, codes in done:
-        pre, post, lev = evolve.recode(e["op"], Target(*codes), F.col("pre"), F.col("post"), F.col("lev"))
-        snap = snap.filter(F.col("class_id") != e["target"]) if e["op"] == "delete" else snap
-        snap = snap.select("ontology", "class_id", pre.alias("pre"), post.alias("post"), lev.alias("lev"))
-        if e["op"] != "delete":
-            new = snap.sparkSession.createDataFrame([("", e["new_id"], *evolve.new_codes(e["op"], Target(*codes)))], snap.schema)
-            snap = snap.unionByName(new)
-    return snap.filter("lev = 2").count()
+        made.add(ontology, e, codes)
+    return current(_replayed(base, made)).filter("lev = 2").count()
 
 
 _SCHEMA = pa.schema([("ontology", pa.string()), ("class_id", pa.string()), ("pre", pa.int64()), ("post", pa.int64()), ("lev", pa.int32()), ("valid_from", pa.timestamp("us")), ("valid_to", pa.timestamp("us"))])
 
 
 def replay(base: DataFrame, log: DataFrame, mode: str = "append", on_invalid: str = "error") -> DataFrame:
-    """The history after all changes of a log: what repeated ``apply`` gives, in one narrow pass.
+    """The history after all changes of a log: what repeated ``apply`` gives, in one narrow pass over all hierarchies.
 
-    The resolved changes are sent out (a few numbers each); every task follows its own classes through all of them and
-    emits a row whenever codes differ at a new time. No shuffle, and no job or lineage for each change.
+    The resolved changes are sent out (a few numbers each); every task follows its own classes through all changes of
+    their hierarchy and emits a row whenever codes differ at a new time. No shuffle, and no job or lineage for each change.
     """
-    spark = base.sparkSession
     done = resolve(base, log, mode, on_invalid)
-    return _replayed(spark, base if done.cut is None else cut_back(base, done.cut), done)
+    return _replayed(_cut(base, done.cut), done)
 
 
 def rebase(base: DataFrame, log: DataFrame, change: DataFrame, on_invalid: str = "skip") -> DataFrame:
@@ -223,56 +316,92 @@ def cut_back(tree: DataFrame, at) -> DataFrame:
     return tree.filter(F.col("valid_from") <= ts(at)).withColumn("valid_to", end)
 
 
-def _replayed(spark: SparkSession, base: DataFrame, done: Resolved) -> DataFrame:
-    ontology = (base.select("ontology").first() or [None])[0]
-    seeds = [(ontology, i, *evolve.new_codes(op, Target(*c)), at, UC, k) for k, (op, c, i, at) in enumerate(zip(done.op, done.codes, done.new_id, done.at)) if op != "delete"]
-    born = spark.createDataFrame(seeds, TREE + ", k int") if seeds else spark.createDataFrame([], TREE + ", k int")
-    rows = current_rows(base).withColumn("k", F.lit(-1)).unionByName(born)
-    sent = spark.sparkContext.broadcast(done)
+def _cut(tree: DataFrame, cuts: dict[str, datetime]) -> DataFrame:
+    """Some hierarchies cut back, each to its own time."""
+    out = tree.filter(~F.col("ontology").isin(list(cuts))) if cuts else tree
+    for o, at in cuts.items():
+        out = out.unionByName(cut_back(tree.filter(F.col("ontology") == o), at))
+    return out
+
+
+def seeded(base: DataFrame, done: Resolved) -> DataFrame:
+    """The open rows of a relation with k = -1, and a row for each class that comes in, with the number of its change."""
+    spark = base.sparkSession
+    seeds = [(o, i, *evolve.new_codes(op, Target(*c)), at, UC, k) for k, (o, op, c, i, at) in enumerate(zip(done.ontology, done.op, done.codes, done.new_id, done.at)) if op != "delete"]
+    return current_rows(base).withColumn("k", F.lit(-1)).unionByName(spark.createDataFrame(seeds, TREE + ", k int"))
+
+
+def carried(done: Resolved, ontology: str, ids: np.ndarray, codes: list[np.ndarray], first: np.ndarray) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+    """Carries classes of one hierarchy through its changes, in place; after each: (number, born, dead)."""
+    born, dead = first < 0, np.zeros(len(ids), bool)
+    for k, (o, op, target) in enumerate(zip(done.ontology, done.op, done.codes)):
+        if o != ontology:
+            continue
+        live = np.flatnonzero(born & ~dead)
+        part = [c[live] for c in codes]
+        _step(op, *target, *part)
+        for c, x in zip(codes, part):
+            c[live] = x
+        if op == "delete":
+            dead[live[ids[live] == done.target[k]]] = True
+        born |= first == k
+        yield k, born, dead
+
+
+def _replayed(base: DataFrame, done: Resolved, most: int = 200_000) -> DataFrame:
+    sent = base.sparkSession.sparkContext.broadcast(done)
 
     def fold(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         log = sent.value
         days = [np.datetime64(t.replace(tzinfo=None), "us") for t in log.at]
+        last = {(o, d): k for k, (o, d) in enumerate(zip(log.ontology, days))}  # changes of one time make one version
         uc = np.datetime64(UC, "us")
-        for batch in batches:
-            ids = np.array(batch.column(1).to_pylist(), object)
-            pre, post, lev = (batch.column(i).to_numpy(zero_copy_only=False).astype(np.int64) for i in (2, 3, 4))
-            since = batch.column(5).to_numpy(zero_copy_only=False).astype("datetime64[us]").copy()
-            first = batch.column(7).to_numpy(zero_copy_only=False)
-            born, dead = first < 0, np.zeros(len(ids), bool)
-            shown = np.stack([pre, post, lev], 1)
-            out: list[tuple] = []
-            for k, (op, (p, q, l), target) in enumerate(zip(log.op, log.codes, log.target)):
-                live = born & ~dead
-                a, b, c = pre[live], post[live], lev[live]
-                _step(op, p, q, l, a, b, c)
-                pre[live], post[live], lev[live] = a, b, c
-                if op == "delete":
-                    dead |= live & (ids == target)
-                new = first == k
-                born |= new
-                shown[new] = np.stack([pre[new], post[new], lev[new]], 1)
-                if k + 1 < len(days) and days[k + 1] == days[k]:
-                    continue  # changes of one time make one version
-                changed = np.flatnonzero(born & (dead | (shown != np.stack([pre, post, lev], 1)).any(1)) & (since < uc))
-                closing = changed[since[changed] < days[k]]
-                if len(closing):
-                    out.append((closing, shown[closing], since[closing], np.full(len(closing), days[k])))
-                shown[changed] = np.stack([pre[changed], post[changed], lev[changed]], 1)
-                since[changed] = days[k]
-                since[changed[dead[changed]]] = uc  # told once
-            rest = np.flatnonzero(born & ~dead)
-            out.append((rest, shown[rest], since[rest], np.full(len(rest), uc)))
-            at = np.concatenate([o[0] for o in out])
-            codes, start, end = (np.concatenate([o[i] for o in out]) for i in (1, 2, 3))
-            yield pa.RecordBatch.from_arrays(
-                [batch.column(0).take(pa.array(at)), batch.column(1).take(pa.array(at)), pa.array(codes[:, 0]), pa.array(codes[:, 1]), pa.array(codes[:, 2].astype(np.int32)),
-                 pa.array(start, pa.timestamp("us")), pa.array(end, pa.timestamp("us"))],
-                schema=_SCHEMA,
-            )
+        for whole in batches:
+            homes = np.array(whole.column(0).to_pylist(), object)
+            for ontology in dict.fromkeys(homes.tolist()):
+                batch = whole.filter(pa.array(homes == ontology))
+                ids = np.array(batch.column(1).to_pylist(), object)
+                codes = [batch.column(i).to_numpy(zero_copy_only=False).astype(np.int64) for i in (2, 3, 4)]
+                since = batch.column(5).to_numpy(zero_copy_only=False).astype("datetime64[us]").copy()
+                first = batch.column(7).to_numpy(zero_copy_only=False)
+                shown = np.stack(codes, 1)
+                out: list[tuple] = []
+                told = 0
+
+                def rows(out: list[tuple], batch: pa.RecordBatch) -> pa.RecordBatch:
+                    at = pa.array(np.concatenate([o[0] for o in out]))
+                    c, start, end = (np.concatenate([o[i] for o in out]) for i in (1, 2, 3))
+                    return pa.RecordBatch.from_arrays(
+                        [batch.column(0).take(at), batch.column(1).take(at), pa.array(c[:, 0]), pa.array(c[:, 1]), pa.array(c[:, 2].astype(np.int32)),
+                         pa.array(start, pa.timestamp("us")), pa.array(end, pa.timestamp("us"))],
+                        schema=_SCHEMA,
+                    )
+
+                for k, born, dead in carried(log, ontology, ids, codes, first):
+                    new = np.flatnonzero(first == k)
+                    for j in range(3):
+                        shown[new, j] = codes[j][new]
+                    if last[(ontology, days[k])] != k:
+                        continue
+                    differs = (shown[:, 0] != codes[0]) | (shown[:, 1] != codes[1]) | (shown[:, 2] != codes[2])
+                    changed = np.flatnonzero(born & (dead | differs) & (since < uc))
+                    closing = changed[since[changed] < days[k]]
+                    if len(closing):
+                        out.append((closing, shown[closing], since[closing], np.full(len(closing), days[k])))
+                        told += len(closing)
+                    for j in range(3):
+                        shown[changed, j] = codes[j][changed]
+                    since[changed] = days[k]
+                    since[changed[dead[changed]]] = uc  # told once
+                    if told > most:
+                        yield rows(out, batch)
+                        out, told = [], 0
+                rest = np.flatnonzero(since < uc)  # all are born by now, and the dead are told
+                out.append((rest, shown[rest], since[rest], np.full(len(rest), uc)))
+                yield rows(out, batch)
 
     kept = base.filter(F.col("valid_to") != F.expr(UC_SQL))
-    return conform(kept, TREE).unionByName(rows.mapInArrow(fold, TREE))
+    return conform(kept, TREE).unionByName(seeded(base, done).mapInArrow(fold, TREE))
 
 
 def current_rows(tree: DataFrame) -> DataFrame:
@@ -287,11 +416,30 @@ def versions(tree: DataFrame) -> DataFrame:
     return out.filter("valid_to is not null").select("version", F.col("at").alias("valid_from"), "valid_to")
 
 
-def diff(tree: DataFrame, one, two) -> DataFrame:
-    """(class_id, change): added, removed, or recoded between two times."""
-    a, b = (snapshot(tree, t).select("class_id", F.struct("pre", "post", "lev").alias(n)) for t, n in ((one, "a"), (two, "b")))
+def version_sizes(tree: DataFrame) -> DataFrame:
+    """(ontology, version, valid_from, classes): rows that a full copy of each version takes.
+
+    A row counts from its start and no more from its end, so the sizes are running sums over the change points; no row is
+    repeated for the versions it is in."""
+    step = tree.select("ontology", F.col("valid_from").alias("at"), F.lit(1).alias("d")).unionByName(tree.select("ontology", F.col("valid_to").alias("at"), F.lit(-1).alias("d")))
+    per = step.groupBy("ontology", "at").agg(F.sum("d").alias("d"))
+    w = Window.partitionBy("ontology").orderBy("at")  # change points: few beside rows
+    out = per.select("ontology", F.row_number().over(w).alias("version"), F.col("at").alias("valid_from"), F.sum("d").over(w.rowsBetween(Window.unboundedPreceding, 0)).alias("classes"), F.lead("at").over(w).alias("next"))
+    return out.filter("next is not null").drop("next")
+
+
+def diff(tree: DataFrame, one, two, moves: bool = False) -> DataFrame:
+    """(ontology, class_id, change): added, removed, or recoded between two times; with ``moves``, moved where the parent is
+    another one (which is told in place of recoded)."""
+    snaps = [snapshot(tree, t) for t in (one, two)]
+    a, b = (s.select("ontology", "class_id", F.struct("pre", "post", "lev").alias(n)) for s, n in zip(snaps, ("a", "b")))
     kind = F.when(F.col("a").isNull(), "added").when(F.col("b").isNull(), "removed").when(F.col("a") != F.col("b"), "recoded")
-    return a.join(b, "class_id", "full").select("class_id", kind.alias("change")).filter("change is not null")
+    out = a.join(b, ["ontology", "class_id"], "full").select("ontology", "class_id", kind.alias("change"))
+    if moves:
+        p, q = (nav.parents(s).withColumnRenamed("parent_id", n) for s, n in zip(snaps, ("p", "q")))
+        other = p.join(q, ["ontology", "class_id"]).filter(~F.col("p").eqNullSafe(F.col("q"))).select("ontology", "class_id", F.lit("moved").alias("moved"))
+        out = out.join(other, ["ontology", "class_id"], "left").select("ontology", "class_id", F.coalesce("moved", "change").alias("change"))
+    return out.filter("change is not null")
 
 
 def coalesced(tree: DataFrame) -> DataFrame:
@@ -299,19 +447,28 @@ def coalesced(tree: DataFrame) -> DataFrame:
 
 
 def violations(tree: DataFrame) -> DataFrame:
-    """(rule, class_id, valid_from) of rows that break an invariant: empty or overlapping periods, codes that are no
-    permutation, ancestors that don't number level - 1."""
-    empty = tree.filter("valid_from >= valid_to").select(F.lit("empty period").alias("rule"), "class_id", "valid_from")
-    w = Window.partitionBy("ontology", "class_id").orderBy("valid_from")
-    over = tree.withColumn("_end", F.lag("valid_to").over(w)).filter("_end > valid_from").select(F.lit("overlapping periods").alias("rule"), "class_id", "valid_from")
-    out = empty.unionByName(over)
-    vs = versions(tree).select(F.col("valid_from").alias("v"))
-    per = tree.join(F.broadcast(vs), (F.col("valid_from") <= F.col("v")) & (F.col("v") < F.col("valid_to")))
-    for code in ("pre", "post"):
-        bad = per.groupBy("ontology", "v").agg(F.count(F.lit(1)).alias("n"), F.countDistinct(code).alias("d"), F.min(code).alias("lo"), F.max(code).alias("hi")).filter("n != d or lo != 1 or hi != n")
-        out = out.unionByName(bad.select(F.lit(f"{code} is no permutation").alias("rule"), F.lit(None).cast("string").alias("class_id"), F.col("v").alias("valid_from")))
-    bad = per.filter("post - pre + lev - 1 < 0").select(F.lit("negative subtree").alias("rule"), "class_id", "valid_from")
-    return out.unionByName(bad)
+    """(rule, ontology, class_id, valid_from) of what breaks an invariant, in any version of any hierarchy.
+
+    Periods must not be empty, nor overlap for one class; pre and post must each be a permutation of 1 to n; and the
+    ancestors of a class must number its level less one. The last holds if, level by level in preorder, post grows, and
+    the last class of the level above that starts before a class ends after it.
+    """
+    row = lambda rule, df, at="valid_from", c="class_id": df.select(F.lit(rule).alias("rule"), "ontology", (F.col(c) if c else F.lit(None).cast("string")).alias("class_id"), F.col(at).alias("valid_from"))
+    w = Window.partitionBy("ontology", "class_id").orderBy("valid_from", "valid_to")
+    out = row("empty period", tree.filter("valid_from >= valid_to"))
+    out = out.unionByName(row("overlapping periods", tree.withColumn("_end", F.lag("valid_to").over(w)).filter("_end > valid_from")))
+    points = tree.select("ontology", F.col("valid_from").alias("v")).unionByName(tree.select("ontology", F.col("valid_to").alias("v"))).distinct()
+    per = tree.join(points, "ontology").filter((F.col("valid_from") <= F.col("v")) & (F.col("v") < F.col("valid_to"))).select("ontology", "class_id", "pre", "post", "lev", "v")
+    sums = per.groupBy("ontology", "v").agg(F.count(F.lit(1)).alias("n"), *[f(c).alias(f"{c}_{k}") for c in ("pre", "post") for k, f in (("d", F.count_distinct), ("lo", F.min), ("hi", F.max))])
+    for c in ("pre", "post"):
+        out = out.unionByName(row(f"{c} is no permutation", sums.filter(f"n != {c}_d or {c}_lo != 1 or {c}_hi != n"), "v", None))
+    both = per.select("ontology", "v", "pre", "post", "class_id", F.col("lev").alias("pair"), F.lit(None).cast("bigint").alias("up")).unionByName(
+        per.select("ontology", "v", "pre", F.lit(None).cast("bigint").alias("post"), F.lit(None).cast("string").alias("class_id"), (F.col("lev") + 1).alias("pair"), F.col("post").alias("up"))
+    )
+    w = Window.partitionBy("ontology", "v", "pair").orderBy("pre").rowsBetween(Window.unboundedPreceding, -1)
+    seen = both.withColumns({"_up": F.last("up", ignorenulls=True).over(w), "_before": F.last("post", ignorenulls=True).over(w)}).filter("class_id is not null")
+    bad = seen.filter("pair < 1 or (pair > 1 and (_up is null or _up < post)) or _before > post or (pair = 1 and pre != 1)")
+    return out.unionByName(row("level is not the number of ancestors and one", bad, "v"))
 
 
 def new_id(*parts: str):

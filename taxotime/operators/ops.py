@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import nav
+from ..sources.shared import staged
 from . import history
 
 
@@ -16,18 +17,18 @@ def class_usage(index: DataFrame, exact: bool = True) -> DataFrame:
 
 
 def subtree_sum(facts: DataFrame, snap: DataFrame, measure: str) -> DataFrame:
-    """(class_id, total): a measure summed over each class and all below it.
+    """(ontology, class_id, total): a measure summed over each class and all below it.
 
-    Facts are summed by class first. The hierarchy's rows in preorder carry running sums; a subtree is a stretch of pre,
-    so its total is the difference of two of them. Only hierarchy rows are windowed, never facts.
+    Facts (class_id, perhaps ontology) are summed by class first. The hierarchy's rows carry running sums in preorder; a
+    subtree is a stretch of pre, so its total is the difference of two of them. Only hierarchy rows are windowed, in blocks.
     """
-    per = facts.groupBy("class_id").agg(F.sum(measure).alias("own"))
-    w = Window.partitionBy("ontology").orderBy("pre").rowsBetween(Window.unboundedPreceding, 0)
-    run = snap.join(per, "class_id", "left").withColumn("upto", F.sum(F.coalesce("own", F.lit(0))).over(w))
+    key = [c for c in ("ontology", "class_id") if c in facts.columns]
+    per = facts.groupBy(*key).agg(F.sum(measure).alias("own"))
+    run = staged(nav.prefix_sums(snap.join(per, key, "left"), F.coalesce("own", F.lit(0)), "upto"), "prefix-sums")
     size = nav.subtree_size(F.col("pre"), F.col("post"), F.col("lev"))
     ends = run.select("ontology", F.col("pre").alias("e_pre"), F.col("upto").alias("e_upto"))
     j = run.withColumn("e_pre", F.col("pre") + size).join(ends, ["ontology", "e_pre"])
-    return j.select("class_id", (F.col("e_upto") - F.col("upto") + F.coalesce("own", F.lit(0))).alias("total"))
+    return j.select("ontology", "class_id", (F.col("e_upto") - F.col("upto") + F.coalesce("own", F.lit(0))).alias("total"))
 
 
 def rollup_levels(df: DataFrame, cols: list[str], measure: str) -> DataFrame:
@@ -68,7 +69,28 @@ def only_first(a: DataFrame, b: DataFrame) -> DataFrame:
 
 
 def moved(tree: DataFrame, one, two) -> DataFrame:
-    """(class_id, before, after): classes with another parent."""
-    a = nav.parents(history.snapshot(tree, one)).select("class_id", F.col("parent_id").alias("before"))
-    b = nav.parents(history.snapshot(tree, two)).select("class_id", F.col("parent_id").alias("after"))
-    return a.join(b, "class_id").filter(~F.col("before").eqNullSafe(F.col("after")))
+    """(ontology, class_id, before, after): classes with another parent."""
+    a, b = (nav.parents(history.snapshot(tree, t)).withColumnRenamed("parent_id", n) for t, n in ((one, "before"), (two, "after")))
+    return a.join(b, ["ontology", "class_id"]).filter(~F.col("before").eqNullSafe(F.col("after")))
+
+
+def lca_agg(snap: DataFrame, members: DataFrame, group: str) -> DataFrame:
+    """(ontology, group, lca): the nearest class above (or at) all classes of each group of ``members(group, class_id)``.
+
+    It is that of the first in preorder and the last in postorder, so a group is two aggregates and one pair."""
+    key = [c for c in ("ontology", "class_id") if c in members.columns]
+    ends = members.select(group, *key).join(snap, key).groupBy("ontology", group).agg(F.min_by("class_id", "pre").alias("a"), F.max_by("class_id", "post").alias("b"))
+    found = nav.lca(snap, ends.select("ontology", "a", "b").distinct())
+    return ends.join(found, ["ontology", "a", "b"]).select("ontology", group, "lca")
+
+
+def ranked_classes(df: DataFrame, key: str, by: list) -> DataFrame:
+    """``df`` with its row number, ranks with and without gaps, quarter and relative rank inside each key."""
+    w = Window.partitionBy(key).orderBy(*by)
+    return df.withColumns({"row": F.row_number().over(w), "rank": F.rank().over(w), "dense": F.dense_rank().over(w), "quarter": F.ntile(4).over(w), "share": F.percent_rank().over(w)})
+
+
+def moving_sum(df: DataFrame, key: str, at_day: str, value: str, days: int) -> DataFrame:
+    """``df`` with the sum of a value over the last ``days`` days of its key, by a frame of days, not of rows."""
+    w = Window.partitionBy(key).orderBy(at_day).rangeBetween(1 - days, 0)
+    return df.withColumn("moving", F.sum(value).over(w))

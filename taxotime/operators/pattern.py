@@ -45,15 +45,27 @@ def _of(tree: DataFrame, nav: Nav) -> DataFrame:
 
 
 def _paths(tree: DataFrame, nav: Nav) -> DataFrame:
-    """Each version of the class with each version of the ancestors it reaches (itself too), while both last."""
+    """Each version of the class with each version of the ancestors it reaches (itself too), while both last.
+
+    The extent of the class's own versions, one row, comes first; its bounds on level, codes and time go to the scan that
+    looks for ancestors, so of a deep hierarchy only rows above the class's levels are compared with its versions.
+    """
     mine = _of(tree, nav)
-    x = F.broadcast(mine.filter(F.col("class_id") == nav.class_id).select(*[F.col(c).alias(f"x_{c}") for c in mine.columns]))  # the versions of one class
+    own = mine.filter(F.col("class_id") == nav.class_id)
+    far = own.agg(F.max("pre").alias("pre"), F.min("post").alias("post"), F.max("lev").alias("lev"), F.min("lev").alias("low"), F.min("valid_from").alias("f"), F.max("valid_to").alias("t")).first()
+    if far["pre"] is None:
+        far = {"pre": 0, "post": 0, "lev": 0, "low": 0, "f": "0001-01-01", "t": "0001-01-01"}
+    x = F.broadcast(own.select(*[F.col(c).alias(f"x_{c}") for c in mine.columns]))  # the versions of one class
     start, end = F.greatest("valid_from", "x_valid_from"), F.least("valid_to", "x_valid_to")
-    above = (F.col("pre") <= F.col("x_pre")) & (F.col("post") >= F.col("x_post")) & (F.col("ontology") == F.col("x_ontology"))
+    some = (F.col("lev") < far["lev"]) & (F.col("pre") < far["pre"]) & (F.col("post") > far["post"]) & (F.col("valid_from") < ts(far["t"])) & (F.col("valid_to") > ts(far["f"]))
+    if nav.depth is not None:
+        some &= F.col("lev") >= far["low"] - nav.depth
+    above = (F.col("pre") < F.col("x_pre")) & (F.col("post") > F.col("x_post")) & (F.col("ontology") == F.col("x_ontology"))
     if nav.depth is not None:
         above &= F.col("x_lev") - F.col("lev") <= nav.depth
-    both = mine.join(x, above & (start < end))
-    return both.withColumns({"p_from": start, "p_to": end, "steps": F.col("x_lev") - F.col("lev")})
+    up = mine.filter(some).join(x, above & (start < end)).withColumns({"p_from": start, "p_to": end, "steps": F.col("x_lev") - F.col("lev")})
+    self_ = own.select("*", *[F.col(c).alias(f"x_{c}") for c in mine.columns], F.col("valid_from").alias("p_from"), F.col("valid_to").alias("p_to"), F.lit(0).alias("steps"))
+    return up.unionByName(self_)
 
 
 def resolve_all(tree: DataFrame, pattern: Nav | str) -> DataFrame:
@@ -82,7 +94,9 @@ def to_pathset(tree: DataFrame, pattern: Nav | str, at=None, until=None) -> Data
     clustered by class and needs no codes of it.
     """
     nav = _nav(pattern)
-    p = _paths(tree.filter(valid_at(at)) if at is not None and until is None else tree, nav)
+    if at is not None:
+        tree = tree.filter(valid_at(at) if until is None else (F.col("valid_from") < ts(until)) & (F.col("valid_to") > ts(at)))
+    p = _paths(tree, nav)
     rows = p.select(F.lit(str(nav)).alias("pattern"), "ontology", "class_id", F.col("steps").cast("int").alias("steps"), F.col("p_from").alias("valid_from"), F.col("p_to").alias("valid_to"))
     if until is not None:
         rows = rows.withColumns({"valid_from": F.greatest("valid_from", ts(at)), "valid_to": F.least("valid_to", ts(until))})

@@ -10,6 +10,8 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .resources import parse_html
+
 
 @dataclass
 class Step:
@@ -140,11 +142,7 @@ def personalize(elements: DataFrame, qualified: DataFrame, path: str) -> DataFra
     return match(some, path).join(qualified.select("resource_id", "elem_id").distinct(), ["resource_id", "elem_id"], "left_semi")
 
 
-def stack_parents(rows: list[tuple[int, int]]) -> Iterator[int]:
-    """For (pre, post) in document order the index of each parent, by one stack."""
-    stack: list[tuple[int, int]] = []
-    for i, (_, post) in enumerate(rows):
-        while stack and stack[-1][1] < post:
-            stack.pop()
-        yield stack[-1][0] if stack else -1
-        stack.append((i, post))
+def holistic(pages: DataFrame, id_col: str, html_col: str, qualified: DataFrame, path: str) -> DataFrame:
+    """The twig in the resources that qualified by time and semantics; no other page is parsed."""
+    some = pages.join(qualified.select(F.col("resource_id").alias(id_col)).distinct(), id_col, "left_semi")
+    return match(parse_html(some, id_col, html_col), path)

@@ -1,7 +1,7 @@
 """Registered queries of the hierarchy engine and, where SQL can say them, independent DuckDB oracles.
 
-Oracles take post order from a second sort, ancestors from keys or parent chains, histories from a recursive query that
-steps from version to version; none uses the engine's replay or its closed forms.
+Oracles take post order from a second sort, ancestors from keys or paths, histories from a recursive query over paths that
+steps from version to version (``oracles``); none uses the engine's replay, its closed forms or its rectangles.
 """
 
 from __future__ import annotations
@@ -13,7 +13,9 @@ from pyspark.sql import functions as F
 
 from ..functions import nav, timeline
 from ..operators import baseline, bitemporal, constraint, cost, dag, encode, evolve, history, ops, pattern, query, resources, twig
+from ..sources import layout, store
 from ..sources.io import read_table
+from . import oracles as O
 from . import workloads as W
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -44,80 +46,12 @@ def dated(tree: DataFrame) -> DataFrame:
     return tree.select("class_id", "pre", "post", F.col("lev").cast("int").alias("lev"), day("valid_from").alias("valid_from"), day("valid_to").alias("valid_to"))
 
 
-# --- SQL pieces ---------------------------------------------------------------------------------------------------
-
-_SMALL = """
-  SELECT 'W' AS class_id, CAST(NULL AS VARCHAR) AS parent_id, '0' AS path
-  UNION ALL SELECT 'R' || r_regionkey, 'W', '0/' || lpad(r_regionkey::VARCHAR, 10, '0') FROM region
-  UNION ALL SELECT 'N' || n_nationkey, 'R' || n_regionkey, '0/' || lpad(n_regionkey::VARCHAR, 10, '0') || '/' || lpad(n_nationkey::VARCHAR, 10, '0') FROM nation"""
-_BELOW = """
-  UNION ALL SELECT '{p}' || {k}, 'N' || n_nationkey, '0/' || lpad(n_regionkey::VARCHAR, 10, '0') || '/' || lpad(n_nationkey::VARCHAR, 10, '0') || '/' || lpad({k}::VARCHAR, 10, '0')
-  FROM {t} JOIN nation ON {n} = n_nationkey"""
-_GEO = _SMALL + _BELOW.format(p="C", k="c_custkey", t="customer", n="c_nationkey")
-_SUP = _SMALL + _BELOW.format(p="S", k="s_suppkey", t="supplier", n="s_nationkey")
-_PRODUCT = """
-  SELECT 'ALL' AS class_id, CAST(NULL AS VARCHAR) AS parent_id, '0' AS path
-  UNION ALL SELECT DISTINCT 'T:' || p_type, 'ALL', '0/' || rpad(p_type, 40, ' ') FROM part
-  UNION ALL SELECT DISTINCT 'B:' || p_type || ':' || p_brand, 'T:' || p_type, '0/' || rpad(p_type, 40, ' ') || '/' || rpad(p_brand, 20, ' ') FROM part
-  UNION ALL SELECT 'P' || p_partkey, 'B:' || p_type || ':' || p_brand, '0/' || rpad(p_type, 40, ' ') || '/' || rpad(p_brand, 20, ' ') || '/' || lpad(p_partkey::VARCHAR, 10, '0') FROM part"""
-
-
-def coded_sql(paths: str) -> str:
-    return f"""SELECT class_id, row_number() OVER (ORDER BY path) AS pre, row_number() OVER (ORDER BY path || '~') AS post,
-      CAST(length(path) - length(replace(path, '/', '')) + 1 AS INTEGER) AS lev FROM ({paths})"""
-
-
-def log_sql(nations: bool = False, shifted: bool = False) -> str:
-    at = "TIMESTAMP '1995-01-01' + to_days(CAST(floor(date_diff('second', TIMESTAMP '2024-01-01', ts) * 80 / 86400) AS INTEGER))"
-    if shifted:
-        at = f"greatest({at} + to_days(CAST((event_id % 7 - 3) * 30 AS INTEGER)), TIMESTAMP '1995-01-01')"
-    target = "'N' || (user_id % 25)" if nations else "'C' || user_id"
-    return f"""SELECT event_id AS seq, CASE event_type WHEN 'signup' THEN 'under' WHEN 'purchase' THEN 'over' ELSE 'delete' END AS op,
-      CASE event_type WHEN 'signup' THEN 'N' || (user_id % 25) ELSE {target} END AS target,
-      CASE event_type WHEN 'signup' THEN 'S' || event_id WHEN 'purchase' THEN 'G' || event_id END AS new_id, {at} AS tm
-    FROM events WHERE event_id % (SELECT greatest(1, count(*) // 400) FROM events) = 0 AND event_type IN ('signup', 'purchase', 'error')"""
-
-
-#: One step of a change on rows s (codes) with target codes p, q, l; x tells the row that comes in.
-_NEW_PRE = """CASE WHEN p IS NULL THEN pre WHEN x = 1 THEN CASE op WHEN 'under' THEN q + l ELSE p END
-   WHEN op = 'under' AND post > q AND pre > p THEN pre + 1 WHEN op = 'over' AND pre >= p THEN pre + 1 WHEN op = 'delete' AND pre > p THEN pre - 1 ELSE pre END"""
-_NEW_POST = """CASE WHEN p IS NULL THEN post WHEN x = 1 THEN CASE op WHEN 'under' THEN q ELSE q + 1 END
-   WHEN op = 'under' AND post >= q THEN post + 1 WHEN op = 'over' AND post > q THEN post + 1 WHEN op = 'delete' AND post > q THEN post - 1 ELSE post END"""
-_NEW_LEV = """CASE WHEN p IS NULL THEN lev WHEN x = 1 THEN CASE op WHEN 'under' THEN l + 1 ELSE l END
-   WHEN op = 'over' AND pre >= p AND post <= q THEN lev + 1 WHEN op = 'delete' AND pre > p AND post < q THEN lev - 1 ELSE lev END"""
-
-
-def history_sql(paths: str, nations: bool = False, extra: str = "") -> str:
-    """CTEs: st (versions by number of changes), ver (versions of different time), rows_of (class rows a version), hist."""
-    return f"""WITH RECURSIVE base AS ({coded_sql(paths)}),
-    log AS (SELECT row_number() OVER (ORDER BY tm, seq) AS k, * FROM ({log_sql(nations)}) {extra}),
-    st AS (
-      SELECT CAST(0 AS BIGINT) AS k, class_id, CAST(pre AS BIGINT) AS pre, CAST(post AS BIGINT) AS post, CAST(lev AS BIGINT) AS lev FROM base
-      UNION ALL
-      SELECT z.k + 1, CASE WHEN x = 1 THEN new_id ELSE class_id END, {_NEW_PRE}, {_NEW_POST}, {_NEW_LEV}
-      FROM (SELECT s.*, g.op, g.target, g.new_id, max(CASE WHEN s.class_id = g.target THEN s.pre END) OVER () AS p,
-              max(CASE WHEN s.class_id = g.target THEN s.post END) OVER () AS q, max(CASE WHEN s.class_id = g.target THEN s.lev END) OVER () AS l
-            FROM st s JOIN log g ON g.k = s.k + 1) z, (VALUES (0), (1)) f(x)
-      WHERE (x = 0 AND (p IS NULL OR op <> 'delete' OR class_id <> target)) OR (x = 1 AND p IS NOT NULL AND op <> 'delete' AND class_id = target)),
-    ver AS (SELECT row_number() OVER (ORDER BY tm) AS i, k, tm, lead(tm, 1, TIMESTAMP '9999-12-31') OVER (ORDER BY tm) AS nxt
-      FROM (SELECT tm, max(k) AS k FROM (SELECT 0 AS k, TIMESTAMP '1995-01-01' AS tm UNION ALL SELECT k, tm FROM log) GROUP BY tm)),
-    rows_of AS (SELECT i, tm, nxt, class_id, pre, post, lev FROM ver JOIN st USING (k)),
-    hist AS (SELECT class_id, pre, post, lev, min(tm) AS vf, max(nxt) AS vt FROM
-      (SELECT *, i - row_number() OVER (PARTITION BY class_id, pre, post, lev ORDER BY i) AS g FROM rows_of) GROUP BY class_id, pre, post, lev, g)"""
-
-
-_DATED = "CAST(lev AS INTEGER) AS lev, strftime(vf, '%Y-%m-%d') AS valid_from, strftime(vt, '%Y-%m-%d') AS valid_to"
-_DOSSIER = """(SELECT resource_id, row_number() OVER (PARTITION BY resource_id ORDER BY vf, o) AS version, vf, vt, class_id FROM
-   (SELECT o_custkey AS resource_id, o_orderkey AS o, o_orderdate AS vf, lead(o_orderdate, 1, TIMESTAMP '9999-12-31') OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey) AS vt,
-      CASE o_orderkey % 10 WHEN 7 THEN 'N' || n_nationkey WHEN 8 THEN 'R' || n_regionkey WHEN 9 THEN 'W' ELSE 'C' || o_custkey END AS class_id
-    FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey))"""
-
-
-def literal(names: str, rows: list[tuple]) -> str:
-    def one(v) -> str:
-        return "NULL" if v is None else str(v).upper() if isinstance(v, bool) else f"'{v}'" if isinstance(v, str) else str(v)
-
-    return f"SELECT * FROM (VALUES {', '.join('(' + ', '.join(map(one, r)) + ')' for r in rows)}) t({names})"
+_SMALL, _GEO, _SUP, _PRODUCT, _DATED, _DOSSIER, _SHIP = O.SMALL, O.GEO, O.SUP, O.PRODUCT, O.DATED, O.DOSSIER, O.SHIP
+coded_sql, literal, on_path = O.coded, O.literal, O.on_path
+
+
+def history_sql(paths: str, nations: bool = False) -> str:
+    return O.history(paths, O.log(nations=nations))
 
 
 # --- codes and navigation -----------------------------------------------------------------------------------------
@@ -183,7 +117,7 @@ def lca_pairs(spark, d):
     follow = c.select((F.col("c_custkey") - 1).alias("c_custkey"))
     p = c.join(follow, "c_custkey").select(F.concat(F.lit("C"), "c_custkey").alias("a"), F.concat(F.lit("C"), F.col("c_custkey") + 1).alias("b"))
     inner = W.geo(spark, d)
-    return nav.lca(inner, p)
+    return nav.lca(inner, p).select("a", "b", "lca")
 
 
 # --- the worked example -------------------------------------------------------------------------------------------
@@ -267,20 +201,20 @@ def depth_clamp(spark, d):
     return out
 
 
-@register("ex_inheritance", literal("elem_id, version, classes, valid_from, valid_to", [("guide", 1, "B", _DAYS[1], _DAYS[2]), ("guide", 2, "C", _DAYS[2], _DAYS[4]), ("guide/part", 1, "C,G", _DAYS[2], _DAYS[4])]))
+@register("ex_inheritance", literal("elem_id, version, classes, valid_from, valid_to", [("handbook", 1, "B", _DAYS[1], _DAYS[2]), ("handbook", 2, "C", _DAYS[2], _DAYS[4]), ("handbook/annex", 1, "C,G", _DAYS[2], _DAYS[4])]))
 def ex_inheritance(spark, d):
     return W.example_effective(spark).select("elem_id", "version", F.array_join(F.sort_array("classes"), ",").alias("classes"), day("valid_from").alias("valid_from"), day("valid_to").alias("valid_to"))
 
 
 @register("ex_plane", "SELECT elem_id, version, class_id, CAST(pre AS BIGINT) AS pre, CAST(post AS BIGINT) AS post, inside, valid_from FROM (" + literal("elem_id, version, class_id, pre, post, inside, valid_from", [
-    ("guide", 1, "B", 2, 1, False, _DAYS[1]), ("guide", 2, "C", 4, 4, True, _DAYS[2]), ("guide", 2, "C", 3, 3, True, _DAYS[3]), ("guide/part", 1, "C", 4, 4, True, _DAYS[2]),
-    ("guide/part", 1, "C", 3, 3, True, _DAYS[3]), ("guide/part", 1, "G", 8, 6, False, _DAYS[2]), ("guide/part", 1, "G", 7, 5, False, _DAYS[3])]) + ")")
+    ("handbook", 1, "B", 2, 1, False, _DAYS[1]), ("handbook", 2, "C", 4, 4, True, _DAYS[2]), ("handbook", 2, "C", 3, 3, True, _DAYS[3]), ("handbook/annex", 1, "C", 4, 4, True, _DAYS[2]),
+    ("handbook/annex", 1, "C", 3, 3, True, _DAYS[3]), ("handbook/annex", 1, "G", 8, 6, False, _DAYS[2]), ("handbook/annex", 1, "G", 7, 5, False, _DAYS[3])]) + ")")
 def ex_plane(spark, d):
     p = query.plane(W.example_index(spark), W.example_history(spark), "D:2")
     return p.select("elem_id", "version", "class_id", "pre", "post", "inside", day("valid_from").alias("valid_from"))
 
 
-@register("ex_personalize", literal("as_of, elem_id, version", [(t, e, v) for t in ("2002-01-01", "2002-07-01", "2003-01-01", "2004-01-01") for e, v in (("guide", 2), ("guide/part", 1))]))
+@register("ex_personalize", literal("as_of, elem_id, version", [(t, e, v) for t in ("2002-01-01", "2002-07-01", "2003-01-01", "2004-01-01") for e, v in (("handbook", 2), ("handbook/annex", 1))]))
 def ex_personalize(spark, d):
     """At boundaries and between: nothing before the second version, then it and its part."""
     tree, index, out = W.example_history(spark), W.example_index(spark), None
@@ -300,37 +234,15 @@ def history_events_small(spark, d):
 
 @register("history_events_geo", history_sql(_GEO) + f" SELECT class_id, pre, post, {_DATED} FROM hist")
 def history_events_geo(spark, d):
-    return dated(W.geo_history(spark, d))
+    return dated(W.geo_replay(spark, d))
 
 
 def retro_history_sql(extra: str = "") -> str:
-    """The whole relation carried from change to change in order of arrival, each cutting or replacing what it overlaps."""
-    return f"""WITH RECURSIVE base AS ({coded_sql(_SMALL)}),
-    log AS (SELECT row_number() OVER (ORDER BY seq) AS k, * FROM ({log_sql(True, True)}) {extra}),
-    st AS (
-      SELECT CAST(0 AS BIGINT) AS k, class_id, CAST(pre AS BIGINT) AS pre, CAST(post AS BIGINT) AS post, CAST(lev AS BIGINT) AS lev, TIMESTAMP '1995-01-01' AS vf, TIMESTAMP '9999-12-31' AS vt FROM base
-      UNION ALL
-      SELECT z.k + 1, CASE WHEN x = 1 THEN new_id ELSE class_id END,
-        CASE WHEN x = 2 OR NOT act THEN pre ELSE {_NEW_PRE} END, CASE WHEN x = 2 OR NOT act THEN post ELSE {_NEW_POST} END, CASE WHEN x = 2 OR NOT act THEN lev ELSE {_NEW_LEV} END,
-        CASE WHEN x = 2 OR NOT act OR p IS NULL THEN vf ELSE tm END, CASE WHEN NOT act OR p IS NULL THEN vt WHEN x = 2 THEN tm ELSE TIMESTAMP '9999-12-31' END
-      FROM (SELECT s.*, g.op, g.target, g.new_id, g.tm, (s.vf <= g.tm AND g.tm < s.vt) AS act,
-          max(CASE WHEN s.class_id = g.target AND s.vf <= g.tm AND g.tm < s.vt THEN s.pre END) OVER () AS p,
-          max(CASE WHEN s.class_id = g.target AND s.vf <= g.tm AND g.tm < s.vt THEN s.post END) OVER () AS q,
-          max(CASE WHEN s.class_id = g.target AND s.vf <= g.tm AND g.tm < s.vt THEN s.lev END) OVER () AS l
-        FROM st s JOIN log g ON g.k = s.k + 1) z, (VALUES (0), (1), (2)) f(x)
-      WHERE CASE WHEN p IS NULL THEN x = 0
-                 WHEN x = 0 THEN (NOT act AND vt <= tm) OR (act AND NOT (op = 'delete' AND class_id = target))
-                 WHEN x = 1 THEN act AND op <> 'delete' AND class_id = target
-                 ELSE act AND vf < tm END),
-    fin AS (SELECT class_id, pre, post, lev, vf, vt FROM st WHERE k = (SELECT max(k) FROM st) AND vf < vt),
-    marked AS (SELECT *, CASE WHEN vf <= max(vt) OVER (PARTITION BY class_id, pre, post, lev ORDER BY vf ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) THEN 0 ELSE 1 END AS fresh FROM fin),
-    isl AS (SELECT *, sum(fresh) OVER (PARTITION BY class_id, pre, post, lev ORDER BY vf) AS g FROM marked),
-    hist AS (SELECT class_id, pre, post, lev, min(vf) AS vf, max(vt) AS vt FROM isl GROUP BY class_id, pre, post, lev, g)"""
+    return O.retro(O.SMALL, True, extra)
 
 
 def _retro(spark: SparkSession, d: str, log: DataFrame | None = None) -> DataFrame:
-    log = W.log(spark, d, only_nations=True, shifted=True) if log is None else log
-    return history.coalesced(history.replay(history.load_initial(W.small(spark, d), W.START), log, "overwrite_future", "skip"))
+    return W.retro_history(spark, d, log, only_nations=True)
 
 
 @register("history_retro", retro_history_sql() + f" SELECT class_id, pre, post, {_DATED} FROM hist")
@@ -340,12 +252,12 @@ def history_retro(spark, d):
 
 @register("snapshot_geo", history_sql(_GEO) + f" SELECT class_id, pre, post, CAST(lev AS INTEGER) AS lev FROM hist WHERE vf <= TIMESTAMP '{AT}' AND TIMESTAMP '{AT}' < vt")
 def snapshot_geo(spark, d):
-    return codes(history.snapshot(W.geo_history(spark, d), AT))
+    return codes(history.snapshot(W.geo_history(spark, d, AT), AT))
 
 
-@register("current_geo", history_sql(_GEO) + " SELECT class_id, pre, post, CAST(lev AS INTEGER) AS lev FROM st WHERE k = (SELECT max(k) FROM st)")
+@register("current_geo", history_sql(_GEO) + " SELECT class_id, pre, post, CAST(lev AS INTEGER) AS lev FROM rows_of WHERE i = (SELECT max(i) FROM ver)")
 def current_geo(spark, d):
-    return codes(history.current(W.geo_history(spark, d)))
+    return codes(layout.read_current(spark, W.geo_path(spark, d)))
 
 
 @register("versions_geo", history_sql(_GEO) + """, pts AS (SELECT DISTINCT vf AS t FROM hist UNION SELECT DISTINCT vt FROM hist)
@@ -358,7 +270,7 @@ def versions_geo(spark, d):
   SELECT coalesce(a.class_id, b.class_id) AS class_id, CASE WHEN a.class_id IS NULL THEN 'added' WHEN b.class_id IS NULL THEN 'removed' ELSE 'recoded' END AS change
   FROM a FULL JOIN b ON a.class_id = b.class_id WHERE a.class_id IS NULL OR b.class_id IS NULL OR (a.pre, a.post, a.lev) <> (b.pre, b.post, b.lev)""")
 def diff_geo(spark, d):
-    return history.diff(W.geo_history(spark, d), "1996-01-01", AT)
+    return history.diff(W.geo_history(spark, d), "1996-01-01", AT).select("class_id", "change")
 
 
 @register("sharing", history_sql(_GEO) + ", p AS (SELECT vf AS tm FROM hist UNION SELECT vt FROM hist) SELECT (SELECT count(*) FROM ver WHERE tm IN (SELECT tm FROM p)) AS versions, (SELECT count(*) FROM hist) AS shared_rows, (SELECT count(*) FROM rows_of WHERE tm IN (SELECT tm FROM p)) AS copied_rows")
@@ -373,10 +285,10 @@ def classify_overlap(spark, d):
 
 @register("violations_geo", "SELECT '' AS rule, '' AS class_id WHERE false")
 def violations_geo(spark, d):
-    return history.violations(W.small_history(spark, d)).select("rule", "class_id")
+    return history.violations(W.forest_history(spark, d)).select("rule", "class_id")
 
 
-@register("bitemporal_asof", retro_history_sql("WHERE seq <= (SELECT median(seq) FROM (" + log_sql(True, True) + "))") + f" SELECT class_id, pre, post, {_DATED} FROM hist")
+@register("bitemporal_asof", retro_history_sql("WHERE seq <= (SELECT median(seq) FROM (" + O.log("geo", True, True) + "))") + f" SELECT class_id, pre, post, {_DATED} FROM hist")
 def bitemporal_asof(spark, d):
     """What was believed before the second half of the log came in, asked after it did."""
     log = W.log(spark, d, only_nations=True, shifted=True)
@@ -388,17 +300,8 @@ def bitemporal_asof(spark, d):
 
 # --- patterns and queries -----------------------------------------------------------------------------------------
 
-_ON_PATH = """, x AS (SELECT * FROM rows_of WHERE class_id = '{c}'),
-  up AS (SELECT x.i, x.tm, x.nxt, r.class_id, x.lev - r.lev AS steps FROM x JOIN rows_of r ON r.i = x.i AND r.pre <= x.pre AND r.post >= x.post WHERE x.lev - r.lev <= {n}),
-  path AS (SELECT class_id, steps, min(tm) AS vf, max(nxt) AS vt FROM (SELECT *, i - row_number() OVER (PARTITION BY class_id, steps ORDER BY i) AS g FROM up) GROUP BY class_id, steps, g)"""
-
-
-def on_path(class_id: str, depth: int = 99) -> str:
-    return history_sql(_GEO) + _ON_PATH.format(c=class_id, n=depth)
-
-
 @register("pattern_nation_all", history_sql(_GEO) + """, x AS (SELECT * FROM rows_of WHERE class_id = 'N3'),
-  r AS (SELECT x.i, x.tm, x.nxt, x.pre AS pre_hi, x.post AS post_lo, y.class_id AS cy, y.pre AS pre_lo, y.post AS post_hi FROM x JOIN rows_of y ON y.i = x.i AND y.pre <= x.pre AND y.post >= x.post AND y.lev = greatest(x.lev - 1, 1)),
+  r AS (SELECT x.i, x.tm, x.nxt, x.pre AS pre_hi, x.post AS post_lo, y.class_id AS cy, y.pre AS pre_lo, y.post AS post_hi FROM x JOIN rows_of y ON y.i = x.i AND starts_with(x.path || '/', y.path || '/') AND y.lev = greatest(x.lev - 1, 1)),
   g AS (SELECT *, i - row_number() OVER (PARTITION BY cy, pre_lo, pre_hi, post_lo, post_hi ORDER BY i) AS g FROM r)
   SELECT cy, pre_lo, pre_hi, post_lo, post_hi, strftime(min(tm), '%Y-%m-%d') AS valid_from, strftime(max(nxt), '%Y-%m-%d') AS valid_to FROM g GROUP BY cy, pre_lo, pre_hi, post_lo, post_hi, g""")
 def pattern_nation_all(spark, d):
@@ -413,12 +316,12 @@ def pattern_paths(spark, d):
     return p.select("class_id", "steps", day("valid_from").alias("valid_from"), day("valid_to").alias("valid_to"))
 
 
-@register("pattern_sweep", history_sql(_GEO) + f""", s AS (SELECT * FROM hist WHERE vf <= TIMESTAMP '{AT}' AND TIMESTAMP '{AT}' < vt)
-  SELECT x.class_id, CAST(d.depth AS INTEGER) AS depth, count(*) AS classes FROM s x JOIN s y ON y.pre <= x.pre AND y.post >= x.post, (VALUES (0), (1), (2)) d(depth)
+@register("pattern_sweep", history_sql(_GEO) + f""", s AS (SELECT * FROM rows_of WHERE tm <= TIMESTAMP '{AT}' AND TIMESTAMP '{AT}' < nxt)
+  SELECT x.class_id, CAST(d.depth AS INTEGER) AS depth, count(*) AS classes FROM s x JOIN s y ON starts_with(x.path || '/', y.path || '/'), (VALUES (0), (1), (2)) d(depth)
   WHERE x.class_id LIKE 'N%' AND x.lev - y.lev <= d.depth GROUP BY 1, 2""")
 def pattern_sweep(spark, d):
     """All nations at three depths in one join: patterns are rows here."""
-    snap = history.snapshot(W.geo_history(spark, d), AT)
+    snap = history.snapshot(W.geo_history(spark, d, AT), AT)
     x = snap.filter(F.col("class_id").startswith("N")).select(F.col("class_id").alias("cx"), F.col("pre").alias("p"), F.col("post").alias("q"), F.col("lev").alias("l"), F.explode(F.array(*map(F.lit, (0, 1, 2)))).alias("depth"))
     up = snap.join(F.broadcast(x), (F.col("pre") <= F.col("p")) & (F.col("post") >= F.col("q")) & (F.col("l") - F.col("lev") <= F.col("depth")))  # 75 patterns
     return up.groupBy(F.col("cx").alias("class_id"), "depth").agg(F.count(F.lit(1)).alias("classes"))
@@ -433,17 +336,17 @@ def _answers(df: DataFrame) -> DataFrame:
 
 @register("personalize_region", on_path("N3", 1) + " " + _QUALIFY)
 def personalize_region(spark, d):
-    return _answers(query.personalize(W.dossiers(spark, d), W.geo_history(spark, d), "geo/N3:1", AT, mode="region"))
+    return _answers(query.personalize(W.dossier_index(spark, d), W.geo_history(spark, d, AT), "geo/N3:1", AT, mode="region"))
 
 
 @register("personalize_paths", on_path("C7", 2) + " " + _QUALIFY)
 def personalize_paths(spark, d):
-    return _answers(query.personalize(W.dossiers(spark, d), W.geo_history(spark, d), "geo/C7:2", AT, mode="paths"))
+    return _answers(query.personalize(W.dossier_index(spark, d), W.geo_history(spark, d, AT), "geo/C7:2", AT, mode="paths"))
 
 
 @register("request_text", on_path("N3", 1) + " " + _QUALIFY)
 def request_text(spark, d):
-    return _answers(query.request(W.dossiers(spark, d), W.geo_history(spark, d), f"applicable geo/N3:1; valid {AT}"))
+    return _answers(query.request(W.dossier_index(spark, d), W.geo_history(spark, d, AT), f"applicable geo/N3:1; valid {AT}"))
 
 
 @register("personalize_interval", on_path("N3", 1) + f""", hit AS (SELECT r.resource_id, r.version, greatest(r.vf, p.vf, TIMESTAMP '1997-01-01') AS f, least(r.vt, p.vt, TIMESTAMP '1999-01-01') AS t FROM {_DOSSIER} r JOIN path p ON p.class_id = r.class_id WHERE r.vf < r.vt),
@@ -451,7 +354,7 @@ def request_text(spark, d):
   s AS (SELECT *, sum(fresh) OVER (PARTITION BY resource_id, version ORDER BY f, t ROWS UNBOUNDED PRECEDING) AS g FROM m)
   SELECT resource_id, CAST(version AS INTEGER) AS version, strftime(min(f), '%Y-%m-%d') AS valid_from, strftime(max(t), '%Y-%m-%d') AS valid_to FROM s GROUP BY resource_id, version, g""")
 def personalize_interval(spark, d):
-    r = query.personalize_interval(W.dossiers(spark, d), W.geo_history(spark, d), "geo/N3:1", "1997-01-01", "1999-01-01")
+    r = query.personalize_interval(W.dossier_index(spark, d), W.geo_history(spark, d, "1997-01-01", "1999-01-01"), "geo/N3:1", "1997-01-01", "1999-01-01")
     return r.select("resource_id", F.col("version").cast("int").alias("version"), day("valid_from").alias("valid_from"), day("valid_to").alias("valid_to"))
 
 
@@ -473,12 +376,13 @@ _SHIP = """(SELECT DISTINCT resource_id, version, vf, vt, product, sup FROM (SEL
 
 
 def _two(spark: SparkSession, d: str) -> DataFrame:
-    """Products and suppliers as two hierarchies in one relation."""
-    return history.load_initial(W.products(spark, d).unionByName(W.suppliers(spark, d)), "1990-01-01")
+    """Products and suppliers as two hierarchies in one relation, stored."""
+    tree = lambda: history.load_initial(W.products(spark, d).unionByName(W.suppliers(spark, d)), "1990-01-01")
+    return layout.read_history(spark, store.kept(spark, d, "two-hierarchies", lambda path: layout.write_history(tree(), path)), "1996-06-01")
 
 
 def _shipping(spark, d, expr, **how):
-    return query.personalize(W.shipments(spark, d), _two(spark, d), expr, "1996-06-01", **how).select("resource_id", F.col("version").cast("int").alias("version"))
+    return query.personalize(W.shipment_index(spark, d), _two(spark, d), expr, "1996-06-01", **how).select("resource_id", F.col("version").cast("int").alias("version"))
 
 
 def _supplier_path(i: int) -> str:
@@ -532,13 +436,27 @@ def text_personalize(spark, d):
 
 @register("benchmark_text", "SELECT DISTINCT doc_id AS resource_id FROM documents, benchmark WHERE contains(documents.text, benchmark.text)")
 def benchmark_text(spark, d):
-    """Documents with a passage of the benchmark, word for word; its passages are few and sent out if they are."""
-    b = read_table(spark, d, "benchmark", "text").filter("text is not null").select(F.col("text").alias("p"))
-    docs = read_table(spark, d, "documents", "doc_id", "text")
-    return docs.join(query._sized(b), F.contains("text", F.col("p"))).select(F.col("doc_id").alias("resource_id")).distinct()
-
-
-@register("inherit_turns", """WITH c AS (SELECT DISTINCT ON (conv_id, turn) conv_id, turn, role FROM conversations WHERE conv_id IS NOT NULL AND turn IS NOT NULL)
+    """Documents with a passage of the benchmark, word for word.
+
+    A passage's third to fifth words stand whole in any text that holds it, so their hash joins passages and documents; what
+    meets is compared as text. Passages of fewer words, which have no such anchor, are looked for in every text, one by one.
+    """
+    words = lambda c: F.split(c, r"\s+")
+    b = read_table(spark, d, "benchmark", "item_id", "text").filter("text is not null").select("item_id", F.col("text").alias("p"), words("text").alias("w"))
+    docs = read_table(spark, d, "documents", "doc_id", "text").filter("text is not null")
+    anchors = b.filter(F.size("w") >= 6).select("item_id", F.xxhash64(F.slice("w", 3, 3)).alias("h"))
+    runs = F.transform(F.sequence(F.lit(1), F.greatest(F.size("w") - 2, F.lit(1))), lambda k: F.xxhash64(F.slice("w", k, 3)))
+    met = docs.select("doc_id", words("text").alias("w")).select("doc_id", F.explode(F.array_distinct(runs)).alias("h")).join(anchors, "h").select("doc_id", "item_id").distinct()
+    long = met.join(docs, "doc_id").join(b.select("item_id", "p"), "item_id").filter(F.contains("text", F.col("p"))).select("doc_id")
+    short = [r["p"] for r in b.filter(F.size("w") < 6).select("p").distinct().toLocalIterator()]
+    test = F.lit(False)
+    for p in short:
+        test |= F.contains("text", F.lit(p))
+    found = long.unionByName(docs.filter(test).select("doc_id")) if short else long
+    return found.select(F.col("doc_id").alias("resource_id")).distinct()
+
+
+@register("inherit_turns", """WITH c AS (SELECT * FROM """ + O.TURNS + """)
   SELECT conv_id AS resource_id, 't' || turn AS elem_id, CASE role WHEN 'system' THEN 'R' || (conv_id % 5) WHEN 'assistant' THEN
       CASE WHEN conv_id % 25 = (conv_id + turn) % 25 THEN 'N' || (conv_id % 25) ELSE array_to_string(list_sort(['N' || (conv_id % 25), 'N' || ((conv_id + turn) % 25)]), ',') END ELSE 'N' || (conv_id % 25) END AS classes,
     strftime(TIMESTAMP '1995-01-01' + to_days(CAST(conv_id * 37 % 2400 AS INTEGER)), '%Y-%m-%d') AS valid_from FROM c""")
@@ -547,10 +465,12 @@ def inherit_turns(spark, d):
     return e.select("resource_id", "elem_id", F.array_join(F.sort_array("classes"), ",").alias("classes"), day("valid_from").alias("valid_from"))
 
 
-@register("assemble_conv", "SELECT conv_id AS resource_id, count(DISTINCT turn) + 1 AS n, 'conv' AS first FROM conversations WHERE conv_id IS NOT NULL AND turn IS NOT NULL GROUP BY conv_id")
+@register("assemble_conv", f"""SELECT conv_id AS resource_id, count(*) + 1 AS n, '1conv,' || string_agg('2t' || turn, ',' ORDER BY turn) AS elements, CAST(sum(coalesce(length(text), 0)) AS BIGINT) AS chars FROM {O.TURNS} GROUP BY conv_id""")
 def assemble_conv(spark, d):
     a = resources.assemble(resources.inherited(W.turns(spark, d)))
-    return a.select("resource_id", F.size("elements").cast("bigint").alias("n"), F.col("elements")[0]["elem_id"].alias("first"))
+    told = F.array_join(F.transform("elements", lambda x: F.concat(x["elem_lev"].cast("string"), x["elem_id"])), ",")
+    chars = F.aggregate("elements", F.lit(0).cast("bigint"), lambda n, x: n + F.coalesce(F.length(x["content"]), F.lit(0)))
+    return a.select("resource_id", F.size("elements").cast("bigint").alias("n"), told.alias("elements"), chars.alias("chars"))
 
 
 @register("html_elements")
@@ -578,21 +498,23 @@ def text_path(spark, d):
 
 
 @register("direct_code_propagation", history_sql(_GEO) + f""", refs AS (SELECT class_id, count(*) AS refs FROM {_DOSSIER} WHERE vf < vt GROUP BY class_id),
-  ch AS (SELECT a.k + 1 AS k, a.class_id FROM st a JOIN st b ON b.k = a.k + 1 AND b.class_id = a.class_id AND b.pre <> a.pre),
+  sc AS (SELECT k, class_id, row_number() OVER (PARTITION BY k ORDER BY path) AS pre FROM st),
+  ch AS (SELECT a.k + 1 AS k, a.class_id FROM sc a JOIN sc b ON b.k = a.k + 1 AND b.class_id = a.class_id AND b.pre <> a.pre),
   n AS (SELECT g.op, ch.k, count(*) AS moved, coalesce(sum(refs), 0) AS direct FROM ch JOIN log g ON g.k = ch.k LEFT JOIN refs USING (class_id) GROUP BY g.op, ch.k)
   SELECT op, count(*) AS changes, CAST(sum(moved) AS BIGINT) AS classes_moved, CAST(sum(direct) AS BIGINT) AS direct_rows, CAST(0 AS BIGINT) AS indirect_rows FROM n GROUP BY op""")
 def direct_code_propagation(spark, d):
     base = history.load_initial(W.geo(spark, d), W.START)
-    return cost.propagation(W.dossiers(spark, d), base, W.log(spark, d))
+    return cost.propagation(W.dossier_index(spark, d), base, W.log(spark, d))
 
 
 @register("consolidated_error", history_sql(_GEO) + f""", lastv AS (SELECT max(i) AS m FROM ver),
-  now AS (SELECT r.class_id FROM rows_of r JOIN lastv ON r.i = m JOIN rows_of x ON x.i = m AND x.class_id = 'C7' AND r.pre <= x.pre AND r.post >= x.post),
-  past AS (SELECT r.class_id FROM rows_of x JOIN rows_of r ON r.i = x.i AND r.pre <= x.pre AND r.post >= x.post WHERE x.class_id = 'C7' AND x.tm <= TIMESTAMP '{AT}' AND TIMESTAMP '{AT}' < x.nxt),
+  now AS (SELECT r.class_id FROM rows_of r JOIN lastv ON r.i = m JOIN rows_of x ON x.i = m AND x.class_id = 'C7' AND starts_with(x.path || '/', r.path || '/')),
+  past AS (SELECT r.class_id FROM rows_of x JOIN rows_of r ON r.i = x.i AND starts_with(x.path || '/', r.path || '/') WHERE x.class_id = 'C7' AND x.tm <= TIMESTAMP '{AT}' AND TIMESTAMP '{AT}' < x.nxt),
   v AS (SELECT resource_id, version, class_id IN (SELECT class_id FROM past) AS a, class_id IN (SELECT class_id FROM now) AS b FROM {_DOSSIER} WHERE vf <= TIMESTAMP '{AT}' AND TIMESTAMP '{AT}' < vt)
-  SELECT count(*) FILTER (a AND b) AS tp, count(*) FILTER (b AND NOT a) AS fp, count(*) FILTER (a AND NOT b) AS fn FROM v""")
+  SELECT *, CASE WHEN tp + fp = 0 THEN 1.0 ELSE round(tp / (tp + fp), 6) END AS precision, CASE WHEN tp + fn = 0 THEN 1.0 ELSE round(tp / (tp + fn), 6) END AS recall FROM
+  (SELECT count(*) FILTER (a AND b) AS tp, count(*) FILTER (b AND NOT a) AS fp, count(*) FILTER (a AND NOT b) AS fn FROM v)""")
 def consolidated_error(spark, d):
-    tree, index = W.geo_history(spark, d), W.dossiers(spark, d)
+    tree, index = W.geo_history(spark, d), W.dossier_index(spark, d)
     return cost.consistency(query.personalize(index, tree, "geo/C7", AT), baseline.consolidated_only(index, tree, "geo/C7", AT), query.KEY)
 
 
@@ -600,7 +522,7 @@ def consolidated_error(spark, d):
     WHERE r.vf <= TIMESTAMP '{AT}' AND TIMESTAMP '{AT}' < r.vt GROUP BY 1, 2)
   SELECT CAST(d AS INTEGER) AS depth, (SELECT count(*) FROM v WHERE d < 0 OR steps <= d) AS answers FROM (VALUES (0), (1), (2), (-1)) t(d)""")
 def depth_curve(spark, d):
-    return cost.depth_curve(W.dossiers(spark, d), W.geo_history(spark, d), "C7", AT)
+    return cost.depth_curve(W.dossier_index(spark, d), W.geo_history(spark, d, AT), "C7", AT)
 
 
 @register("history_growth", history_sql(_GEO) + """, f AS (SELECT vf, count(*) AS fresh FROM hist GROUP BY vf), c AS (SELECT i, tm, count(*) AS n FROM rows_of WHERE tm IN (SELECT vf FROM hist UNION SELECT vt FROM hist) GROUP BY i, tm)
@@ -617,19 +539,19 @@ def walk_ancestors(spark, d):
 
 @register("static_single_version", f"SELECT resource_id, CAST(version AS INTEGER) AS version FROM {_DOSSIER} WHERE vf <= TIMESTAMP '{AT}' AND TIMESTAMP '{AT}' < vt AND (class_id = 'N3' OR class_id = 'R' || (SELECT n_regionkey FROM nation WHERE n_nationkey = 3))")
 def static_single_version(spark, d):
-    return baseline.static(W.dossiers(spark, d), W.geo(spark, d), "geo/N3:1", AT).select("resource_id", F.col("version").cast("int").alias("version"))
+    return baseline.static(W.dossier_index(spark, d), W.geo(spark, d), "geo/N3:1", AT).select("resource_id", F.col("version").cast("int").alias("version"))
+
 
+_QUARTERS = [f"{y}-{md}" for y in (1996, 1997) for md in ("03-31", "06-30", "09-30", "12-31")]
 
-@register("past_dossier", on_path("C7") + f""", q AS (SELECT CAST(last_day(TIMESTAMP '1996-03-01' + to_months(CAST(3 * range AS INTEGER))) AS TIMESTAMP) AS t FROM range(8))
-  SELECT strftime(t, '%Y-%m-%d') AS as_of, count(DISTINCT (r.resource_id, r.version)) AS answers FROM q LEFT JOIN ({_DOSSIER[1:-1]}) r ON r.vf <= t AND t < r.vt AND EXISTS (SELECT 1 FROM path p WHERE p.class_id = r.class_id AND p.vf <= t AND t < p.vt) GROUP BY t""")
+
+@register("past_dossier", on_path("C7") + f""", q(as_of, t) AS (VALUES {', '.join(f"('{t}', TIMESTAMP '{t}')" for t in _QUARTERS)}),
+  hit AS (SELECT q.as_of, r.resource_id, r.version, bool_or(p.vf <= t AND t < p.vt) AS a, bool_or(p.vt = {O.END}) AS b FROM q JOIN ({_DOSSIER[1:-1]}) r ON r.vf <= t AND t < r.vt JOIN path p ON p.class_id = r.class_id GROUP BY 1, 2, 3),
+  n AS (SELECT q.as_of, count(*) FILTER (a) AS "right", count(*) FILTER (b) AS other, count(*) FILTER (a AND b) AS tp, count(*) FILTER (b AND NOT a) AS fp, count(*) FILTER (a AND NOT b) AS fn FROM q LEFT JOIN hit USING (as_of) GROUP BY q.as_of)
+  SELECT *, CASE WHEN tp + fp = 0 THEN 1.0 ELSE round(tp / (tp + fp), 6) END AS precision, CASE WHEN tp + fn = 0 THEN 1.0 ELSE round(tp / (tp + fn), 6) END AS recall FROM n""")
 def past_dossier(spark, d):
-    """One question asked at eight quarter ends: path periods and resource periods meet at each, in one join."""
-    q = spark.range(8).select(F.expr("add_months(DATE '1996-03-31', CAST(id * 3 AS INT))").cast("timestamp_ntz").alias("t"))
-    path = pattern.to_pathset(W.geo_history(spark, d), "geo/C7").select("class_id", F.col("valid_from").alias("pf"), F.col("valid_to").alias("pt"))
-    asked = F.broadcast(q.join(F.broadcast(path), (F.col("pf") <= F.col("t")) & (F.col("t") < F.col("pt"))))  # eight times the classes of one path
-    hit = W.dossiers(spark, d).join(asked, "class_id").filter((F.col("valid_from") <= F.col("t")) & (F.col("t") < F.col("valid_to")))
-    n = hit.groupBy("t").agg(F.countDistinct("resource_id", "version").alias("n"))
-    return q.join(n, "t", "left").select(day("t").alias("as_of"), F.coalesce("n", F.lit(0)).alias("answers"))
+    """One question asked at eight quarter ends, in the hierarchy of each and, beside it, in today's."""
+    return cost.consistency_over(W.dossier_index(spark, d), W.geo_history(spark, d), "geo/C7", _QUARTERS)
 
 
 # --- analytic operators -------------------------------------------------------------------------------------------
@@ -671,7 +593,7 @@ def asof_class(spark, d):
 @register("overlap_join", history_sql(_GEO) + f""" SELECT r.resource_id, CAST(r.version AS INTEGER) AS version, h.pre, strftime(greatest(r.vf, h.vf), '%Y-%m-%d') AS valid_from, strftime(least(r.vt, h.vt), '%Y-%m-%d') AS valid_to
   FROM {_DOSSIER} r JOIN hist h ON h.class_id = r.class_id AND h.vf < r.vt AND r.vf < h.vt WHERE r.vf < r.vt""")
 def overlap_join(spark, d):
-    a = W.dossiers(spark, d).select("resource_id", "version", "class_id", "valid_from", "valid_to")
+    a = W.dossier_index(spark, d).select("resource_id", "version", "class_id", "valid_from", "valid_to")
     j = timeline.overlap_join(a, W.geo_history(spark, d).select("class_id", "pre", "valid_from", "valid_to"), ["class_id"])
     return j.select(F.col("a_resource_id").alias("resource_id"), F.col("a_version").cast("int").alias("version"), F.col("b_pre").alias("pre"), day("valid_from").alias("valid_from"), day("valid_to").alias("valid_to"))
 
@@ -698,14 +620,17 @@ def pivot_versions(spark, d):
 
 @register("class_usage", f"SELECT class_id, count(*) AS refs, count(DISTINCT resource_id) AS resources FROM {_DOSSIER} WHERE vf < vt GROUP BY class_id")
 def class_usage(spark, d):
-    return ops.class_usage(W.dossiers(spark, d))
+    return ops.class_usage(W.dossier_index(spark, d))
+
 
+_PARENTS = f"""s AS (SELECT 1 AS w, * FROM rows_of WHERE tm <= TIMESTAMP '1996-01-01' AND TIMESTAMP '1996-01-01' < nxt UNION ALL SELECT 2, * FROM rows_of WHERE tm <= TIMESTAMP '{AT}' AND TIMESTAMP '{AT}' < nxt),
+  up AS (SELECT s.w, s.class_id, b.class_id AS parent FROM s LEFT JOIN s b ON b.w = s.w AND b.lev = s.lev - 1 AND starts_with(s.path, b.path || '/'))"""
 
-@register("moved_classes", history_sql(_SMALL, nations=True) + f""", s AS (SELECT 1 AS w, * FROM hist WHERE vf <= TIMESTAMP '1996-01-01' AND TIMESTAMP '1996-01-01' < vt UNION ALL SELECT 2, * FROM hist WHERE vf <= TIMESTAMP '{AT}' AND TIMESTAMP '{AT}' < vt),
-  p AS (SELECT a.w, a.class_id, arg_max(b.class_id, b.pre) AS parent FROM s a LEFT JOIN s b ON a.w = b.w AND b.pre < a.pre AND b.post > a.post GROUP BY a.w, a.class_id)
-  SELECT x.class_id, x.parent AS before, y.parent AS after FROM p x JOIN p y ON x.class_id = y.class_id AND x.w = 1 AND y.w = 2 WHERE x.parent IS DISTINCT FROM y.parent""")
+
+@register("moved_classes", history_sql(_GEO) + f""", {_PARENTS}
+  SELECT x.class_id, x.parent AS before, y.parent AS after FROM up x JOIN up y ON x.class_id = y.class_id AND x.w = 1 AND y.w = 2 WHERE x.parent IS DISTINCT FROM y.parent""")
 def moved_classes(spark, d):
-    return ops.moved(W.small_history(spark, d), "1996-01-01", AT)
+    return ops.moved(W.geo_history(spark, d), "1996-01-01", AT).select("class_id", "before", "after")
 
 
 @register("dag_reach", """WITH RECURSIVE e AS (SELECT DISTINCT 'T:' || p_type AS c, 'ALL' AS p FROM part UNION SELECT DISTINCT 'Z' || ((p_size - 1) // 10), 'ALL' FROM part UNION SELECT DISTINCT 'B:' || p_type || ':' || p_brand, 'T:' || p_type FROM part
@@ -743,13 +668,13 @@ def ex_loop(spark, d):
     return dated(baseline.one_by_one(history.load_initial(W.example_tree(spark), W.T0), W.example_log(spark)))
 
 
-@register("version_copies", history_sql(_SMALL, nations=True) + " SELECT strftime(tm, '%Y-%m-%d') AS valid_from, count(*) AS classes FROM rows_of WHERE tm IN (SELECT vf FROM hist UNION SELECT vt FROM hist) GROUP BY tm")
+@register("version_copies", history_sql(_GEO) + " SELECT strftime(tm, '%Y-%m-%d') AS valid_from, count(*) AS classes FROM rows_of WHERE tm IN (SELECT vf FROM hist UNION SELECT vt FROM hist) GROUP BY tm")
 def version_copies(spark, d):
-    return baseline.version_copies(W.small_history(spark, d)).select(day("valid_from").alias("valid_from"), "classes")
+    return baseline.version_copies(W.geo_history(spark, d)).select(day("valid_from").alias("valid_from"), "classes")
 
 
-@register("resolve_at", history_sql(_GEO) + f""", s AS (SELECT * FROM hist WHERE vf <= TIMESTAMP '{AT}' AND TIMESTAMP '{AT}' < vt)
-  SELECT y.class_id AS cy, y.pre AS pre_lo, x.pre AS pre_hi, x.post AS post_lo, y.post AS post_hi FROM s x JOIN s y ON y.pre <= x.pre AND y.post >= x.post AND y.lev = greatest(x.lev - 2, 1) WHERE x.class_id = 'C7'""")
+@register("resolve_at", history_sql(_GEO) + f""", s AS (SELECT * FROM rows_of WHERE tm <= TIMESTAMP '{AT}' AND TIMESTAMP '{AT}' < nxt)
+  SELECT y.class_id AS cy, y.pre AS pre_lo, x.pre AS pre_hi, x.post AS post_lo, y.post AS post_hi FROM s x JOIN s y ON starts_with(x.path || '/', y.path || '/') AND y.lev = greatest(x.lev - 2, 1) WHERE x.class_id = 'C7'""")
 def resolve_at(spark, d):
     return pattern.resolve(W.geo_history(spark, d), "geo/C7:2", AT).select("cy", "pre_lo", "pre_hi", "post_lo", "post_hi")
 
@@ -761,11 +686,18 @@ def rebase_example(spark, d):
     return codes(history.current(history.rebase(history.load_initial(W.example_tree(spark), W.T0), W.example_log(spark), late)))
 
 
+def _page_index(spark: SparkSession, d: str) -> DataFrame:
+    """Pages as resources of one element each: known without opening a page."""
+    start, end = W.document_period(F.col("page_id"))
+    pages = read_table(spark, d, "pages", "page_id").select(F.col("page_id").alias("resource_id"), F.lit("page").alias("elem_id"), F.lit(1).alias("version"), F.array(F.concat(F.lit("N"), F.pmod("page_id", F.lit(25)))).alias("classes"), start.alias("valid_from"), end.alias("valid_to"))
+    return resources.index(pages, "geo")
+
+
 @register("twig_personalize")
 def twig_personalize(spark, d):
-    """Pages that are in force and applicable first, then the twig on these alone."""
-    e = resources.parse_html(read_table(spark, d, "pages", "page_id", "html"), "page_id", "html")
-    start, end = W.document_period(F.col("resource_id"))
-    effective = e.select("resource_id", "elem_id", F.lit(1).alias("version"), F.array(F.concat(F.lit("N"), F.pmod("resource_id", F.lit(25)))).alias("classes"), start.alias("valid_from"), end.alias("valid_to"))
-    hit = query.personalize(resources.index(effective, "geo"), W.geo_history(spark, d), "geo/N3:1", AT)
-    return twig.personalize(e, hit, "article//p")
+    """Pages that are in force and applicable first; only these are parsed and matched."""
+    hit = query.personalize(_page_index(spark, d), W.geo_history(spark, d, AT), "geo/N3:1", AT)
+    return twig.holistic(read_table(spark, d, "pages", "page_id", "html"), "page_id", "html", hit, "article//p")
+
+
+from . import variants  # noqa: E402, F401  (registers its queries here)

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from ..schemas import LOG, conform
+from ..schemas import LOG
 
 #: Declared schemas of the tables that the workloads use; nothing is inferred.
 TABLES = {
@@ -22,13 +22,13 @@ TABLES = {
     "pages": "page_id bigint, url string, html string",
     "benchmark": "item_id bigint, text string",
     "labels": "doc_id bigint, quality int, toxic int",
-    "conversations": "conv_id bigint, turn int, role string, text string",
+    "conversations": "conv_id bigint, turn bigint, role string, text string",
 }
 
 
 def read_table(spark: SparkSession, sf_dir: str, name: str, *cols: str) -> DataFrame:
-    """One of the given tables, pruned to ``cols``."""
-    df = spark.read.parquet(f"{sf_dir}/{name}.parquet")
+    """One of the given tables, pruned to ``cols``, with its declared schema: no file is opened to infer one."""
+    df = spark.read.schema(TABLES[name]).parquet(f"{sf_dir}/{name}.parquet")
     return df.select(*cols) if cols else df
 
 
@@ -73,6 +73,3 @@ def write_documents(df: DataFrame, path: str, fmt: str = "json") -> None:
     else:
         df.write.json(path)
 
-
-def log_of(df: DataFrame) -> DataFrame:
-    return conform(df, LOG)

@@ -8,8 +8,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
 
-from ..operators import history, query
-from ..schemas import ts
+from ..operators import history, pattern
+from ..schemas import LOG, conform
+from ..sources.shared import staged
 
 
 def _timed(events: DataFrame, late: str) -> DataFrame:
@@ -39,37 +40,56 @@ def change_sessions(events: DataFrame, gap: str = "6 hours", late: str = "1 day"
 class HistoryWriter:
     """Keeps a history on shared storage up to date with a stream of changes.
 
-    Each batch replays onto the state that its predecessor left, writes a directory of its own, and only then moves the
-    pointer, a directory name that sorts last; a batch that comes again finds its directory and does nothing. A change
-    that starts before the newest version rewrites the future, or is set aside.
+    Each batch replays onto the state that its predecessor left and writes a directory of its own; the state is the last
+    directory that is complete, looked up in storage, so a writer that starts anew goes on where the last one stopped, and a
+    batch that comes again finds its directory and does nothing. A change that starts before the newest version of its
+    hierarchy rewrites the future, or is set aside.
     """
 
     def __init__(self, root: str, base: DataFrame, on_late: str = "overwrite_future"):
         if on_late not in ("overwrite_future", "quarantine"):
             raise ValueError(on_late)
         self.root, self.base, self.on_late = root.rstrip("/"), base, on_late
-        self.last: str | None = None
+
+    def _folder(self, path: str):
+        spark = self.base.sparkSession
+        where = spark._jvm.org.apache.hadoop.fs.Path(path)
+        return where.getFileSystem(spark._jsc.hadoopConfiguration()), where
+
+    def last(self) -> str | None:
+        """The directory of the newest complete batch."""
+        fs, where = self._folder(f"{self.root}/history/batch=*/_SUCCESS")
+        found = fs.globStatus(where)
+        names = sorted(f.getPath().getParent().getName() for f in found) if found else []
+        return f"{self.root}/history/{names[-1]}" if names else None
 
     def state(self) -> DataFrame:
-        return self.base if self.last is None else self.base.sparkSession.read.schema(self.base.schema).parquet(self.last)
+        path = self.last()
+        return self.base if path is None else self.base.sparkSession.read.schema(self.base.schema).parquet(path)
+
+    def late(self) -> DataFrame:
+        """The changes set aside so far."""
+        fs, where = self._folder(f"{self.root}/late")
+        spark = self.base.sparkSession
+        return spark.read.schema(LOG).option("recursiveFileLookup", "true").parquet(f"{self.root}/late") if fs.exists(where) else spark.createDataFrame([], LOG)
 
     def commit(self, log: DataFrame, batch_id: int) -> None:
         path = f"{self.root}/history/batch={batch_id:012d}"
-        spark = log.sparkSession
-        fs_path = spark._jvm.org.apache.hadoop.fs.Path(path + "/_SUCCESS")
-        if fs_path.getFileSystem(spark._jsc.hadoopConfiguration()).exists(fs_path):
-            self.last = path
+        fs, where = self._folder(path + "/_SUCCESS")
+        if fs.exists(where):
             return
         now = self.state()
-        newest = now.agg(F.max("valid_from")).first()[0]
-        late = log.filter(F.col("at") < ts(newest))
+        newest = now.groupBy("ontology").agg(F.max("valid_from").alias("newest"))  # a row a hierarchy
+        marked = log.join(F.broadcast(newest), "ontology", "left").withColumn("is_late", F.coalesce(F.col("at") < F.col("newest"), F.lit(False))).drop("newest")
+        marked = staged(conform(marked, LOG + ", is_late boolean"), "changes")
+        late = marked.filter("is_late").drop("is_late")
+        log = marked.drop("is_late")
         if self.on_late == "quarantine":
             late.write.mode("overwrite").parquet(f"{self.root}/late/batch={batch_id:012d}")
-            log = log.filter(F.col("at") >= ts(newest))
+            log = marked.filter("NOT is_late").drop("is_late")
         # a batch is in order of arrival; without late changes that is the order of time
         out = history.replay(now, log, "append" if self.on_late == "quarantine" or late.isEmpty() else "overwrite_future", "skip")
         out.write.mode("overwrite").parquet(path)
-        self.last = path
 
     def start(self, log: DataFrame, checkpoint: str) -> StreamingQuery:
         return log.writeStream.foreachBatch(self.commit).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
@@ -79,11 +99,6 @@ def personalize(resources: DataFrame, tree: DataFrame, nav, at_col: str = "valid
     """A stream of index rows, kept if their class is on the pattern's way up in the hierarchy version of their time.
 
     The hierarchy is the static side, read anew by every batch."""
-    from ..operators import pattern
-
     paths = pattern.to_pathset(tree, nav).select("ontology", "class_id", F.col("valid_from").alias("pf"), F.col("valid_to").alias("pt"))
     on = (F.col(at_col) >= F.col("pf")) & (F.col(at_col) < F.col("pt"))
     return resources.join(F.broadcast(paths), ["ontology", "class_id"]).filter(on).drop("pf", "pt")  # classes of one pattern
-
-
-KEY = query.KEY
