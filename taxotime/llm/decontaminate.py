@@ -11,8 +11,6 @@ key is each shingle itself, which misses nothing.
 
 from __future__ import annotations
 
-import math
-
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -116,11 +114,11 @@ def leaks(
 
 
 def without_leaks(docs: DataFrame, items: DataFrame, words: int = 5, containment: float = 0.8) -> DataFrame:
-    """The documents, all columns, that hold no item. Rows with null ids stay."""
-    bad = leaks(docs, items, words, containment).select(F.col("doc_id").alias("_bad")).distinct()
-    return docs.join(bad, docs["doc_id"].cast("long") == bad["_bad"], "left_anti")
-
+    """The documents, all columns, that hold no item.
 
-def containment_floor(n_item: int, containment: float) -> int:
-    """Shingles of an item of ``n_item`` that a document must hold."""
-    return math.ceil(n_item * containment - 1e-9)
+    Rows with null ids, and null or empty texts, stay; rows that repeat a doc_id are one text and all stay or all go. An
+    empty table, or one without items, gives all rows back. Columns of any other names stay as they are.
+    """
+    bad = leaks(docs, items, words, containment).select(F.col("doc_id").alias("_k")).distinct()
+    row = docs.select(F.col("doc_id").cast("long").alias("_k"), F.struct("*").alias("_d"))
+    return row.join(bad, "_k", "left_anti").select(*[F.col("_d").getField(c).alias(c) for c in docs.columns])

@@ -17,7 +17,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWER, slices, staged, text_buffer, texts, trim
+from .common import LOWER, mix, slices, staged, text_buffer, texts, token_hashes, tokens, trim
 from .components import components
 
 
@@ -101,7 +101,8 @@ def links(distinct: DataFrame, radius: int = 4, block: int = 20_000) -> DataFram
     more than two blocks and no pair is lost.
     """
     signed = [m - (1 << 64) if m >> 63 else m for m in covering_masks(radius)]
-    parts = F.array(*[F.xxhash64(F.lit(i), F.col("fp").bitwiseAND(F.lit(m))) for i, m in enumerate(signed)])
+    # the mask's number above forty bits of a hash: buckets that share these are one, and distances are looked at anyway
+    parts = F.array(*[F.xxhash64(F.col("fp").bitwiseAND(F.lit(m))).bitwiseAND(F.lit((1 << 40) - 1)) + F.lit(i << 40) for i, m in enumerate(signed)])
     keyed = distinct.select(F.explode(parts).alias("key"), "node", "fp")
     met = _meet(keyed.withColumn("deal", F.lit(0)), radius, block)
     first = staged(met, "links")
@@ -189,12 +190,102 @@ def near_duplicates(docs: DataFrame, words: int = 4, radius: int = 4, seed: int
     )
 
 
-def keep_one(docs: DataFrame, words: int = 4, radius: int = 4) -> DataFrame:
-    """The documents without later near-duplicates: of each group, the row with the smallest doc_id stays whole.
+# --- copies by similarity -----------------------------------------------------------------------------------------
 
-    Rows with a null doc_id stay; of rows that repeat a doc_id, all stay or none, save that exact row choice is not
-    made here (ids name documents).
+
+def word_sets(docs: DataFrame) -> DataFrame:
+    """(doc_id, copy, fp): a digest of the word sequence, equal for copies, and the fingerprint of the set of words.
+
+    Near copies share nearly all words even where many of their shingles differ, so this fingerprint of theirs differs in
+    few bits."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            data, offsets = text_buffer(batch.column(1))
+            out, copy = np.zeros(batch.num_rows, np.uint64), [""] * batch.num_rows
+            for lo, hi in slices(offsets, 1 << 20):
+                part, bounds = LOWER[data[offsets[lo] : offsets[hi]]], offsets[lo : hi + 1] - offsets[lo]
+                starts, ends = tokens(part, bounds)
+                h = token_hashes(part, starts, ends)
+                cut = np.searchsorted(starts, bounds)
+                for row in range(lo, hi):
+                    own = h[cut[row - lo] : cut[row - lo + 1]]
+                    copy[row] = xxhash.xxh128_hexdigest(own.tobytes())
+                    out[row] = majority(np.unique(own)) if len(own) else 0
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(copy), pa.array(out.view(np.int64))], names=["doc_id", "copy", "fp"])
+        trim()
+
+    return texts(docs).filter("doc_id is not null").mapInArrow(run, "doc_id long, copy string, fp long")
+
+
+def shingle_sets(docs: DataFrame, words: int) -> DataFrame:
+    """(doc_id, shingles): sorted hashes of the different runs of words; of the whole sequence if that is shorter."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            data, offsets = text_buffer(batch.column(1))
+            for lo, hi in slices(offsets, 1 << 20):
+                part, bounds = LOWER[data[offsets[lo] : offsets[hi]]], offsets[lo : hi + 1] - offsets[lo]
+                starts, ends = tokens(part, bounds)
+                h = token_hashes(part, starts, ends)
+                cut = np.searchsorted(starts, bounds)
+                made = []
+                for row in range(lo, hi):
+                    own = h[cut[row - lo] : cut[row - lo + 1]]
+                    k = min(words, len(own))
+                    run_ = np.zeros(len(own) - k + 1 if k else 0, np.uint64)
+                    for j in range(k):
+                        run_ = mix(run_ + own[j : j + len(run_)])
+                    made.append(np.unique(run_).view(np.int64))
+                ends_ = np.concatenate([[0], np.cumsum([len(m) for m in made])]).astype(np.int32)
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), pa.ListArray.from_arrays(pa.array(ends_), pa.array(np.concatenate(made)))], names=["doc_id", "shingles"])
+        trim()
+
+    return texts(docs).mapInArrow(run, "doc_id long, shingles array<long>")
+
+
+def copies(docs: DataFrame, words: int = 5, similarity: float = 0.8, radius: int = 7, block: int = 20_000, share: int = 5_000) -> DataFrame:
+    """(doc_id, kept_id): documents that go, each with the one that stays for it.
+
+    Texts of one word sequence are one node. Nodes whose word sets' fingerprints differ in at most ``radius`` bits, all of
+    which meet under the covering masks, may be near copies; chains of them make groups. In a group the smallest id stays,
+    what has at least ``similarity`` by Jaccard of ``words``-word shingles with it goes, and of the rest the smallest stays
+    in turn, until nothing is left; so what goes is similar enough to what stays for it. A large group meets its leader in
+    shares of ``share`` nodes.
+    """
+    sets = staged(word_sets(docs), "word-sets")
+    nodes = staged(sets.groupBy("copy").agg(F.min("doc_id").alias("node"), F.first("fp").alias("fp")), "nodes")
+    group = components(links(nodes.select("node", "fp"), radius, block))
+    group = staged(group.select(F.col("component").alias("group"), "node"), "groups")
+    text = texts(docs).filter("doc_id is not null").join(group.select(F.col("node").alias("doc_id")), "doc_id", "left_semi")
+    # rows that repeat an id are one document here, with all their shingles
+    found = shingle_sets(text, words).groupBy(F.col("doc_id").alias("node")).agg(F.array_distinct(F.flatten(F.collect_list("shingles"))).alias("shingles"))
+    left = staged(group.join(found, "node"), "members")
+    gone = None
+    while True:
+        lead = left.groupBy("group").agg(F.min("node").alias("leader"), F.ceil(F.count(F.lit(1)) / share).cast("int").alias("parts"))
+        lead = staged(lead.filter("parts > 0"), "leaders")
+        own = lead.join(left.select(F.col("node").alias("leader"), F.col("shingles").alias("own")), "leader").withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
+        rest = left.join(lead, "group").filter("node != leader").withColumn("part", F.pmod(F.xxhash64("node"), F.col("parts")).cast("int")).drop("leader", "parts")
+        met = rest.join(own, ["group", "part"])
+        shared = F.size(F.array_intersect("shingles", "own"))
+        met = staged(met.withColumn("alike", shared >= similarity * (F.size("shingles") + F.size("own") - shared) - 1e-9).select("group", "node", "leader", "shingles", "alike"), "met")
+        out = met.filter("alike").select("node", "leader")
+        gone = out if gone is None else gone.unionByName(out)
+        left = met.filter("NOT alike").select("group", "node", "shingles")
+        if left.isEmpty():
+            break
+    near = nodes.join(staged(gone, "gone"), "node").select("copy", F.col("leader").alias("kept_id"))
+    same = sets.join(nodes.select("copy", "node"), "copy").join(near, "copy", "left").select("doc_id", F.coalesce("kept_id", "node").alias("kept_id"))
+    return same.filter("doc_id != kept_id").groupBy("doc_id").agg(F.min("kept_id").alias("kept_id"))
+
+
+def keep_one(docs: DataFrame, **how) -> DataFrame:
+    """The documents, all columns, without near copies (see ``copies``): of each group the smallest doc_id stays.
+
+    Rows with a null doc_id stay. Null and empty texts are copies of each other. Rows that repeat a doc_id are one document:
+    all stay or all go. An empty table gives an empty one; columns of any other names stay as they are.
     """
-    groups = near_duplicates(docs, words, radius)
-    gone = groups.filter("component_id is not null and doc_id != component_id").select(F.col("doc_id").alias("_gone")).distinct()
-    return docs.join(gone, docs["doc_id"] == gone["_gone"], "left_anti")
+    gone = copies(docs, **how).select(F.col("doc_id").alias("_k"))
+    row = docs.select(F.col("doc_id").cast("long").alias("_k"), F.struct("*").alias("_d"))
+    return row.join(gone, "_k", "left_anti").select(*[F.col("_d").getField(c).alias(c) for c in docs.columns])
