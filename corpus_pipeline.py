@@ -1,7 +1,11 @@
 """A corpus pipeline of five stages, each one text operator over all that the stage before it kept.
 
 Each function takes (spark, docs, sf_dir) and returns a DataFrame; each result is written to the shared folder and read
-back as the next one's ``docs``. All but the last return the columns of ``documents``.
+back as the next one's ``docs``. All but the last return the columns of ``documents``, whatever their names.
+
+In all stages null and empty texts are texts without words: they aren't toxic, have no line to lose, are copies of each
+other (the smallest doc_id stays), hold no test item, and have no tokens. Rows with a null doc_id stay in every stage; rows
+that repeat a doc_id are judged together where documents are compared. An empty table gives an empty one.
 """
 
 from __future__ import annotations
@@ -20,13 +24,13 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Lines that match an earlier line go; every document stays."""
+    """Lines that match an earlier line, of any length, go; every document stays."""
     return linedup.without_later_lines(docs)
 
 
 def drop_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of near-duplicates one document stays."""
-    return simhash.keep_one(docs)
+    """Of each group of near-duplicates, by five-word shingles and a similarity of 0.8, one document stays."""
+    return simhash.keep_one(docs, words=5, similarity=0.8)
 
 
 def drop_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
