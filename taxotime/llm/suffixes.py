@@ -2,11 +2,13 @@
 
 Suffixes are kept only where a run of ``seed`` words has the least hash of some window, so any two copies of a passage
 of at least ``length`` words keep suffixes at the same places in it. First the hashes of kept places are counted over the
-corpus; a fixed-size table of those met more than once goes out. Then each place that may be repeated is sorted among
-its like, for every alignment of a passage around it, and compared with its neighbours; what agrees extends the match to
-the left and to the right. Places settled inside a batch leave one witness for each different surrounding, so a passage
-that a third of the corpus holds is a few rows of a batch. The union over places is exactly the set of words that stand
-in some ``length``-word passage that occurs twice or more.
+corpus; a table of those met more than once, sized by their number, goes out. Then each place that may be repeated takes
+along the words behind it and before it. Suffixes are sorted and compared with their neighbours, which tells how far any two
+agree to the right; the words before them, read backwards, are sorted and compared in the same way, which extends matches
+to the left. Two places have a passage in common if right and left agree far enough together. Inside a batch one witness of
+each different surrounding goes on, so a passage that a third of the corpus holds is a few rows of a batch, and where
+suffixes of one beginning meet, they are thinned out to witnesses as they come. The union over places is exactly the set of
+words that stand in some ``length``-word passage that occurs twice or more. Words are compared by 48 bits of their hash.
 """
 
 from __future__ import annotations
@@ -19,10 +21,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import mix, slices, staged, summed_blocks, text_buffer, token_hashes, tokens
+from .common import mix, slices, staged, summed_blocks, text_buffer, token_hashes, tokens, trim
 
-_BITS = 1 << 26  # of the table of repeated places: 8 MB
+_BITS = (1 << 20, 1 << 29)  # of the table of repeated places: least and most (64 MB)
 _BLOCKS = 32
+_MANY = 30_000  # places looked at together: some 17 MB of words around them
 _STEP = np.uint64(0xD6E8FEB86659FD93)
 
 
@@ -58,14 +61,80 @@ def places(h: np.ndarray, seed: int, length: int) -> tuple[np.ndarray, np.ndarra
     return at, g[at]
 
 
-def _alignments(h: np.ndarray, at: np.ndarray, seed: int, length: int) -> np.ndarray:
-    """For each place and each alignment o: a 32-bit hash of the passage that starts o words before it, 0 where there is none."""
-    whole = _runs(h, length)
-    width = length - seed + 1
-    start = at[:, None] - np.arange(width)[None, :]
-    fit = (start >= 0) & (start < len(whole))
-    code = (whole[np.clip(start, 0, len(whole) - 1)] >> np.uint64(32)).astype(np.uint32)
-    return np.where(fit, np.maximum(code, 1), 0).astype(np.uint32)
+class Contexts:
+    """The words around places: to the right as they stand, to the left backwards, six bytes each, zeros beyond a text; and how
+    many there are on both sides."""
+
+    def __init__(self, right: np.ndarray, left: np.ndarray, have: np.ndarray):
+        self.right, self.left, self.have = right, left, have
+
+    @classmethod
+    def around(cls, h: np.ndarray, at: np.ndarray, seed: int, length: int) -> Contexts:
+        before = length - seed
+        padded = np.zeros(len(h) + before + length, ">u8")
+        padded[before : before + len(h)] = np.maximum(h >> np.uint64(16), 1)
+        cells = padded.view(np.uint8).reshape(-1, 8)[:, 2:]
+        right = cells[at[:, None] + before + np.arange(length)]
+        left = cells[at[:, None] + before - 1 - np.arange(before)]
+        have = np.stack([np.minimum(at, before), np.minimum(len(h) - at, length)], 1).astype(np.uint8)
+        return cls(right, left, have)
+
+    @classmethod
+    def joined(cls, parts: list[Contexts]) -> Contexts:
+        return cls(*(np.concatenate([getattr(p, n) for p in parts]) for n in ("right", "left", "have")))
+
+    @classmethod
+    def unpacked(cls, col: pa.Array, seed: int, length: int) -> Contexts:
+        r, l = length * 6, (length - seed) * 6
+        flat = np.frombuffer(b"".join(col.to_pylist()), np.uint8).reshape(len(col), r + l + 2)
+        return cls(flat[:, :r].reshape(-1, length, 6), flat[:, r : r + l].reshape(-1, length - seed, 6), flat[:, r + l :])
+
+    def packed(self, rows: np.ndarray) -> pa.Array:
+        n = len(rows)
+        flat = np.concatenate([self.right[rows].reshape(n, -1), self.left[rows].reshape(n, -1), self.have[rows]], 1)
+        ends = np.arange(n + 1, dtype=np.int32) * np.int32(flat.shape[1] if n else 0)
+        return pa.Array.from_buffers(pa.binary(), n, [None, pa.py_buffer(ends.tobytes()), pa.py_buffer(flat.tobytes())])
+
+    def take(self, rows: np.ndarray) -> Contexts:
+        return Contexts(self.right[rows], self.left[rows], self.have[rows])
+
+    def __len__(self) -> int:
+        return len(self.have)
+
+
+def _sorted(words: np.ndarray, have: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(order, common): rows of words in order, and how many words each has in common with the one before it."""
+    n, width, _ = words.shape
+    flat = np.ascontiguousarray(words).reshape(n, -1)
+    order = np.argsort(flat.view(f"V{flat.shape[1]}").ravel(), kind="stable")
+    same = (words[order[1:]] == words[order[:-1]]).all(2)
+    common = np.where(same.all(1), width, same.argmin(1))
+    return order, np.concatenate([[0], np.minimum(common, np.minimum(have[order[1:]], have[order[:-1]]))])[:n]
+
+
+def _agree(c: Contexts, length: int) -> tuple[np.ndarray, np.ndarray]:
+    """For each place and each number of words before it, whether another place has the same passage around it; and which
+    places are the first with all their words."""
+    n, before = len(c), c.left.shape[1]
+    right, to_right = _sorted(c.right, c.have[:, 1].astype(np.int64))
+    left, to_left = _sorted(c.left, c.have[:, 0].astype(np.int64))
+    out = np.zeros((n, before + 1), bool)
+
+    def runs(order: np.ndarray, common: np.ndarray, least: int) -> np.ndarray:
+        made = np.empty(n, np.int64)
+        made[order] = np.cumsum(common < least)
+        return made
+
+    for o in range(before + 1):
+        fit = np.flatnonzero((c.have[:, 0] >= o) & (c.have[:, 1] >= length - o))
+        if len(fit) > 1:
+            key = (runs(right, to_right, length - o)[fit] << 32) | runs(left, to_left, o)[fit]
+            out[fit, o] = _twice(key)
+    whole = (runs(right, to_right, length) << 32) | runs(left, to_left, before)
+    whole = np.where(c.have.astype(int).sum(1) == length + before, whole, -1 - np.arange(n))
+    first = np.zeros(n, bool)
+    first[np.unique(whole, return_index=True)[1]] = True
+    return out, first
 
 
 def _texts(batch: pa.RecordBatch, column: int) -> Iterator[tuple[int, np.ndarray]]:
@@ -90,16 +159,6 @@ def _twice(keys: np.ndarray) -> np.ndarray:
     return out
 
 
-def _agree(seeds: np.ndarray, codes: np.ndarray) -> np.ndarray:
-    """For each place and alignment whether another place of the same hash has the same passage there."""
-    out = np.zeros(codes.shape, bool)
-    for o in range(codes.shape[1]):
-        have = np.flatnonzero(codes[:, o])
-        if len(have) > 1:
-            out[have, o] = _twice(seeds[have] ^ mix(codes[have, o].astype(np.uint64)))
-    return out
-
-
 def _spans(pos: np.ndarray, agree: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(index, start, end) of what the agreeing alignments of each place cover together."""
     hit = np.flatnonzero(agree.any(1))
@@ -115,7 +174,6 @@ def repeated(docs: DataFrame, length: int = 50, seed: int = 8) -> DataFrame:
     Null, empty and short texts have none. Rows are told apart, so rows that repeat a doc_id count as two texts; their
     spans are given under the same id. An empty table gives an empty result; other columns are left behind.
     """
-    width = length - seed + 1
     base = docs.select(docs["doc_id"].cast("long").alias("doc_id"), F.coalesce(docs["text"], F.lit("")).alias("text"))
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -125,25 +183,27 @@ def repeated(docs: DataFrame, length: int = 50, seed: int = 8) -> DataFrame:
             yield pa.RecordBatch.from_arrays([pa.array(keys.view(np.int64)), pa.array(n)], names=["seed", "n"])
 
     counts = base.select("text").mapInArrow(count, "seed long, n long").groupBy("seed").agg(F.sum("n").alias("n"))
-    often = counts.filter("n > 1").select("seed")
+    often = staged(counts.filter("n > 1").select("seed"), "seeds")
+    bits = min(max(1 << (16 * often.count()).bit_length(), _BITS[0]), _BITS[1])
 
     def mark(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         from pyspark import TaskContext
 
-        table = np.zeros(_BITS, bool)
+        table = np.zeros(bits // 8, np.uint8)
         for pdf in batches:
-            table[(pdf["seed"].to_numpy().view(np.uint64) % np.uint64(_BITS)).astype(np.int64)] = True
-        parts = np.array_split(np.packbits(table, bitorder="little"), _BLOCKS)
+            at = (pdf["seed"].to_numpy().view(np.uint64) & np.uint64(bits - 1)).astype(np.int64)
+            np.bitwise_or.at(table, at >> 3, np.uint8(1) << (at & 7).astype(np.uint8))
+        parts = np.array_split(table, _BLOCKS)
         yield pd.DataFrame({"block": range(_BLOCKS), "part": TaskContext.get().partitionId() % 512, "cells": [p.tobytes() for p in parts]})
 
     rows = summed_blocks(often.mapInPandas(mark, "block int, part int, cells binary"), np.bitwise_or, np.uint8)
-    empty = np.array_split(np.zeros(_BITS // 8, np.uint8), _BLOCKS)
+    empty = np.array_split(np.zeros(bits // 8, np.uint8), _BLOCKS)
     sent = docs.sparkSession.sparkContext.broadcast(np.concatenate([rows.get(k, empty[k]) for k in range(_BLOCKS)]))
-    kind = "seed long, row long, doc_id long, pos long, start long, end long, codes binary"
+    kind = "seed long, row long, doc_id long, pos long, start long, end long, around binary"
     names = [x.split()[0] for x in kind.split(", ")]
 
-    def batch_of(seeds, row, doc, pos, start, end, codes) -> pa.RecordBatch:
-        return pa.RecordBatch.from_arrays([pa.array(seeds, pa.int64()), row, doc, pa.array(pos, pa.int64()), pa.array(start, pa.int64()), pa.array(end, pa.int64()), codes], names=names)
+    def batch_of(seeds, row, doc, pos, start, end, around) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([pa.array(seeds, pa.int64()), row, doc, pa.array(pos, pa.int64()), pa.array(start, pa.int64()), pa.array(end, pa.int64()), around], names=names)
 
     def look(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
@@ -156,39 +216,32 @@ def repeated(docs: DataFrame, length: int = 50, seed: int = 8) -> DataFrame:
             size = 0
             for row, h in _texts(batch, 1):
                 at, g = places(h, seed, length)
-                bit = (g % np.uint64(_BITS)).astype(np.int64)
+                bit = (g & np.uint64(bits - 1)).astype(np.int64)
                 on = ((table[bit >> 3] >> (bit & 7).astype(np.uint8)) & 1).astype(bool)
                 at, g = at[on], g[on]
-                for lo in range(0, len(at), 50_000):  # a long text of one repeated word has a place at each
-                    part = slice(lo, lo + 50_000)
-                    held.append((np.full(len(at[part]), row), at[part], g[part], _alignments(h, at[part], seed, length)))
+                for lo in range(0, len(at), _MANY):  # a long text of one repeated word has a place at each
+                    part = slice(lo, lo + _MANY)
+                    held.append((np.full(len(at[part]), row), at[part], g[part], Contexts.around(h, at[part], seed, length)))
                     size += len(at[part])
-                    if size > 100_000:
+                    if size > _MANY:
                         yield from settle(ids, at_row, held)
                         held, size = [], 0
             if held:
                 yield from settle(ids, at_row, held)
             at_row += batch.num_rows
+        trim()
 
     def settle(ids, at_row, held) -> Iterator[pa.RecordBatch]:
-        row, pos, g, codes = (np.concatenate(x) for x in zip(*held))
-        agree = _agree(g, codes)
+        row, pos, g = (np.concatenate(x) for x in list(zip(*held))[:3])
+        around = Contexts.joined([x[3] for x in held])
+        agree, first = _agree(around, length)
         hit, start, end = _spans(pos, agree, length)
         take = lambda i: ids.take(pa.array(row[i]))
         spread = mix(row[hit].astype(np.uint64) + np.uint64(at_row)).view(np.int64)
         yield batch_of(spread, pa.array(row[hit] + at_row), take(hit), np.full(len(hit), -1), start, end, pa.nulls(len(hit), pa.binary()))
-        # one witness of each surrounding; it and whatever is not settled at every alignment goes on
-        whole = g.copy()
-        for o in range(codes.shape[1]):
-            whole = mix(whole * _STEP + codes[:, o])
-        _, first = np.unique(whole, return_index=True)
-        copies = np.ones(len(g), bool)
-        copies[first] = False
-        settled = (agree | (codes == 0)).all(1)
-        go = np.flatnonzero(~(copies & settled))
-        packed = pa.array([c.tobytes() for c in codes[go]], pa.binary())
+        go = np.flatnonzero(first)  # what has all its words in common with an earlier place is told already
         none = np.full(len(go), -1)
-        yield batch_of(g[go].view(np.int64), pa.array(row[go] + at_row), take(go), pos[go], none, none, packed)
+        yield batch_of(g[go].view(np.int64), pa.array(row[go] + at_row), take(go), pos[go], none, none, around.packed(go))
 
     def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[pa.RecordBatch] = []
@@ -196,31 +249,42 @@ def repeated(docs: DataFrame, length: int = 50, seed: int = 8) -> DataFrame:
         for batch in batches:
             held.append(batch)
             size += batch.num_rows
-            if size < 50_000:
+            if size < _MANY:
                 continue
             t = pa.Table.from_batches(held).combine_chunks()
             key = t.column(0).to_numpy()
             change = np.flatnonzero(key != key[-1])
             cut = int(change[-1]) + 1 if len(change) else 0
-            held, size = t.slice(cut).to_batches(), len(key) - cut
             if cut:
-                yield compared(t.slice(0, cut))
+                out, _ = compared(t.slice(0, cut))
+                yield out
+                t = t.slice(cut).combine_chunks()
+            if t.num_rows >= _MANY // 2:  # one beginning of very many places: only witnesses are held on
+                out, left = compared(t)
+                yield out
+                t = t.take(pa.array(left)).combine_chunks()
+            held, size = t.to_batches(), t.num_rows
         if held:
-            yield compared(pa.Table.from_batches(held))
+            yield compared(pa.Table.from_batches(held))[0]
+        trim()
 
-    def compared(t: pa.Table) -> pa.RecordBatch:
+    def compared(t: pa.Table) -> tuple[pa.RecordBatch, np.ndarray]:
+        """Spans found among these places, with those told before; and the places that are witnesses."""
         pos = t.column(3).to_numpy()
         told = np.flatnonzero(pos < 0)
         open_ = np.flatnonzero(pos >= 0)
-        codes = np.frombuffer(b"".join(t.column(6).take(pa.array(open_)).to_pylist()), np.uint32).reshape(len(open_), width) if len(open_) else np.zeros((0, width), np.uint32)
-        agree = _agree(t.column(0).to_numpy()[open_].view(np.uint64), codes)
-        hit, start, end = _spans(pos[open_], agree, length)
+        hit, start, end, first = np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, bool)
+        if len(open_):
+            packed = t.column(6).take(pa.array(open_))
+            around = Contexts.unpacked(packed.combine_chunks() if isinstance(packed, pa.ChunkedArray) else packed, seed, length)
+            agree, first = _agree(around, length)
+            hit, start, end = _spans(pos[open_], agree, length)
         rows = np.concatenate([told, open_[hit]])
         starts = np.concatenate([t.column(4).to_numpy()[told], start])
         ends = np.concatenate([t.column(5).to_numpy()[told], end])
         picked = t.select([1, 2]).take(pa.array(rows)).combine_chunks()
         one = lambda c: c.combine_chunks() if isinstance(c, pa.ChunkedArray) else c
-        return pa.RecordBatch.from_arrays([one(picked.column(0)), one(picked.column(1)), pa.array(starts), pa.array(ends)], names=["row", "doc_id", "start", "end"])
+        return pa.RecordBatch.from_arrays([one(picked.column(0)), one(picked.column(1)), pa.array(starts), pa.array(ends)], names=["row", "doc_id", "start", "end"]), open_[first]
 
     found = base.mapInArrow(look, kind).repartition("seed").sortWithinPartitions("seed")
     spans = staged(found.mapInArrow(meet, "row long, doc_id long, start long, end long").distinct(), "spans")
@@ -231,8 +295,8 @@ def repeated(docs: DataFrame, length: int = 50, seed: int = 8) -> DataFrame:
     return merged.select("doc_id", "start", "end")
 
 
-def without_repeats(docs: DataFrame, length: int = 50, seed: int = 8) -> DataFrame:
-    """Per document the share of words in repeated passages: (doc_id, n_words, n_repeated)."""
+def shares(docs: DataFrame, length: int = 50, seed: int = 8) -> DataFrame:
+    """(doc_id, n_words, n_repeated): how many words of each document are in repeated passages."""
     spans = repeated(docs, length, seed).groupBy("doc_id").agg(F.sum(F.col("end") - F.col("start")).alias("n_repeated"))
     words = docs.select(docs["doc_id"].cast("long").alias("doc_id"), F.regexp_count(F.coalesce(docs["text"], F.lit("")), F.lit(r"[^ \t\n\x0B\f\r]+")).cast("long").alias("n_words"))
     return words.join(spans, "doc_id", "left").select("doc_id", "n_words", F.coalesce("n_repeated", F.lit(0)).alias("n_repeated"))

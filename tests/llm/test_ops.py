@@ -120,6 +120,36 @@ def test_repeats(spark, hard, empty):
     assert got == want and any(want.values())
     assert {r.doc_id for r in suffixes.repeated(hard).collect()} == {9}
     assert suffixes.repeated(empty).count() == 0
+    n = {r.doc_id: (r.n_words, r.n_repeated) for r in suffixes.shares(df).collect()}
+    assert n == {k: (len(t.split()), len(want[k])) for k, t in rows}
+
+
+def test_repeats_differ_by_a_word(spark, monkeypatch):
+    """Passages of one beginning that differ in one word, in many batches: right and left are told apart, and witnesses are
+    enough."""
+    monkeypatch.setattr(suffixes, "_MANY", 40)
+    rnd = random.Random(12)
+    base = prose(rnd, 120).split()
+    texts = []
+    for k in range(120):
+        w = list(base)
+        if k % 3:
+            w[rnd.randrange(len(w))] = f"other{rnd.randrange(25)}"
+        texts.append(" ".join(w[rnd.randrange(30) : len(w) - rnd.randrange(30)]))
+    spots = defaultdict(list)
+    for k, t in enumerate(texts):
+        w = t.split()
+        for i in range(len(w) - 49):
+            spots[tuple(w[i : i + 50])].append((k, i))
+    want = defaultdict(set)
+    for v in spots.values():
+        if len(v) > 1:
+            for k, i in v:
+                want[k] |= set(range(i, i + 50))
+    got = defaultdict(set)
+    for r in suffixes.repeated(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(9)).collect():
+        got[r.doc_id] |= set(range(r.start, r.end))
+    assert got == want
 
 
 # --- 3 ------------------------------------------------------------------------------------------------------------
