@@ -266,31 +266,71 @@ def test_lines(spark, hard, empty, monkeypatch, long, enough):
 # --- 5 ------------------------------------------------------------------------------------------------------------
 
 
-@pytest.mark.parametrize("held", [400_000, 300])
-def test_language_model(spark, docs, hard, empty, held):
+@pytest.mark.parametrize("held,top", [(400_000, 2_000_000), (400_000, 50), (300, 20)])
+def test_language_model(spark, docs, hard, empty, held, top):
     both = docs.union(hard.select("doc_id", "text"))
     rows = both.collect()
     words = lambda t: (t or "").encode().lower().split() + [b""]
     out_of = lambda i: i is not None and zlib.crc32(str(i).encode()) % 10 == 0
     c = Counter(w for r in rows if not out_of(r.doc_id) for w in words(r.text))
     n, v = sum(c.values()), len(c)
-    got = pitmanyor.score(both, held=held).collect()
+    got = pitmanyor.score(both, held=held, top=top).collect()
     want = Counter()
     for r in rows:
         w = words(r.text)
         want[(r.doc_id, out_of(r.doc_id), len(w), sum(c[x] > 0 for x in w), n, round(sum(math.log10((c[x] + 0.1) / (n + 0.1 * (v + 1))) for x in w), 5))] += 1
     assert Counter((r.doc_id, r.held_out, r.n_tokens, r.n_known, r.train_tokens, round(r.base_score, 5)) for r in got) == want
-    assert sum(r.score for r in got if r.held_out) > sum(r.base_score for r in got if r.held_out)
+    gain = [sum(r.score - r.base_score for r in got if r.held_out == h) / sum(r.n_tokens for r in got if r.held_out == h) for h in (False, True)]
+    assert gain[0] > 0 and gain[1] > 0
+    assert all((r.spelled_score == pytest.approx(r.score)) == (r.n_known == r.n_tokens) for r in got if r.n_tokens < 10_000)
     assert pitmanyor.score(empty).count() == 0
+    if top == 50:  # however rows are dealt, and whatever is sent out, the scores are the same
+        again = pitmanyor.score(both.repartition(7)).collect()
+        assert sorted((str(r.doc_id), round(r.score, 6)) for r in again) == sorted((str(r.doc_id), round(r.score, 6)) for r in got)
 
 
 def test_model_is_a_distribution(spark, docs):
-    """Known words and the event of unseen ones sum to one."""
-    words, of, _ = pitmanyor.train(docs.limit(80))
-    m = pitmanyor.model_log10(F.col("c"), F.col("t"), F.col("p0"), of)
-    known = words.agg(F.sum(F.pow(F.lit(10.0), m))).first()[0]
-    unseen = (of.strength + of.discount * of.tables) / (of.strength + of.tokens) / (of.distinct + 1)
-    assert known + unseen == pytest.approx(1.0, abs=1e-6)
+    """All words and strings add up to one, in the word restaurant and in every context; so do letters in theirs."""
+    model, rare, pairs = pitmanyor.train(docs.limit(80), held=500)
+    ends = np.append(model.words.offsets, model.words.offsets[-1])
+    assert model.chance.sum() + sum(r.p for r in rare.collect()) + model.unseen == pytest.approx(1.0, abs=1e-9)
+    assert 0 < model.spelled(model.words.data, ends).sum() < np.mean(model.share)
+    sums = Counter()
+    for r in pairs.collect():
+        for k, a in zip(np.frombuffer(r.keys, np.uint64) >> np.uint64(32), np.frombuffer(r.a)):
+            sums[int(k)] += a
+    assert len(sums) > 20 and all(model.left[u] == pytest.approx(1 - x, abs=1e-9) and 0 < x < 1 for u, x in sums.items())
+    s = model.spelling[0]
+    assert len(s.cells) == 3
+    p0 = np.zeros(pitmanyor._SYMBOLS) + s.left[0][0] / pitmanyor._SYMBOLS
+    p0[s.cells[0].astype(int)] = s.chance[0]
+    assert p0.sum() == pytest.approx(1.0, abs=1e-9)
+
+
+def test_order_of_words_counts(spark):
+    rnd = random.Random(15)
+    rows = [(i, " ".join(rnd.choice(["red apple", "green pear", "blue plum"]) for _ in range(30))) for i in range(200)]
+    rows += [(500, "red apple green pear"), (501, "apple red pear green"), (502, "red applet"), (503, "red zzqqz")]
+    got = {r.doc_id: r.spelled_score for r in pitmanyor.score(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got[500] > got[501] + 2 and got[502] > got[503]  # an unseen word has the chance of its spelling
+
+
+def test_seats_follow_the_law():
+    """Mean tables after some customers came in, against the exact law."""
+    discount, weight, n = 0.6, 1.7, 30
+    law = np.zeros(n + 2)
+    law[1] = 1.0
+    for i in range(1, n):
+        new = np.zeros(n + 2)
+        for t in range(1, i + 1):
+            p = weight / (i - discount * t + weight)
+            new[t + 1] += law[t] * p
+            new[t] += law[t] * (1 - p)
+        law = new
+    mean = float((law * np.arange(n + 2)).sum())
+    keys = np.arange(40_000, dtype=np.uint64)
+    t = pitmanyor.reseat(np.full(40_000, n), np.full(40_000, weight), discount, keys, 3)
+    assert t.mean() == pytest.approx(mean, rel=0.01) and (pitmanyor.reseat(np.full(40_000, n), np.full(40_000, weight), discount, keys[::-1].copy(), 3) == t[::-1]).all()
 
 
 # --- 6 ------------------------------------------------------------------------------------------------------------

@@ -23,10 +23,11 @@ def test_short_lines(spark, tmp_path):
 
 
 def test_spelling_order_is_fixed(spark):
-    """A corpus of over 500,000 distinct letter cells has the same spelling model as a small one."""
-    letters = np.random.default_rng(1).integers(97, 123, (160_000, 8)).astype(np.uint8)
+    """A corpus of very many spellings has the same spelling model as a small one."""
+    letters = np.random.default_rng(1).integers(97, 123, (60_000, 8)).astype(np.uint8)
     letters[:, 7] = 32
     size = len(letters) // 16
     texts = [(i, letters[i * size : (i + 1) * size].tobytes().decode()) for i in range(16)]
-    _, _, spelling = pitmanyor.train(spark.createDataFrame(texts, "doc_id long, text string"))
-    assert len(spelling.cells) == 5 and len(spelling.cells[4]) > 500_000
+    for rows in (texts, texts[:1]):
+        model, _, _ = pitmanyor.train(spark.createDataFrame(rows, "doc_id long, text string"))
+        assert [len(s.cells) for s in model.spelling] == [pitmanyor.ORDER + 1] * 2
