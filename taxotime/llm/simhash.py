@@ -7,6 +7,7 @@ space, so some v is orthogonal to all of them: its mask drops those bits and the
 
 from __future__ import annotations
 
+import functools
 import random
 from collections.abc import Iterator
 
@@ -21,16 +22,22 @@ from .common import LOWER, mix, slices, staged, text_buffer, texts, token_hashes
 from .components import components
 
 
-def covering_masks(radius: int, bits: int = 64, seed: int = 7) -> list[int]:
+@functools.cache
+def covering_masks(radius: int, bits: int = 64, seed: int = 7, tries: int = 60) -> list[int]:
     """One mask for each non-zero vector v of radius+1 bits: the positions whose own vector has odd product with v.
 
     Positions that differ lie outside the mask of some v, because at most ``radius`` vectors leave a v orthogonal to all
-    of them. The vectors are dealt evenly over all non-zero values, so that every mask keeps about half the bits.
+    of them. The vectors are dealt over all non-zero values, each as often as any other or once less; of some ways to deal
+    them the one whose least mask keeps most bits is taken, so that no bucket holds more than it must.
     """
-    size = (1 << (radius + 1)) - 1
-    own = [1 + i % size for i in range(bits)]
-    random.Random(seed).shuffle(own)
-    return [sum(1 << i for i, x in enumerate(own) if (x & v).bit_count() & 1) for v in range(1, size + 1)]
+    size, rnd, best = (1 << (radius + 1)) - 1, random.Random(seed), []
+    for _ in range(tries):
+        own = list(range(1, size + 1)) * (bits // size) + rnd.sample(range(1, size + 1), bits % size)
+        rnd.shuffle(own)
+        masks = [sum(1 << i for i, x in enumerate(own) if (x & v).bit_count() & 1) for v in range(1, size + 1)]
+        if not best or min(m.bit_count() for m in masks) > min(m.bit_count() for m in best):
+            best = masks
+    return best
 
 
 def fingerprints(docs: DataFrame, words: int = 4, seed: int = 42) -> DataFrame:
@@ -244,14 +251,29 @@ def shingle_sets(docs: DataFrame, words: int) -> DataFrame:
     return texts(docs).mapInArrow(run, "doc_id long, shingles array<long>")
 
 
-def copies(docs: DataFrame, words: int = 5, similarity: float = 0.8, radius: int = 7, block: int = 20_000, share: int = 5_000) -> DataFrame:
+def _settled(pdf: pd.DataFrame, similarity: float) -> pd.DataFrame:
+    """(node, leader) of what goes in one group."""
+    lead: list[tuple[int, set]] = []
+    out = []
+    for node, shingles in sorted(zip(pdf["node"], map(set, pdf["shingles"])), key=lambda x: x[0]):
+        for leader, own in lead:
+            shared = len(own & shingles)
+            if shared >= similarity * (len(own) + len(shingles) - shared) - 1e-9:
+                out.append((node, leader))
+                break
+        else:
+            lead.append((node, shingles))
+    return pd.DataFrame(out, columns=["node", "leader"])
+
+
+def copies(docs: DataFrame, words: int = 5, similarity: float = 0.8, radius: int = 7, block: int = 20_000, share: int = 5_000, few: int = 1_000_000) -> DataFrame:
     """(doc_id, kept_id): documents that go, each with the one that stays for it.
 
     Texts of one word sequence are one node. Nodes whose word sets' fingerprints differ in at most ``radius`` bits, all of
     which meet under the covering masks, may be near copies; chains of them make groups. In a group the smallest id stays,
     what has at least ``similarity`` by Jaccard of ``words``-word shingles with it goes, and of the rest the smallest stays
     in turn, until nothing is left; so what goes is similar enough to what stays for it. A large group meets its leader in
-    shares of ``share`` nodes.
+    shares of ``share`` nodes; once no more than ``few`` shingles are left in all, each group is settled in one go.
     """
     sets = staged(word_sets(docs), "word-sets")
     nodes = staged(sets.groupBy("copy").agg(F.min("doc_id").alias("node"), F.first("fp").alias("fp")), "nodes")
@@ -273,7 +295,11 @@ def copies(docs: DataFrame, words: int = 5, similarity: float = 0.8, radius: int
         out = met.filter("alike").select("node", "leader")
         gone = out if gone is None else gone.unionByName(out)
         left = met.filter("NOT alike").select("group", "node", "shingles")
-        if left.isEmpty():
+        size = left.agg(F.sum(F.size("shingles"))).first()[0]
+        if size is None:
+            break
+        if size <= few:  # what is left fits one task: its groups are settled there, in the same way
+            gone = gone.unionByName(left.groupBy("group").applyInPandas(functools.partial(_settled, similarity=similarity), "node long, leader long"))
             break
     near = nodes.join(staged(gone, "gone"), "node").select("copy", F.col("leader").alias("kept_id"))
     same = sets.join(nodes.select("copy", "node"), "copy").join(near, "copy", "left").select("doc_id", F.coalesce("kept_id", "node").alias("kept_id"))

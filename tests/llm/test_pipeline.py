@@ -33,7 +33,8 @@ def test_near_copies_are_found(spark):
     rnd.shuffle(docs)
     rows = [(i, " ".join(w)) for i, w in enumerate(docs)] + [(1000, docs[3][0]), (1001, " ".join(docs[7]).upper()), (1002, None), (1003, ""), (1004, None), (None, " ".join(docs[7]))]
     df = spark.createDataFrame(rows, "doc_id long, text string").withColumns({c: F.lit(1) for c in ("node", "fp", "copy", "_k", "_d", "group")})
-    kept = simhash.keep_one(df, share=2)
+    kept = simhash.keep_one(df, share=2, few=0)
+    assert sorted(map(tuple, simhash.copies(df).collect())) == sorted(map(tuple, simhash.copies(df, few=0).collect()))
     assert kept.columns == df.columns and simhash.keep_one(df.limit(0)).count() == 0
     left = {r.doc_id for r in kept.collect()}
     assert None in left and 1002 in left and not left & {1001, 1003, 1004}
