@@ -5,6 +5,7 @@ import math
 import random
 import re
 import zlib
+from array import array
 from collections import Counter, defaultdict
 
 import numpy as np
@@ -91,6 +92,30 @@ def test_bpe(spark, docs, hard, empty):
     data = np.frombuffer(("the quick brown fox jumps over it all day long " * 50).encode(), np.uint8)
     own.encode(data, np.array([0, len(data)]))
     assert own.encoded < own.segments / 3  # repeated chunks are coded once
+    shared = bpe.shared_chunks(both, path, 64, 50)
+    assert 0 < len(shared) <= 50 and all(array("I", i).tolist() == tok.encode(c.decode(), add_special_tokens=False).ids for c, (i, _) in shared.items())
+
+
+def test_bpe_keeps_blanks(spark, docs):
+    """A tokenizer that keeps white space: joins are encoded anew until both sides agree, and the ids are the whole text's."""
+    path = queries.tokenizer_path("byte_bpe_50k.json")
+    from tokenizers import Tokenizer
+
+    tok = Tokenizer.from_file(path)
+    rnd = random.Random(16)
+    odd = ["  two  blanks\n\n and   \t more \n", " ", "x", "a" * 700 + "   " + "b" * 700, "it's  é 日本語  😀 \u00a0 x " * 40, "".join(rnd.choice("ab c  \n.'1é") for _ in range(5_000)), "".join(rnd.choice(" \n\ta") for _ in range(3_000)), None]
+    df = docs.limit(30).union(spark.createDataFrame([(10**6 + i, t) for i, t in enumerate(odd)], "doc_id long, text string"))
+    rows = {r.doc_id: r.text or "" for r in df.collect()}
+    for mean in (8, 64):
+        got = {r.doc_id: r for r in bpe.encode(df, path, mean).collect()}
+        for k, t in rows.items():
+            ids = tok.encode(t, add_special_tokens=False).ids
+            assert got[k].ids == ids and got[k].decoded == tok.decode(ids, skip_special_tokens=False)
+    own = bpe.ChunkCoder(path, 16)
+    assert not own.apart and bpe.ChunkCoder(queries.tokenizer_path()).apart
+    data = np.frombuffer(("the quick brown fox jumps over it all day long " * 50).encode(), np.uint8)
+    own.encode(data, np.array([0, len(data)]))
+    assert own.repaired > 10 and own.encoded < own.segments / 2
 
 
 # --- 2 ------------------------------------------------------------------------------------------------------------
