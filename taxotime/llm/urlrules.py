@@ -24,6 +24,11 @@ RULES = [
     ("net", "/fr/", "block"),
 ]
 _BITS = 7  # of a byte of a filter, so that each byte is an ASCII character
+_BLOCK = 256  # bytes of a filter that come to the driver as one row
+
+
+class TooLarge(ValueError):
+    """A cascade whose filters are above their bound, or that doesn't settle in the levels it may have."""
 
 
 @dataclass
@@ -58,19 +63,17 @@ def positions(key: Column, size: int, hashes: int, salt: int) -> list[Column]:
 
 
 def build_level(keys: DataFrame, n: int, bits_per_key: int, hashes: int, salt: int, most_bytes: int) -> Level:
-    """The filter of ``keys(key)``. Its bytes, whose number is checked against ``most_bytes``, go to the driver."""
+    """The filter of ``keys(key)``. Its bytes, whose number is checked against ``most_bytes``, go to the driver in blocks."""
     size = max(64, n * bits_per_key)
     if size // _BITS > most_bytes:
-        raise ValueError(f"a filter of {size // _BITS} bytes is above {most_bytes}; use url_verdicts(..., method='join')")
+        raise TooLarge(f"a filter of {size // _BITS} bytes is above {most_bytes}")
     bits = keys.select(F.explode(F.array(*positions(F.col("key"), size, hashes, salt))).alias("at"))
-    rows = (
-        bits.groupBy(at_byte(F.col("at")).alias("byte"))
-        .agg(F.bit_or(F.call_function("shiftleft", F.lit(1), (F.col("at") % _BITS).cast("int"))).alias("v"))
-        .collect()
-    )
-    data = bytearray(size // _BITS + 1)
-    for r in rows:
-        data[r["byte"]] = r["v"]
+    held = bits.groupBy(at_byte(F.col("at")).alias("byte")).agg(F.bit_or(F.call_function("shiftleft", F.lit(1), (F.col("at") % _BITS).cast("int"))).alias("v"))
+    block = held.groupBy(F.floor(F.col("byte") / _BLOCK).alias("block")).agg(F.map_from_entries(F.collect_list(F.struct((F.col("byte") % _BLOCK).cast("int"), "v"))).alias("m"))
+    text = F.array_join(F.transform(F.sequence(F.lit(0), F.lit(_BLOCK - 1)), lambda i: F.char(F.coalesce(F.element_at("m", i), F.lit(0)).cast("bigint"))), "")
+    data = bytearray(size // _BITS + 1 + _BLOCK)
+    for r in block.select("block", text.alias("text")).toLocalIterator():
+        data[r["block"] * _BLOCK : (r["block"] + 1) * _BLOCK] = r["text"].encode()
     return Level(size, hashes, salt, bytes(data))
 
 
@@ -93,7 +96,7 @@ class Cascade:
             sides[other] = sides[other].filter(level.admits(F.col("key")))  # wrongly admitted: for the next level
             encode, n = other, sides[other].count()
         if n:
-            raise RuntimeError("the cascade did not settle")
+            raise TooLarge("the cascade did not settle")
 
     def has(self, key: Column) -> Column:
         """True if ``key`` is listed; null keys are not."""
@@ -133,46 +136,59 @@ def candidate_keys(host: Column, path: Column, path_lengths: list[int], host_par
 
 def url_verdicts(
     pages: DataFrame, rules: list[tuple[str, str, str]] = RULES, default: str = "allow", id_col: str = "page_id",
-    url_col: str = "url", method: str = "cascade", bits_per_key: int = 8,
+    url_col: str = "url", method: str = "cascade", bits_per_key: int = 8, listed: DataFrame | None = None, listed_verdict: str = "block",
+    most_bytes: int = 32 << 20,
 ) -> DataFrame:
     """(page_id, host, path, rule, verdict) for each page.
 
     ``rule`` is the longest rule that fits, by characters of host and path, else null; ``verdict`` is the rule's, else
-    what the cascade says of a key that is not listed: ``default``. The keys asked of the cascade are exactly its
-    universe: all host suffixes with all path prefixes of the corpus. Null, empty and malformed urls have empty host and
+    what the cascade says: ``listed_verdict`` for pages that a row of ``listed(host, path)``, a list of any length, fits, and
+    ``default`` for the others. The keys asked of a cascade are exactly its universe: all host suffixes with all path
+    prefixes of the corpus. With method "join", or where a cascade's filters would be above ``most_bytes``, the keys are
+    joined with rules and list, with the same result. Null, empty and malformed urls have empty host and
     path, fit no rule and get ``default``. Repeated rows stay; an empty table gives an empty one; other columns are left.
     """
     spark = pages.sparkSession
     host, path = url_parts(F.col("_url"))
     base = pages.select(pages[id_col].alias("page_id"), pages[url_col].cast("string").alias("_url"))
     base = base.select("page_id", host.alias("host"), path.alias("path"))
-    lengths, parts = sorted({len(p) for _, p, _ in rules}), max((h.count(".") + 1 for h, _, _ in rules), default=1)
     by_key = {h + p: v for h, p, v in rules}
-    keys = base.withColumn("keys", candidate_keys(F.col("host"), F.col("path"), lengths, parts))
-    if not rules:
-        return base.select("page_id", "host", "path", F.lit(None).cast("string").alias("rule"), F.lit(default).alias("verdict"))
-    if method == "join":
-        return _by_join(spark, keys, by_key, default)
-    listed = spark.createDataFrame([(k,) for k in by_key], "key string")
-    universe = keys.select(F.explode("keys").alias("key"))
-    cascade = Cascade(listed, universe, bits_per_key)
-    hits = F.filter("keys", lambda k: cascade.has(k))
-    return _judged(keys.withColumn("hits", hits), by_key, default)
-
-
-def _judged(df: DataFrame, by_key: dict[str, str], default: str) -> DataFrame:
-    best = F.element_at(F.array_sort("hits", lambda a, b: F.length(b) - F.length(a)), 1)
-    verdicts = F.create_map(*[F.lit(x) for kv in by_key.items() for x in kv])
-    df = df.withColumn("rule", F.when(F.size("hits") > 0, best))
-    return df.select("page_id", "host", "path", "rule", F.coalesce(F.element_at(verdicts, F.col("rule")), F.lit(default)).alias("verdict"))
-
-
-def _by_join(spark: SparkSession, keys: DataFrame, by_key: dict[str, str], default: str) -> DataFrame:
-    """Beyond the size that filters may have: the keys are joined."""
-    listed = spark.createDataFrame([(k,) for k in by_key], "key string")
-    tagged = keys.withColumn("_row", F.xxhash64("page_id", "host", "path"))
-    hits = (
-        tagged.select("_row", F.explode("keys").alias("key")).distinct().join(listed, "key").groupBy("_row").agg(F.collect_set("key").alias("hits"))
-    )
-    full = tagged.join(hits, "_row", "left").withColumn("hits", F.coalesce("hits", F.array().cast("array<string>")))
-    return _judged(full, by_key, default)
+    sets = []  # (listed keys, candidate keys of a page) of rules and list
+    if rules:
+        lengths, parts = sorted({len(p) for _, p, _ in rules}), max(h.count(".") + 1 for h, _, _ in rules)
+        sets.append((spark.createDataFrame([(k,) for k in by_key], "key string"), candidate_keys(F.col("host"), F.col("path"), lengths, parts)))
+    if listed is not None:
+        rows = listed.select(F.coalesce("host", F.lit("")).alias("h"), F.coalesce("path", F.lit("")).alias("p")).filter("h != ''")
+        shape = rows.agg(F.max(F.size(F.split("h", r"\."))).alias("parts"), F.collect_set(F.length("p")).alias("lengths")).first()  # different lengths are few
+        if shape["parts"]:
+            sets.append((rows.select(F.concat("h", "p").alias("key")), candidate_keys(F.col("host"), F.col("path"), shape["lengths"], shape["parts"])))
+    pages = base.withColumns({f"k{i}": keys for i, (_, keys) in enumerate(sets)})
+    pages = _by_cascade(pages, sets, bits_per_key, most_bytes) if method == "cascade" else _by_join(pages, sets)
+    none = F.array().cast("array<string>")
+    hits = F.col("h0") if rules else none
+    extra = F.col(f"h{len(sets) - 1}") if len(sets) > bool(rules) else none
+    best = F.element_at(F.array_sort(hits, lambda a, b: F.length(b) - F.length(a)), 1)
+    rule = F.when(F.size(hits) > 0, best)
+    own = F.element_at(F.create_map(*[F.lit(x) for kv in by_key.items() for x in kv]), rule) if rules else F.lit(None).cast("string")
+    return pages.select("page_id", "host", "path", rule.alias("rule"), F.coalesce(own, F.when(F.size(extra) > 0, F.lit(listed_verdict)), F.lit(default)).alias("verdict"))
+
+
+def _by_cascade(pages: DataFrame, sets: list, bits_per_key: int, most_bytes: int) -> DataFrame:
+    """Which candidate keys of each page are listed, by cascades; by joins if these would be too large."""
+    out = pages
+    try:
+        for i, (listed, _) in enumerate(sets):
+            cascade = Cascade(listed, pages.select(F.explode(f"k{i}").alias("key")), bits_per_key, most_bytes=most_bytes)
+            out = out.withColumn(f"h{i}", F.filter(f"k{i}", lambda k: cascade.has(k)))
+    except TooLarge:
+        return _by_join(pages, sets)
+    return out
+
+
+def _by_join(pages: DataFrame, sets: list) -> DataFrame:
+    """The same by joins: beyond the size that filters may have."""
+    out = staged(pages.withColumn("_row", F.monotonically_increasing_id()), "pages")
+    for i, (listed, _) in enumerate(sets):
+        hits = out.select("_row", F.explode(f"k{i}").alias("key")).join(listed.distinct(), "key").groupBy("_row").agg(F.collect_set("key").alias(f"h{i}"))
+        out = out.join(hits, "_row", "left").withColumn(f"h{i}", F.coalesce(f"h{i}", F.array().cast("array<string>")))
+    return out

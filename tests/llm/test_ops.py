@@ -449,6 +449,23 @@ def test_urls(spark, sf, method):
     assert urlrules.url_verdicts(df.limit(0), method=method).count() == 0
 
 
+@pytest.mark.parametrize("how", [{}, {"method": "join"}, {"most_bytes": 40}])
+def test_url_list(spark, how):
+    """Behind the rules a list of thousands of hosts and paths decides, exactly; so does the join that stands in for it."""
+    rnd = random.Random(17)
+    hosts = [f"{rnd.choice('abcdef')}{i}.{rnd.choice(['org', 'net', 'com'])}" for i in range(1500)]
+    listed = [(h, rnd.choice(["/", "/ads/", "/x/y/"])) for h in hosts[:700]] + [("org", "/bad/"), (None, "/"), (hosts[3], None)]
+    urls = [f"http://{rnd.choice(['', 'www.', 'a.b.'])}{rnd.choice(hosts)}{rnd.choice(['/', '/ads/1', '/x/y/z', '/fr/q', '/bad/', ''])}" for _ in range(2000)] + [None, ""]
+    rows = list(enumerate(urls))
+    got = {r.page_id: (r.rule, r.verdict) for r in urlrules.url_verdicts(spark.createDataFrame(rows, "page_id long, url string"), listed=spark.createDataFrame(listed, "host string, path string"), **how).collect()}
+    want = {}
+    for i, u in rows:
+        host, path, rule, verdict = brute_url(u, urlrules.RULES)
+        on = any(h and (host == h or host.endswith("." + h)) and path.startswith(p or "") for h, p in listed)
+        want[i] = (rule, verdict if rule else "block" if on else "allow")
+    assert got == want and 200 < sum(v == "block" for r, v in want.values() if not r) < 1800
+
+
 def test_cascade_is_exact(spark):
     listed = spark.range(0, 3000, 7).select(F.concat(F.lit("k"), "id").alias("key"))
     universe = spark.range(3000).select(F.concat(F.lit("k"), "id").alias("key"))
