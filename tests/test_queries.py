@@ -12,6 +12,8 @@ NAMES = [
     "encode_geo", "encode_product", "leaves_geo", "parents_geo", "lca_pairs", "root_delete", "ex_history_t4", "ex_replay", "ex_pattern_all", "depth_clamp", "ex_inheritance", "ex_plane",
     "history_events_small", "history_retro", "bitemporal_asof", "diff_geo", "sharing", "pattern_nation_all", "personalize_region", "personalize_paths", "personalize_interval", "temporal_ops",
     "nav_and", "nav_not_any", "multi_ontology", "inherit_turns", "direct_code_propagation", "consolidated_error", "depth_curve", "subtree_sum", "asof_class", "dag_reach", "dag_ancestors", "vector_filtered_topk",
+    "history_forest", "diff_forest", "lookup_codes", "multi_versions", "history_retro_geo", "retro_change_geo", "query_mix", "answers_conv", "not_any_turns", "request_words", "dimension_index", "twig_built", "twig_holistic",
+    "dag_temporal", "closed_forms", "past_dossier", "bitemporal_changes", "stream_changes", "stream_late", "stream_sessions", "moving_changes", "xml_round_trip", "benchmark_text",
 ]
 
 
