@@ -145,7 +145,7 @@ def threshold_links(vecs: np.ndarray, weight: np.ndarray, first: np.ndarray, sec
     return count, [(i, r) for i, r in roots if i != r]
 
 
-def link(vectors: DataFrame, cosine: float = 0.93, block: int = 4_096, most_pivots: int = 20_000, fanout: int = 256) -> DataFrame:
+def link(vectors: DataFrame, cosine: float = 0.93, block: int = 4_096, most_pivots: int = 20_000, fanout: int = 2_048) -> DataFrame:
     """(vec_id, n_links, component_id, kept) for each row of ``vectors(vec_id, embedding, label)``.
 
     Rows with a null label, a null, empty or zero vector, or one with null or non-finite components link with nothing;
