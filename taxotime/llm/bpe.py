@@ -75,7 +75,7 @@ def borders(data: np.ndarray, offsets: np.ndarray, mean_chunk: int) -> np.ndarra
 class ChunkCoder:
     """Encodes texts chunk by chunk, with the text that the ids of each chunk decode to."""
 
-    def __init__(self, path: str, mean_chunk: int = 256, most: int = 20_000, most_words: int = 200_000, longest: int = 2_048):
+    def __init__(self, path: str, mean_chunk: int = 256, most: int = 8_000, most_words: int = 100_000, longest: int = 2_048):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
@@ -235,7 +235,7 @@ def shared_chunks(docs: DataFrame, path: str, mean_chunk: int = 256, most: int =
         for batch in batches:
             ids = np.asarray(batch.column(0).to_numpy(zero_copy_only=False), np.int64)
             data, offsets = text_buffer(batch.column(1))
-            for lo, hi in slices(offsets, 1 << 22):
+            for lo, hi in slices(offsets):
                 part, bounds = data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo]
                 cuts = borders(part, bounds, mean_chunk)
                 size = np.diff(cuts)
