@@ -36,3 +36,14 @@ def test_open_ends_are_not_cut_endlessly(spark):
 
     walk(j._jdf.queryExecution().executedPlan())
     assert metrics and max(metrics) < 100
+
+
+def test_query_mix_asks_for_the_first_customer(spark, tmp_path, sf, duck):
+    """The customer of number 0 is a hundredth one too; no change touches it here."""
+    for t in ("region", "nation", "customer", "orders", "events"):
+        df = spark.read.schema(io.TABLES[t]).parquet(f"{sf}/{t}.parquet")
+        (df.filter("user_id != 0") if t == "events" else df).coalesce(1).write.parquet(f"{tmp_path}/{t}.parquet")
+    got = {(r.as_of, r.cx, r.depth): r.answers for r in Q.QUERIES["query_mix"](spark, str(tmp_path)).collect()}
+    assert {cx for _, cx, _ in got if cx.startswith("C")} == {"C0", "C100"}
+    own = duck.execute("SELECT count(*) FROM (SELECT o_orderkey, o_orderdate, lead(o_orderdate, 1, TIMESTAMP '9999-12-31') OVER (ORDER BY o_orderdate, o_orderkey) AS n FROM orders WHERE o_custkey = 0) WHERE o_orderkey % 10 < 7 AND o_orderdate <= TIMESTAMP '1998-06-01' AND TIMESTAMP '1998-06-01' < n").fetchone()[0]
+    assert got["1998-06-01", "C0", 0] == own
