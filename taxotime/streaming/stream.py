@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
 
@@ -31,10 +31,44 @@ def change_rate(events: DataFrame, width: str = "1 day", slide: str | None = Non
     return g.select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), "event_type", "n")
 
 
-def change_sessions(events: DataFrame, gap: str = "6 hours", late: str = "1 day") -> DataFrame:
-    """(start, end, user_id, n): bursts of changes of one user."""
-    g = _timed(events, late).groupBy(F.session_window("ts", gap).alias("w"), "user_id").agg(F.count(F.lit(1)).alias("n"))
-    return g.select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), "user_id", "n")
+class SessionWriter:
+    """Keeps bursts of changes of one user on shared storage, from a stream of events.
+
+    Each batch writes the bursts of its own events to a directory of its own, whole or not at all, so a batch that comes again
+    writes the same; what is asked for are the bursts of all directories, put together where they touch. So no event is too
+    late, no state is held in memory and nothing comes to the driver.
+    """
+
+    SCHEMA = "user_id bigint, start timestamp_ntz, end timestamp_ntz, n bigint"
+
+    def __init__(self, spark: SparkSession, root: str, gap: str = "6 hours"):
+        self.spark, self.root, self.gap = spark, root.rstrip("/"), gap
+
+    @staticmethod
+    def joined(pieces: DataFrame) -> DataFrame:
+        """Pieces of one user become one where one starts before those before it end; a piece without time stays alone."""
+        w = Window.partitionBy("user_id").orderBy(F.col("start").asc_nulls_last())
+        reach = F.max("end").over(w.rowsBetween(Window.unboundedPreceding, -1))
+        fresh = pieces.withColumn("_fresh", F.when(F.col("start") < reach, 0).otherwise(1))
+        k = fresh.withColumn("_k", F.sum("_fresh").over(w.rowsBetween(Window.unboundedPreceding, 0)))
+        return k.groupBy("user_id", "_k").agg(F.min("start").alias("start"), F.max("end").alias("end"), F.sum("n").alias("n")).drop("_k")
+
+    def commit(self, events: DataFrame, batch_id: int) -> None:
+        ends = F.col("ts") + F.expr(f"INTERVAL {self.gap}")
+        pieces = events.select("user_id", F.col("ts").alias("start"), ends.alias("end"), F.lit(1).cast("bigint").alias("n"))
+        conform(self.joined(pieces), self.SCHEMA).write.mode("overwrite").parquet(f"{self.root}/sessions/batch={batch_id:012d}")
+
+    def state(self) -> DataFrame:
+        """(user_id, start, end, n): all bursts so far; those of one batch alone are whole as they are."""
+        where = self.spark._jvm.org.apache.hadoop.fs.Path(f"{self.root}/sessions/batch=*/_SUCCESS")
+        found = where.getFileSystem(self.spark._jsc.hadoopConfiguration()).globStatus(where)
+        if not found:
+            return self.spark.createDataFrame([], self.SCHEMA)
+        pieces = self.spark.read.schema(self.SCHEMA).parquet(*[f.getPath().getParent().toString() for f in found])
+        return pieces if len(found) == 1 else conform(self.joined(pieces), self.SCHEMA)
+
+    def start(self, events: DataFrame, checkpoint: str) -> StreamingQuery:
+        return events.select("user_id", "ts").writeStream.foreachBatch(self.commit).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
 
 class HistoryWriter:

@@ -47,3 +47,18 @@ def test_query_mix_asks_for_the_first_customer(spark, tmp_path, sf, duck):
     assert {cx for _, cx, _ in got if cx.startswith("C")} == {"C0", "C100"}
     own = duck.execute("SELECT count(*) FROM (SELECT o_orderkey, o_orderdate, lead(o_orderdate, 1, TIMESTAMP '9999-12-31') OVER (ORDER BY o_orderdate, o_orderkey) AS n FROM orders WHERE o_custkey = 0) WHERE o_orderkey % 10 < 7 AND o_orderdate <= TIMESTAMP '1998-06-01' AND TIMESTAMP '1998-06-01' < n").fetchone()[0]
     assert got["1998-06-01", "C0", 0] == own
+
+
+def test_sessions_of_several_batches(spark, tmp_path):
+    """Bursts that later batches extend, join or precede; the driver gets none of them."""
+    days = [[("a", 1, 0), ("a", 1, 14), ("b", 2, 3)], [("c", 1, 7), ("d", 2, 20)], [("e", 1, -3), ("f", 3, None), ("g", 3, None)]]
+    for k, rows in enumerate(days):
+        df = spark.createDataFrame([(u, h) for _, u, h in rows], "user_id bigint, h int")
+        at = F.timestamp_add("HOUR", F.col("h"), F.expr("TIMESTAMP_NTZ '2024-01-02 00:00:00'"))
+        io_ = df.select(F.lit(k).cast("bigint").alias("event_id"), at.alias("ts"), "user_id", F.lit("click").alias("event_type"), F.lit(0.0).alias("value"), F.lit("{}").alias("props"))
+        io_.coalesce(1).write.mode("append").parquet(f"{tmp_path}/in")
+    feed = spark.readStream.schema(io.TABLES["events"]).option("maxFilesPerTrigger", 1).parquet(f"{tmp_path}/in")
+    w = stream.SessionWriter(spark, f"{tmp_path}/out", "8 hours")
+    w.start(feed, f"{tmp_path}/state").awaitTermination()
+    got = Counter((r.user_id, str(r.start)[8:13] if r.start else None, r.n) for r in w.state().collect())
+    assert got == Counter({(1, "01 21", 4): 1, (2, "02 03", 1): 1, (2, "02 20", 1): 1, (3, None, 1): 2})
