@@ -1,10 +1,14 @@
 """What only larger or odd inputs show: joins planned by a file's size, the first key, streams of several batches."""
 
 from collections import Counter
+from itertools import permutations, product
+
+import numpy as np
 
 from pyspark.sql import functions as F
 
 from taxotime.functions import timeline
+from taxotime.operators import history
 from taxotime.plans import queries as Q
 from taxotime.sources import io
 from taxotime.streaming import stream
@@ -62,3 +66,34 @@ def test_sessions_of_several_batches(spark, tmp_path):
     w.start(feed, f"{tmp_path}/state").awaitTermination()
     got = Counter((r.user_id, str(r.start)[8:13] if r.start else None, r.n) for r in w.state().collect())
     assert got == Counter({(1, "01 21", 4): 1, (2, "02 03", 1): 1, (2, "02 20", 1): 1, (3, None, 1): 2})
+
+
+def test_neighbours_tell_trees(spark):
+    """All codes of up to four classes: right where each has its level less one above it, one of them a level above."""
+    for n in range(1, 5):
+        pre = np.arange(1, n + 1)
+        for post in map(np.array, permutations(range(1, n + 1))):
+            for lev in map(np.array, product(range(1, n + 1), repeat=n)):
+                over = (pre[None, :] < pre[:, None]) & (post[None, :] > post[:, None])
+                tree = (lev == 1 + over.sum(1)).all() and (over & (lev[None, :] == lev[:, None] - 1)).sum() == n - 1
+                rows = np.stack([pre, post, lev, np.zeros(n), np.full(n, 9)]).astype(np.int64)
+                got = sum(len(history.misplaced(rows, side, 0)[0]) for side in (0, 1))
+                assert (got == 0) == tree, rows
+
+
+def test_codes_that_are_wrong_for_a_while(spark):
+    """Codes missing or held twice for a part of the time, and periods that overlap in another file."""
+    day = lambda x: f"20{x:02d}-01-01 00:00:00"
+    good = [("a", 1, 3, 1, 0, 20), ("b", 2, 1, 2, 0, 20), ("c", 3, 2, 2, 0, 20)]
+    cases = {
+        (): good,
+        (("pre is no permutation", None, day(5)), ("post is no permutation", None, day(5))): [good[0], ("b", 2, 1, 2, 0, 5), ("b", 2, 1, 2, 8, 20), good[2]],
+        (("overlapping periods", "b", day(3)), ("pre is no permutation", None, day(3)), ("post is no permutation", None, day(3))): [good[0], ("b", 2, 1, 2, 0, 6), ("b", 2, 1, 2, 3, 6), ("b", 2, 1, 2, 6, 20), good[2]],
+    }
+    for want, rows in cases.items():
+        tree = spark.createDataFrame([("o", c, p, q, l, day(f), day(t)) for c, p, q, l, f, t in rows], "ontology string, class_id string, pre bigint, post bigint, lev int, f string, t string")
+        tree = tree.withColumns({"valid_from": F.col("f").cast("timestamp_ntz"), "valid_to": F.col("t").cast("timestamp_ntz")}).drop("f", "t")
+        got = {(r.rule, r.class_id, str(r.valid_from)) for r in history.violations(tree).collect()}
+        assert {g for g in got if not g[0].startswith("level")} == set(want), got
+    v = history.suspect_periods(tree)
+    assert not any(x in plan(v) for x in ("Generate", "Expand", "BroadcastNestedLoopJoin", "Join"))
