@@ -4,6 +4,7 @@ from collections import Counter
 from itertools import permutations, product
 
 import numpy as np
+import pytest
 
 from pyspark.sql import functions as F
 
@@ -97,3 +98,14 @@ def test_codes_that_are_wrong_for_a_while(spark):
         assert {g for g in got if not g[0].startswith("level")} == set(want), got
     v = history.suspect_periods(tree)
     assert not any(x in plan(v) for x in ("Generate", "Expand", "BroadcastNestedLoopJoin", "Join"))
+
+
+@pytest.mark.parametrize("name", ["create_root", "delete_leaf", "ex_history_t1", "ex_history_t2", "ex_history_t3", "ex_inheritance"])
+def test_examples_on_a_given_table(spark, sf, duck, name):
+    """They read the customers: a row each at least, less the one that goes."""
+    df = Q.QUERIES[name](spark, sf)
+    want = duck.execute(Q.ORACLES[name])
+    cols = [c[0] for c in want.description]
+    got = Counter(map(tuple, df.select(*cols).collect()))
+    assert got == Counter(want.fetchall())
+    assert sum(got.values()) >= duck.execute("SELECT count(*) FROM customer").fetchone()[0]
