@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWER, mix, slices, staged, summed_blocks, text_buffer, texts, token_hashes, tokens, trim
+from .common import LOWER, from_planes, mix, planes, slices, staged, summed_blocks, text_buffer, texts, token_hashes, tokens, trim
 
 _CELLS = 1 << 18  # of the word counts; a fixed number, 2 MB when sent out
 _BLOCKS = 16
@@ -105,8 +105,45 @@ def word_counts(docs: DataFrame) -> np.ndarray:
     return np.concatenate([rows.get(k, empty[k]) for k in range(_BLOCKS)]).reshape(2, _CELLS)
 
 
-def _prefixes(docs: DataFrame, counts: np.ndarray, floor: float, min_words: int, only=None, toks: np.ndarray | None = None) -> DataFrame:
-    """Rows of _ROW: the prefix words of each line, and settled later copies with length zero. With ``only``, a table of
+_BUCKETS = 4_096  # of prefix words, whatever the corpus
+_PACK = 400_000  # rows packed together
+_PACKED = "bucket long, tok binary, doc binary, place binary, lineset binary, wide binary, sign binary"
+
+
+def _pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows of _ROW by bucket of their word, column by column, as they take less on disk so."""
+    held: list[pa.RecordBatch] = []
+    rows = 0
+
+    def flush() -> Iterator[pa.RecordBatch]:
+        t = pa.Table.from_batches(held).combine_chunks()
+        held.clear()
+        bucket = (mix(t.column(0).to_numpy().view(np.uint64) >> np.uint64(12)) % np.uint64(_BUCKETS)).astype(np.int64)
+        order = np.argsort(bucket, kind="stable")
+        own = bucket[order]
+        cut = np.concatenate([[0], np.flatnonzero(own[1:] != own[:-1]) + 1, [len(own)]])
+        cols = [t.column(k).to_numpy()[order] for k in range(4)]
+        data, offsets = text_buffer(t.column(4).combine_chunks().take(pa.array(order)))
+        cols.append((np.diff(offsets) // 8).astype(np.uint8))
+        for lo in range(0, len(cut) - 1, 256):
+            spans = list(zip(cut[lo : lo + 256].tolist(), cut[lo + 1 : lo + 257].tolist()))
+            packs = [pa.array([planes(c[a:b]) for a, b in spans], pa.binary()) for c in cols]
+            signs = pa.array([data[offsets[a] : offsets[b]].tobytes() for a, b in spans], pa.binary())
+            yield pa.RecordBatch.from_arrays([pa.array(own[[a for a, _ in spans]]), *packs, signs], names=[x.split()[0] for x in _PACKED.split(", ")])
+
+    for batch in batches:
+        if batch.num_rows:
+            held.append(batch)
+            rows += batch.num_rows
+        if rows >= _PACK:
+            yield from flush()
+            rows = 0
+    if held:
+        yield from flush()
+
+
+def _prefixes(docs: DataFrame, counts: np.ndarray, floor: float, min_words: int, only=None, toks: np.ndarray | None = None, packed: bool = True) -> DataFrame:
+    """Rows of _ROW, ``packed`` or not: the prefix words of each line, and settled later copies with length zero. With ``only``, a table of
     lines, those of these lines; with ``toks``, those of these words; then without settled copies."""
     held = docs.sparkSession.sparkContext.broadcast((counts, toks))
     names = ["tok", "doc", "place", "lineset", "sign"]
@@ -146,7 +183,8 @@ def _prefixes(docs: DataFrame, counts: np.ndarray, floor: float, min_words: int,
                     yield from _emit(doc, number, size, sets, bounds, words, mixed, firsts, settled, cells, floor, names, words_wanted)
         trim()
 
-    return texts(docs).filter("doc_id is not null").mapInArrow(run, _ROW)
+    whole = texts(docs).filter("doc_id is not null")
+    return whole.mapInArrow(lambda batches: _pack(run(batches)), _PACKED) if packed else whole.mapInArrow(run, _ROW)
 
 
 def _emit(doc, number, size, sets, bounds, words, mixed, firsts, settled, cells, floor, names, wanted=None) -> Iterator[pa.RecordBatch]:
@@ -382,32 +420,39 @@ def _meet(rows: DataFrame, floor: float, only: DataFrame | None = None, flush: i
         return pd.concat(frames, ignore_index=True) if frames else pd.DataFrame({k: [] for k in schema.names})
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[pa.RecordBatch] = []
-        rows_held = 0
+        held: list[tuple] = []
+        now, rows_held = None, 0
         for batch in batches:
-            held.append(batch)
-            rows_held += batch.num_rows
-            if rows_held < flush:
-                continue
-            t = pa.Table.from_batches(held)
-            tok = t.column(0).to_numpy() >> 12
-            change = np.flatnonzero(tok != tok[-1])
-            cut = int(change[-1]) + 1 if len(change) else 0
-            if cut:
-                yield told(t.slice(0, cut))
-                t = t.slice(cut)
-                held = [pa.RecordBatch.from_arrays([c.combine_chunks() for c in t.columns], names=t.schema.names)]  # frees what was cut
-            rows_held = t.num_rows
+            for bucket, *pack in zip(*(batch.column(i).to_pylist() for i in range(7))):
+                if bucket != now and rows_held >= flush:
+                    yield from told(held)
+                    held, rows_held = [], 0
+                now = bucket
+                held.append(pack)
+                rows_held += len(pack[0]) // 8
         if held:
-            yield told(pa.Table.from_batches(held))
+            yield from told(held)
         trim()
 
-    def told(t: pa.Table) -> pa.RecordBatch:
-        c = {k: t.column(i).to_numpy() for i, k in enumerate(t.schema.names[:4])}
-        return pa.RecordBatch.from_pandas(pairs(c, t.column(4).combine_chunks()), schema=schema, preserve_index=False)
+    def told(packs: list[tuple]) -> Iterator[pa.RecordBatch]:
+        """Whole buckets, a few words after the other where a bucket is large."""
+        cols = [np.concatenate([from_planes(p[k], np.int64) for p in packs]) for k in range(4)]
+        wide = np.concatenate([np.frombuffer(p[4], np.uint8) for p in packs]).astype(np.int64)
+        offsets = np.concatenate([[0], np.cumsum(wide * 8)])
+        signs = pa.LargeBinaryArray.from_buffers(pa.large_binary(), len(wide), [None, pa.py_buffer(offsets.tobytes()), pa.py_buffer(b"".join(p[5] for p in packs))])
+        order = np.argsort(cols[0] >> 12, kind="stable")
+        tok = cols[0][order] >> 12
+        ends = np.append(np.flatnonzero(tok[1:] != tok[:-1]) + 1, len(tok))
+        lo = 0
+        while lo < len(tok):
+            hi = int(ends[np.searchsorted(ends, min(lo + flush, len(tok)))])
+            some = order[lo:hi]
+            c = {x.split()[0]: col[some] for x, col in zip(_ROW.split(", "), cols)}
+            yield pa.RecordBatch.from_pandas(pairs(c, signs.take(pa.array(some)).cast(pa.binary())), schema=schema, preserve_index=False)
+            lo = hi
 
     schema = pa.schema([("doc", pa.int64()), ("line", pa.int32()), ("e_doc", pa.int64()), ("e_line", pa.int32()), ("rest", pa.binary()), ("more", pa.bool_())])
-    dealt = rows.repartition(F.call_function("shiftright", F.col("tok"), F.lit(12))).sortWithinPartitions("tok")
+    dealt = rows.repartition("bucket").sortWithinPartitions("bucket")
     return dealt.mapInArrow(run, "doc long, line int, e_doc long, e_line int, rest binary, more boolean")
 
 
@@ -511,7 +556,7 @@ def later_matches(docs: DataFrame, similarity: float = 0.8, min_words: int = 1)
         if not last.isEmpty():
             # of the lines' words, if they are few, only the rows are dealt again
             word = F.call_function("shiftright", F.col("tok"), F.lit(12)).bitwiseAND((1 << 52) - 1)
-            used = staged(_prefixes(docs, counts, similarity, min_words, only=_bit_table(last)).select(word.alias("w")).distinct(), "last-words")
+            used = staged(_prefixes(docs, counts, similarity, min_words, only=_bit_table(last), packed=False).select(word.alias("w")).distinct(), "last-words")
             if used.count() <= FEW:
                 toks = np.sort(used.toPandas()["w"].to_numpy().astype(np.uint64))  # at most FEW numbers
                 rows = _prefixes(docs, counts, similarity, min_words, toks=toks)
